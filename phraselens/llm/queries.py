@@ -45,9 +45,60 @@ FROM d LEFT JOIN hit_words USING (doc_id) LEFT JOIN hit_items USING (doc_id)
 """
 
 
+def op6_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from phraselens.llm.packing import pack
+
+    return pack(table(spark, sf_dir, "documents"))
+
+
+def op8_shard(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from phraselens.llm.sharding import external_shuffle
+
+    dealt = external_shuffle(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    text = F.coalesce("text", F.lit("")).cast("binary")
+    return dealt.select(
+        "doc_id", (F.octet_length(text) + 16).cast("long").alias("size"), F.crc32(text).alias("text_crc32"),
+        F.lit("rows").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"),
+    )
+
+
+def op9_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from phraselens.llm.quality_cascade import quality
+
+    return quality(table(spark, sf_dir, "documents")).drop("rejected_by")
+
+
+OP9_SQL = r"""
+WITH d AS (SELECT doc_id, coalesce(text, '') AS t, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents),
+grams AS (SELECT doc_id, s, array_to_string(w[s:s + 2], ' ') AS g FROM (SELECT doc_id, w, unnest(range(1, len(w) - 1)) AS s FROM d WHERE len(w) > 2)),
+often AS (SELECT doc_id, s FROM grams JOIN (SELECT doc_id, g FROM grams GROUP BY 1, 2 HAVING count(*) > 1) USING (doc_id, g)),
+rep AS (SELECT doc_id, count(DISTINCT p) AS r FROM (SELECT doc_id, unnest(range(s, s + 3)) AS p FROM often) GROUP BY 1),
+l AS (SELECT doc_id, unnest(string_split(t, chr(10))) AS x FROM d),
+li AS (SELECT doc_id, count(*) AS n, count(*) - count(DISTINCT x) AS dup FROM l WHERE regexp_matches(x, '[^\x20\x09-\x0D]') GROUP BY 1),
+m AS (SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(list_sum(list_transform(w, lambda x: length(x))) AS BIGINT) AS wc,
+        CAST(length(t) - length(translate(t, '#*$%&|<>', '')) AS BIGINT) AS n_symbols,
+        length(t) - length(replace(t, '!', '')) AS bang,
+        len(list_filter(w, lambda x: regexp_matches(x, '[A-Z].*[A-Z]') AND NOT regexp_matches(x, '[a-z]'))) AS loud FROM d),
+f AS (SELECT doc_id, n_words, coalesce(wc, 0) AS word_chars, n_symbols, coalesce(dup, 0) AS n_dup_lines, coalesce(r, 0) AS n_repeat_words, bang, loud, coalesce(n, 0) AS n
+      FROM m LEFT JOIN rep USING (doc_id) LEFT JOIN li USING (doc_id))
+SELECT doc_id, n_words, CAST(word_chars AS BIGINT) AS word_chars, n_symbols, CAST(n_dup_lines AS BIGINT) AS n_dup_lines,
+       CAST(n_repeat_words AS BIGINT) AS n_repeat_words,
+       n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed,
+       NOT (n_words < 50 OR 100 * n_repeat_words > 50 * n_words) AND NOT (10 * n_symbols > 3 * n_words OR 10 * bang > 3 * n_words
+            OR 2 * loud > n_words OR 2 * n_dup_lines > n OR word_chars < 2 * n_words OR word_chars > 20 * n_words) AS kept
+FROM f
+"""
+
+
 def queries() -> dict:
-    return {"op2_simhash": op2_simhash, "op7_decontaminate": op7_decontaminate}
+    return {
+        "op2_simhash": op2_simhash,
+        "op6_pack": op6_pack,
+        "op7_decontaminate": op7_decontaminate,
+        "op8_shard": op8_shard,
+        "op9_quality": op9_quality,
+    }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op7_decontaminate": OP7_SQL}
+    return {"op7_decontaminate": OP7_SQL, "op9_quality": OP9_SQL}
