@@ -8,6 +8,13 @@ from pyspark.sql import functions as F
 from phraselens.llm.workspace import table
 
 
+def op1_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from phraselens.llm.pii import find_personal_data
+
+    found = find_personal_data(table(spark, sf_dir, "documents"))
+    return found.select("doc_id", "n_email", "n_ip", "n_card", "n_phone", F.sha2("base_spans", 256).alias("base_sha256"), "spans")
+
+
 def op2_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     from phraselens.llm.simhash_dedup import near_duplicate_classes
 
@@ -92,6 +99,7 @@ FROM f
 
 def queries() -> dict:
     return {
+        "op1_pii": op1_pii,
         "op2_simhash": op2_simhash,
         "op6_pack": op6_pack,
         "op7_decontaminate": op7_decontaminate,
