@@ -52,6 +52,33 @@ FROM d LEFT JOIN hit_words USING (doc_id) LEFT JOIN hit_items USING (doc_id)
 """
 
 
+def op3_suffix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from phraselens.llm.suffix_dedup import remove_repeated_bytes
+
+    found = remove_repeated_bytes(table(spark, sf_dir, "documents"))
+    return found.select("doc_id", F.col("n_units").alias("n_bytes"), "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
+
+
+def op5_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from phraselens.llm.block_dedup import remove_repeated_windows
+
+    found = remove_repeated_windows(table(spark, sf_dir, "documents"))
+    return found.select("doc_id", F.col("n_units").alias("n_words"), "n_removed", F.sha2("kept", 256).alias("kept_sha256"))
+
+
+OP5_SQL = r"""
+WITH d AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents),
+win AS (SELECT doc_id, s, md5(array_to_string(w[s:s + 49], ' ')) AS x FROM (SELECT doc_id, w, unnest(range(1, len(w) - 48)) AS s FROM d WHERE len(w) >= 50)),
+hit AS (SELECT doc_id, s FROM win JOIN (SELECT x, min(doc_id) AS first FROM win GROUP BY x) USING (x) WHERE first < doc_id),
+gone AS (SELECT DISTINCT doc_id, unnest(range(s, s + 50)) AS p FROM hit),
+lost AS (SELECT doc_id, count(*) AS n, list(p) AS ps FROM gone GROUP BY 1),
+kept AS (SELECT doc_id, string_agg(x, ' ' ORDER BY p) AS t FROM (SELECT doc_id, unnest(w) AS x, unnest(range(1, len(w) + 1)) AS p FROM d)
+         ANTI JOIN gone USING (doc_id, p) GROUP BY 1)
+SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(coalesce(n, 0) AS BIGINT) AS n_removed, sha256(coalesce(t, '')) AS kept_sha256
+FROM d LEFT JOIN lost USING (doc_id) LEFT JOIN kept USING (doc_id)
+"""
+
+
 def op6_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
     from phraselens.llm.packing import pack
 
@@ -101,6 +128,8 @@ def queries() -> dict:
     return {
         "op1_pii": op1_pii,
         "op2_simhash": op2_simhash,
+        "op3_suffix": op3_suffix,
+        "op5_blocks": op5_blocks,
         "op6_pack": op6_pack,
         "op7_decontaminate": op7_decontaminate,
         "op8_shard": op8_shard,
@@ -109,4 +138,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op7_decontaminate": OP7_SQL, "op9_quality": OP9_SQL}
+    return {"op5_blocks": OP5_SQL, "op7_decontaminate": OP7_SQL, "op9_quality": OP9_SQL}
