@@ -1,14 +1,69 @@
-"""The training-data pipeline: stages over ``documents``, each written and read again."""
+"""The training-data pipeline over ``documents``: good, single, clean of benchmarks and of
+personal data, packed into sequences. Each stage's result is written and read again.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-STAGES: list = []
+from phraselens.llm.decontaminate import contamination, small
+from phraselens.llm.packing import pack
+from phraselens.llm.pii import find_personal_data
+from phraselens.llm.quality_cascade import keep_good
+from phraselens.llm.simhash_dedup import near_duplicate_groups
+from phraselens.llm.workspace import Workspace
+
+
+def good_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that no quality rule rejects."""
+    return keep_good(docs)
+
+
+def single_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of each group of near duplicates (five words, similarity 0.8) the document with the least
+    id. Rows without an id stay; of rows that repeat an id and text one stays."""
+    groups = near_duplicate_groups(docs)
+    gone = groups.where("doc_id <> group_id").select("doc_id").distinct()
+    return docs.join(gone, "doc_id", "left_anti").select(*docs.columns).dropDuplicates(["doc_id", "text"])
+
+
+def clean_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents in which no ten-word window of a benchmark item occurs."""
+    found = contamination(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+    hit = small(found.where("n_hit > 0").select("doc_id").distinct(), 500_000)
+    return docs.join(hit, "doc_id", "left_anti").select(*docs.columns)
+
+
+def redacted_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents with personal data replaced by its kind."""
+    kept = tuple(c for c in docs.columns if c not in ("doc_id", "text"))
+    found = find_personal_data(docs, keep=kept, redact=True)
+    return found.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)).select(*docs.columns)
+
+
+def packed_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of the documents, each with its place in a training sequence."""
+    return pack(docs)
+
+
+STAGES = [
+    ("quality", good_documents),
+    ("near_duplicates", single_documents),
+    ("decontamination", clean_documents),
+    ("personal_data", redacted_documents),
+    ("packing", packed_documents),
+]
+#: SimHash groups and trained fields have no SQL form; the tests hold each stage to a plain version.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Apply the stages to ``documents``."""
+    """Apply the stages to ``documents``, each reading what the one before it wrote."""
+    work = Workspace(spark, "pipeline")
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    for at, (name, stage) in enumerate(STAGES):
+        docs = stage(spark, docs, sf_dir)
+        if at < len(STAGES) - 1:
+            docs = work.cut(docs, name)
     return docs

@@ -126,6 +126,25 @@ def plan_cascade(docs: DataFrame, rules: tuple[Rule, ...] = RULES, text_col: str
     return sorted(found, key=lambda x: -x["selectivity"] / max(x["cost"], 1e-9))
 
 
+def first_rejection(text: Text, cascade: list[Rule]) -> str | None:
+    return next((rule.name for rule in cascade if rule.rejects(text)), None)
+
+
+def keep_good(docs: DataFrame, rules: tuple[Rule, ...] = RULES, text_col: str = "text", sample_rows: int = 1000) -> DataFrame:
+    """The rows of docs, with all their columns, that no rule rejects. One pass, no shuffle; the
+    base rules take their place in the cascade like all others."""
+    order = [x["rule"] for x in plan_cascade(docs, rules, text_col, sample_rows)]
+    by_name = {r.name: r for r in rules}
+    cascade = [by_name[x] for x in order]
+    at = docs.columns.index(text_col)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield batch.filter(pa.array([first_rejection(Text(x.as_py()), cascade) is None for x in batch.column(at)], pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def quality(docs: DataFrame, rules: tuple[Rule, ...] = EXTRA_RULES, id_col: str = "doc_id", text_col: str = "text", sample_rows: int = 1000) -> DataFrame:
     """Base measures and verdict of every row: doc_id, n_words, word_chars, n_symbols,
     n_dup_lines, n_repeat_words, base_failed, kept, rejected_by.
@@ -144,7 +163,7 @@ def quality(docs: DataFrame, rules: tuple[Rule, ...] = EXTRA_RULES, id_col: str
         for rule in BASE_RULES:
             if rule.rejects(text):
                 return True, rule.name
-        return False, next((rule.name for rule in cascade if rule.rejects(text)), None)
+        return False, first_rejection(text, cascade)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:

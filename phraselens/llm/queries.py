@@ -124,16 +124,31 @@ FROM f
 """
 
 
+def op4_templates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from phraselens.llm.template_removal import extract_main_text
+
+    return extract_main_text(table(spark, sf_dir, "pages")).withColumn("n_chars", F.length("text").cast("long"))
+
+
+def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from phraselens.llm.toxicity_chain import score_toxicity
+
+    found = score_toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+    return found.select("doc_id", F.round("p_insult", 6).alias("p_insult"), F.round("p_toxic", 6).alias("p_toxic"), F.col("is_toxic").alias("toxic"))
+
+
 def queries() -> dict:
     return {
         "op1_pii": op1_pii,
         "op2_simhash": op2_simhash,
         "op3_suffix": op3_suffix,
+        "op4_templates": op4_templates,
         "op5_blocks": op5_blocks,
         "op6_pack": op6_pack,
         "op7_decontaminate": op7_decontaminate,
         "op8_shard": op8_shard,
         "op9_quality": op9_quality,
+        "op10_toxicity": op10_toxicity,
     }
 
 

@@ -12,6 +12,7 @@ Buckets answer with spanning forests, never with all their pairs.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 from itertools import repeat
 
@@ -82,19 +83,20 @@ def _variants(rows: DataFrame, width: int) -> DataFrame:
         F.expr(f"xxhash64(key, j, {part} & ~{bit})").alias("key"),
         F.expr(f"cast(if(wild < 0, 2, if(({part} & {bit}) = 0, 0, 1)) as int)").alias("side"),
         F.expr(f"cast(off + (1 - upper) * {half} as int)").alias("off"),
-        "fp", "rep",
+        "fp", "proof", "rep",
     )
 
 
-def forest(prints: np.ndarray, max_bits: int) -> list[tuple[int, int]]:
-    """Indexes of links that connect what links of at most max_bits connect; at most n - 1."""
+def forest(prints: np.ndarray, proofs: np.ndarray, max_bits: int, proof_bits: int) -> list[tuple[int, int]]:
+    """Indexes of links that connect what all links connect; at most n - 1. A link is two rows
+    whose fingerprints differ in at most max_bits and whose proofs in at most proof_bits."""
     left, links, queue = np.arange(len(prints)), [], []
     while len(left) or queue:
         if not queue:
             queue, left = [int(left[0])], left[1:]
             continue
         at = queue.pop()
-        near = np.bitwise_count(prints[left] ^ prints[at]) <= max_bits
+        near = (np.bitwise_count(prints[left] ^ prints[at]) <= max_bits) & (np.bitwise_count(proofs[left] ^ proofs[at]) <= proof_bits)
         if near.any():
             found = left[near].tolist()
             links += [(at, x) for x in found]
@@ -103,30 +105,31 @@ def forest(prints: np.ndarray, max_bits: int) -> list[tuple[int, int]]:
     return links
 
 
-def _compare(max_bits: int, limit: int | None):
+def _compare(max_bits: int, proof_bits: int, limit: int | None):
     """Partition function over rows sorted by (key, side): links, and rows of overfull keys."""
-    names = ["a", "b", "key", "side", "off", "fp"]
+    names = ["a", "b", "key", "side", "off", "fp", "proof"]
 
-    def emit(a, b, key=None, side=None, off=None, fp=None):
+    def emit(a, b, key=None, side=None, off=None, fp=None, proof=None):
         n = len(a)
         blank = lambda kind: pa.nulls(n, kind)
         return pa.RecordBatch.from_arrays([
             pa.array(a, pa.int64()), pa.array(b, pa.int64()) if b is not None else blank(pa.int64()),
-            *(pa.array(x, kind) if x is not None else blank(kind) for x, kind in ((key, pa.int64()), (side, pa.int32()), (off, pa.int32()), (fp, pa.int64()))),
+            *(pa.array(x, kind) if x is not None else blank(kind) for x, kind in ((key, pa.int64()), (side, pa.int32()), (off, pa.int32()), (fp, pa.int64()), (proof, pa.int64()))),
         ], names)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[np.ndarray] = []  # columns key, side, off, fp, rep of the open key
+        held: list[np.ndarray] = []  # columns key, side, off, fp, proof, rep of the open key
         hot = None
+
         def close(cols, out):
-            key, side, off, fp, rep = cols
+            key, side, off, fp, proof, rep = cols
             if len(key) < 2 or (side[0] == side[-1] and side[0] < 2):
                 return
-            for i, j in forest(fp.view(np.uint64), max_bits):
+            for i, j in forest(fp.view(np.uint64), proof.view(np.uint64), max_bits, proof_bits):
                 out.append((min(rep[i], rep[j]), max(rep[i], rep[j])))
 
         for batch in batches:
-            cols = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(5)]
+            cols = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(6)]
             if not len(cols[0]):
                 continue
             if held:
@@ -149,8 +152,8 @@ def _compare(max_bits: int, limit: int | None):
             if out:
                 yield emit(*map(list, zip(*out)))
             if spill.any():
-                k, sd, of, fp, rep = (x[spill] for x in cols)
-                yield emit(rep, None, k, sd, of, fp)
+                *kept, rep = (x[spill] for x in cols)
+                yield emit(rep, None, *kept)
         if held:
             out = []
             close(held, out)
@@ -160,25 +163,26 @@ def _compare(max_bits: int, limit: int | None):
     return run
 
 
-def links(distinct: DataFrame, work: Workspace, max_bits: int = MAX_BITS, bucket_rows: int = 4096) -> DataFrame:
-    """Links (a, b), a < b, among distinct rows (fp, rep) that connect all fingerprints within
-    ``max_bits`` of each other; every link itself is within ``max_bits``."""
+def links(distinct: DataFrame, work: Workspace, max_bits: int = MAX_BITS, bucket_rows: int = 4096, proof_bits: int = 64, name: str = "links") -> DataFrame:
+    """Links (a, b), a < b, among distinct rows (fp, proof, rep) that connect all rows whose
+    fingerprints are within ``max_bits``, and proofs within ``proof_bits``, of each other; every
+    link itself is such a pair."""
     if not 0 <= max_bits <= 3:
         raise ValueError("two halves find at most three differing bits")
-    rows = distinct.select(F.lit(0).cast("long").alias("key"), F.lit(0).alias("off"), "fp", "rep")
+    rows = distinct.select(F.lit(0).cast("long").alias("key"), F.lit(0).alias("off"), "fp", "proof", "rep")
     found, width, level = None, 64, 0
     while True:
         half_done = width <= 8
         keyed = _variants(rows, width)
-        dealt = keyed.repartition("key").sortWithinPartitions("key", "side").select("key", "side", "off", "fp", "rep")
-        made = work.cut(dealt.mapInArrow(_compare(max_bits, None if half_done else bucket_rows), "a long, b long, key long, side int, off int, fp long"), f"level-{level}")
+        dealt = keyed.repartition("key").sortWithinPartitions("key", "side").select("key", "side", "off", "fp", "proof", "rep")
+        made = work.cut(dealt.mapInArrow(_compare(max_bits, proof_bits, None if half_done else bucket_rows), "a long, b long, key long, side int, off int, fp long, proof long"), f"{name}-{level}")
         pairs = made.where("b is not null").select("a", "b")
         found = pairs if found is None else found.union(pairs)
         hot = made.where("b is null")
         if half_done or hot.isEmpty():
             return found.distinct()
         open_keys = hot.groupBy("key").agg(F.min("side").alias("lo"), F.max("side").alias("hi")).where("lo < hi or lo = 2").select("key")
-        rows = work.cut(hot.join(open_keys, "key", "left_semi").select("key", "off", "fp", F.col("a").alias("rep")), f"hot-{level}")
+        rows = work.cut(hot.join(open_keys, "key", "left_semi").select("key", "off", "fp", "proof", F.col("a").alias("rep")), f"{name}-hot-{level}")
         width, level = width // 2, level + 1
 
 
@@ -194,6 +198,59 @@ def near_duplicate_classes(docs: DataFrame, id_col: str = "doc_id", text_col: st
     prints = work.cut(fingerprints(docs, id_col, text_col, shingle_words), "fingerprints")
     distinct = prints.groupBy(F.col("fingerprint").alias("fp")).agg(F.min(F.col("doc_id").cast("long")).alias("rep"))
     distinct = work.cut(distinct, "distinct")
-    roots = connected_components(links(distinct.where("rep is not null"), work, max_bits, bucket_rows), work)
+    nodes = distinct.where("rep is not null").withColumn("proof", F.lit(0).cast("long"))
+    roots = connected_components(links(nodes, work, max_bits, bucket_rows), work)
     classes = distinct.join(roots, distinct.rep == roots.node, "left").select("fp", F.coalesce("root", "rep").alias("component_id"))
     return prints.join(classes, prints.fingerprint == classes.fp).select("doc_id", "fingerprint", "component_id")
+
+
+#: Spread the hashes of a text's words into further, independent fingerprints.
+_TURNS = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9)
+
+
+def wide_simhash(text: bytes | None, shingle_words: int, tables: int) -> list[int]:
+    """The fingerprint over shingles, and ``tables`` fingerprints over single words."""
+    words = (text or b"").lower().split()
+    if not words:
+        return [0] * (tables + 1)
+    proof = simhash(text, shingle_words)
+    once = np.fromiter(map(xxhash.xxh64_intdigest, words, repeat(SEED)), np.uint64)
+    out = [proof]
+    for turn in _TURNS[:tables]:
+        h = once * np.uint64(turn)
+        h ^= h >> np.uint64(29)
+        h *= np.uint64(0xBF58476D1CE4E5B9)
+        h ^= h >> np.uint64(32)
+        out.append(majority(h))
+    return out
+
+
+def near_duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle_words: int = 5, similarity: float = 0.8, tables: int = 3, bucket_rows: int = 4096) -> DataFrame:
+    """(doc_id, group_id): texts whose shingles are as similar as wanted, by their fingerprints.
+
+    A Jaccard similarity J of word shingles is a cosine of 2J / (1 + J), so fingerprints over the
+    shingles then differ in 64 * acos(2J / (1 + J)) / pi bits on average: ten bits for 0.8, too
+    many to look up. Candidates therefore come from ``tables`` independent fingerprints over
+    single words, which near copies share up to three bits, through the same deletion variants;
+    the shingles' fingerprint proves each of them. Groups are connected components. Texts without
+    words are one group; ids are integers, and a null id is a group of its own.
+    """
+    work = Workspace(docs.sparkSession, "near-duplicates")
+    bits = round(64 * math.acos(2 * similarity / (1 + similarity)) / math.pi)
+    names = ["proof", *(f"f{t}" for t in range(tables))]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            made = np.array([wide_simhash(x.as_py(), shingle_words, tables) for x in batch.column(1)], np.uint64).reshape(batch.num_rows, tables + 1)
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(made[:, k].view(np.int64)) for k in range(tables + 1))], ["doc_id", *names])
+
+    rows = docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("binary").alias("text"))
+    prints = work.cut(rows.mapInArrow(run, "doc_id long, " + ", ".join(f"{n} long" for n in names)), "prints")
+    distinct = work.cut(prints.groupBy(*names).agg(F.min("doc_id").alias("rep")), "distinct")
+    every = None
+    for t in range(tables):
+        found = links(distinct.select(F.col(f"f{t}").alias("fp"), "proof", "rep"), work, MAX_BITS, bucket_rows, bits, f"table-{t}")
+        every = found if every is None else every.union(found)
+    roots = connected_components(every, work)
+    groups = distinct.join(roots, distinct.rep == roots.node, "left").select(*names, F.coalesce("root", "rep").alias("group_id"))
+    return prints.join(groups, names).select("doc_id", "group_id")
