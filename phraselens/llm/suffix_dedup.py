@@ -1,11 +1,10 @@
 """Repeated byte strings through longest-previous-factor arrays.
 
-The contexts that ``repeats`` routes to one bucket are written one after another, each closed by
-a symbol of its own, and a suffix array is built by prefix doubling. In suffix order, the
-previous and next suffixes that start earlier in the text hold a position's longest earlier
-match, and those that start later its longest later match. A window recurs if either is as long
-as the window. Keeping the first copy (earlier matches only, by document id) is ``keep_first``;
-the default removes every copy.
+The contexts that ``repeats`` routes to one bucket are read one after another, by document id,
+and their suffixes sorted. In suffix order, the previous and next suffixes that start earlier in
+the text hold a position's longest earlier match (its longest previous factor), and those that
+start later its longest later match. A window recurs if either is as long as the window; with
+earlier matches alone (``keep_first``), each first copy is kept.
 """
 
 from __future__ import annotations
@@ -79,35 +78,49 @@ def _factors(ranks: list[np.ndarray], later: bool) -> np.ndarray:
 
 
 def factor_matcher(window: int, ordered: bool):
-    """Matcher over buckets: one suffix array for all of them together."""
-
-    def match(buckets: list[Bucket]) -> list[list[np.ndarray]]:
-        order = [np.argsort(b.first, kind="stable") for b in buckets]
-        parts = [(k, i) for k, o in enumerate(order) for i in o.tolist()]
-        texts = [np.frombuffer(buckets[k].parts[i], np.uint8) for k, i in parts]
-        symbols = np.concatenate([np.r_[t.astype(np.int64), 256 + j] for j, t in enumerate(texts)])
-        ranks = prefix_ranks(symbols, window + 1)
-        long = _factors(ranks, later=False) >= window
-        if not ordered:
-            long |= _factors(ranks, later=True) >= window
-        out = [[np.zeros(0, bool)] * len(b.parts) for b in buckets]
-        at = 0
-        for (k, i), t in zip(parts, texts):
-            out[k][i] = long[at : at + len(t) - window + 1]
-            at += len(t) + 1
+    """Matcher over buckets, by the suffixes that begin at a bucket's windows.
+
+    Only those can match, so the suffix array is theirs, sorted by the first ``window`` bytes and
+    then by place. A factor reaches the window's length exactly where the nearest suffix that
+    starts earlier (or later) is of the same class of equal windows.
+    """
+
+    def of(bucket: Bucket) -> list[np.ndarray]:
+        turns = np.argsort(bucket.first, kind="stable").tolist()
+        sizes = [len(bucket.parts[i]) - window + 1 for i in turns]
+        windows = [part[s : s + window] for part in (bucket.parts[i] for i in turns) for s in range(len(part) - window + 1)]
+        n = len(windows)
+        order = sorted(range(n), key=windows.__getitem__)
+        fresh = np.fromiter((windows[b] != windows[a] for a, b in zip(order, order[1:])), bool, n - 1)
+        kind = np.r_[0, np.cumsum(fresh)]
+        order = np.array(order)
+        long = np.zeros(n, bool)
+        if ordered:  # the chain of earlier factors ends at the first of the class
+            owner = np.repeat(bucket.first[turns], sizes)[order]
+            heads = np.flatnonzero(np.r_[True, fresh])
+            long[order] = owner[heads][kind] < owner
+        for key in () if ordered else (order, n - 1 - order):
+            for line, keys, kinds in ((order, key, kind), (order[::-1], key[::-1], kind[::-1])):
+                near = nearest_smaller(np.ascontiguousarray(keys))
+                has = np.flatnonzero(near >= 0)
+                long[line[has]] |= kinds[has] == kinds[near[has]]
+        out = [np.zeros(0, bool)] * len(turns)
+        for i, hit in zip(turns, np.split(long, np.cumsum(sizes)[:-1])):
+            out[i] = hit
         return out
 
-    return match
+    return lambda buckets: [of(b) for b in buckets]
 
 
-def remove_repeated_bytes(docs: DataFrame, length: int = 400, id_col: str = "doc_id", text_col: str = "text", bucket_contexts: int = 1000, task_contexts: int = 20_000) -> DataFrame:
+def remove_repeated_bytes(docs: DataFrame, length: int = 400, id_col: str = "doc_id", text_col: str = "text", keep_first: bool = False, bucket_contexts: int = 1000, task_contexts: int = 20_000) -> DataFrame:
     """doc_id, n_units (bytes), n_removed, n_spans, kept (binary), one row per row of docs.
 
     Removes each byte of a ``length``-byte string that also starts at any other place, in the same
     document or another; overlaps count, matches end with the document, and all is judged on the
     input. Null and shorter texts lose nothing; rows that repeat each other lose all long strings;
-    a null id is kept; an empty table gives no rows. Ids must be integers.
+    a null id is kept; an empty table gives no rows. Ids must be integers. With ``keep_first``
+    only bytes of strings that also start in a document with a smaller id go.
     """
     units, work = byte_spaces(length), Workspace(docs.sparkSession, "suffix")
-    spans, texts = repeated_spans(docs, units, factor_matcher(length, False), False, work, id_col, text_col, bucket_contexts, task_contexts)
+    spans, texts = repeated_spans(docs, units, factor_matcher(length, keep_first), keep_first, work, id_col, text_col, bucket_contexts, task_contexts)
     return without_repeats(spans, texts, units)
