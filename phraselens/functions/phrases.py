@@ -30,19 +30,29 @@ def _segments(docs: DataFrame, cfg: MiningConfig) -> DataFrame:
 def doc_phrases(docs: DataFrame, cfg: MiningConfig = MiningConfig()) -> DataFrame:
     """(doc_id, phrase, n_words, tf): every n-gram of every document with its count there.
 
-    Each start and length is one generated row, so no document's n-grams are ever held together.
-    Phrases over ``max_bytes`` are left out here, and those that begin or end with a stop word.
+    Documents are cut into runs of RUN words that overlap by a phrase's length, so no row holds
+    more than a run's n-grams, however long the document. Phrases over ``max_bytes`` are left out
+    here, and those that begin or end with a stop word.
     """
-    seg = _segments(docs, cfg).where(f"size(words) >= {cfg.min_len}")
-    starts = seg.select("doc_id", "words", F.explode(F.expr(f"sequence(1, size(words) - {cfg.min_len} + 1)")).alias("at"))
-    cut = starts.select("doc_id", "words", "at", F.explode(F.expr(f"sequence({cfg.min_len}, least({cfg.max_len}, size(words) - at + 1))")).alias("n_words"))
+    runs = _runs(_segments(docs, cfg), cfg.max_len)
+    starts = f"if(size(run) >= n, sequence(1, least({RUN}, size(run) - n + 1)), cast(array() as array<int>))"
+    made = f"flatten(transform(sequence({cfg.min_len}, {cfg.max_len}), n -> transform({starts}, i -> struct(n as n_words, array_join(slice(run, i, n), ' ') as phrase))))"
+    grams = runs.select("doc_id", F.explode(F.expr(made)).alias("g")).select("doc_id", "g.n_words", "g.phrase")
     if cfg.stopwords:
-        stop = F.array(*map(F.lit, cfg.stopwords))
-        cut = cut.where(~F.array_contains(stop, F.expr("words[at - 1]")) & ~F.array_contains(stop, F.expr("words[at + n_words - 2]")))
-    grams = cut.select("doc_id", "n_words", F.expr("array_join(slice(words, at, n_words), ' ')").alias("phrase"))
+        grams = grams.where(~F.substring_index("phrase", " ", 1).isin(*cfg.stopwords) & ~F.substring_index("phrase", " ", -1).isin(*cfg.stopwords))
     return grams.where(F.octet_length("phrase") <= cfg.max_bytes).groupBy("doc_id", "phrase", "n_words").agg(F.count("*").alias("tf"))
 
 
+#: Words whose phrases are made in one row.
+RUN = 2000
+
+
+def _runs(seg: DataFrame, longest: int) -> DataFrame:
+    """(doc_id, run): runs of RUN words, each with the words that phrases begun in it go on to."""
+    cut = f"transform(sequence(0, (size(words) - 1) div {RUN}), c -> slice(words, int(c * {RUN} + 1), {RUN + longest - 1}))"
+    return seg.where("size(words) > 0").select("doc_id", F.explode(F.expr(cut)).alias("run"))
+
+
 def frequent_doc_phrases(docs: DataFrame, cfg: MiningConfig = MiningConfig()) -> DataFrame:
     """The same rows, but only of phrases whose two shorter parts are frequent, level by level.
 
@@ -54,8 +64,9 @@ def frequent_doc_phrases(docs: DataFrame, cfg: MiningConfig = MiningConfig()) ->
     found = None
     alive = None
     for n in range(cfg.min_len, cfg.max_len + 1):
-        cut = seg.where(f"size(words) >= {n}").select("doc_id", "words", F.explode(F.expr(f"sequence(1, size(words) - {n} + 1)")).alias("at"))
-        grams = cut.select("doc_id", F.expr(f"array_join(slice(words, at, {n}), ' ')").alias("phrase"), F.expr(f"array_join(slice(words, at, {n - 1}), ' ')").alias("head"), F.expr(f"array_join(slice(words, at + 1, {n - 1}), ' ')").alias("tail"))
+        starts = f"if(size(run) >= {n}, sequence(1, least({RUN}, size(run) - {n} + 1)), cast(array() as array<int>))"
+        parts = f"struct(array_join(slice(run, i, {n}), ' ') as phrase, array_join(slice(run, i, {n - 1}), ' ') as head, array_join(slice(run, i + 1, {n - 1}), ' ') as tail)"
+        grams = _runs(seg, cfg.max_len).select("doc_id", F.explode(F.expr(f"transform({starts}, i -> {parts})")).alias("g")).select("doc_id", "g.*")
         if alive is not None:
             grams = grams.join(alive.withColumnRenamed("phrase", "head"), "head", "left_semi").join(alive.withColumnRenamed("phrase", "tail"), "tail", "left_semi")
         counted = grams.groupBy("doc_id", "phrase").agg(F.count("*").alias("tf"))

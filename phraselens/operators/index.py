@@ -127,7 +127,8 @@ class PhraseIndex:
         self.cfg, self.docs = cfg, docs
         self.tables = Tables(docs.sparkSession, name)
         counted = self.tables.write(doc_phrases(docs, cfg), "counted")
-        self.phrases = self.tables.write(with_dense_ids(dictionary(counted, cfg), "phrase", "phrase_id"), "phrases")
+        kept = self.tables.write(dictionary(counted, cfg), "kept")
+        self.phrases = self.tables.write(with_dense_ids(kept, "phrase", "phrase_id"), "phrases")
         keys = broadcast_if_small(self.phrases.select("phrase_id", "phrase"))
         self.forward = self.tables.write(counted.join(keys, "phrase").select("doc_id", "phrase_id", "tf"), "forward")
         self.tables.drop("counted")

@@ -67,7 +67,7 @@ def nra_topk(lists: DataFrame, queries: DataFrame, k: int = DEFAULT_K, fraction:
             "query_id", "op", "r", "pos", "cut", F.when(ended, rest).otherwise(F.col("last")).alias("top"), ended.alias("ended"), F.coalesce("last_id", "kept_id").alias("last_id")
         )
         tops = work.write(tops, f"tops-{turn}")
-        seen = block.select("query_id", "phrase_id", F.shiftleft(F.lit(1), F.col("pos")).cast("long").alias("mask"), "term")
+        seen = block.select("query_id", "phrase_id", F.expr("shiftleft(1L, pos)").alias("mask"), "term")
         if state is not None:
             fixed = [q for q in live if q not in admitting]
             if fixed:
@@ -77,7 +77,7 @@ def nra_topk(lists: DataFrame, queries: DataFrame, k: int = DEFAULT_K, fraction:
         merged = seen.groupBy("query_id", "phrase_id").agg(F.sum("mask").alias("mask"), F.sum("term").alias("term"))
         frame = tops.groupBy("query_id", "op", "r").agg(F.array_sort(F.collect_list(F.struct("pos", "top"))).alias("tops"), F.sum("top").alias("unseen"), F.bool_and("ended").alias("over"), F.max("last_id").alias("far"))
         bound = merged.join(F.broadcast(frame), "query_id")
-        missing = F.aggregate(F.filter("tops", lambda t: F.shiftright(F.col("mask"), t["pos"].cast("int")) % 2 == 0), F.lit(0.0), lambda a, t: a + t["top"])
+        missing = F.expr("aggregate(filter(tops, t -> (shiftright(mask, t.pos) & 1) = 0), 0D, (a, t) -> a + t.top)")
         full = F.bit_count("mask") == F.col("r")
         bound = bound.withColumn("lo", F.when((F.col("op") == "AND") & ~full, F.lit(_NEVER)).otherwise(F.col("term"))).withColumn("hi", F.when(full, F.col("term")).otherwise(F.col("term") + missing))
         bound = bound.where("hi > double('-Infinity')").select("query_id", "phrase_id", "mask", "term", F.round("lo", 10).alias("lo"), F.round("hi", 10).alias("hi"), "unseen", "over", "far")
@@ -88,9 +88,11 @@ def nra_topk(lists: DataFrame, queries: DataFrame, k: int = DEFAULT_K, fraction:
         rival = "hi > lo_k or (hi = lo_k and phrase_id <= id_k)" if stop == "tie_aware" else "hi > lo_k"
         kept = bound.join(kth, "query_id", "left").where(f"lo_k is null or {rival} or (lo >= lo_k and phrase_id <= id_k) or lo > lo_k")
         kept = work.write(kept, f"state-{turn}")
+        ahead = "hi > lo_k or hi = lo_k and phrase_id < id_k" if stop == "tie_aware" else "hi > lo_k"
+        rivals = f"lo_k is not null and ({ahead}) and not (lo > lo_k or lo = lo_k and phrase_id <= id_k)"
         counts = {r["query_id"]: r for r in kept.groupBy("query_id").agg(
             F.count("*").alias("n"), F.max("lo_k").alias("lo_k"), F.max("id_k").alias("id_k"), F.max("unseen").alias("unseen"), F.max("far").alias("far"), F.bool_or("over").alias("over"),
-            F.count_if("lo_k is not null and (hi > lo_k or hi = lo_k and phrase_id < id_k) and not (lo > lo_k or lo = lo_k and phrase_id <= id_k)" if stop == "tie_aware" else "lo_k is not null and hi > lo_k and not (lo > lo_k or lo = lo_k and phrase_id <= id_k)").alias("rivals"),
+            F.count_if(F.expr(rivals)).alias("rivals"),
         ).collect()}
         reads = {r["query_id"]: r["n"] for r in block.groupBy("query_id").agg(F.count("*").alias("n")).collect()}
         over = {r["query_id"]: r["o"] for r in tops.groupBy("query_id").agg(F.bool_and("ended").alias("o")).collect()}

@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from phraselens.config import MiningConfig
 from phraselens.functions.features import bucket_expression, facet_features, word_features
 from phraselens.operators.index import PhraseIndex, shared_index
+from phraselens.shared import balanced
 
 #: Inner edges of the facet on the number of characters.
 CHARS_EDGES = [500.0, 1500.0, 4000.0]
@@ -18,7 +19,7 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return table(spark, sf_dir, "documents").select("doc_id", "text")
+    return balanced(table(spark, sf_dir, "documents").select("doc_id", "text"), "doc_id")
 
 
 def document_facets(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -11,16 +11,23 @@ def corpus(docs: str = "SELECT doc_id, text FROM documents", facets: str | None
     seg = "SELECT doc_id, unnest(string_split(coalesce(text, ''), chr(10))) AS text FROM docs" if lines else "SELECT doc_id, text FROM docs"
     ends = "" if not stop else " WHERE " + " AND ".join(f"split_part(phrase, ' ', {p}) NOT IN ({', '.join(repr(s) for s in stop)})" for p in ("1", "-1"))
     facet_rows = "" if not facets else f" UNION ALL SELECT doc_id, feature FROM ({FACETS[facets]})"
+    top = max(lens)
+    leads = ", ".join(f"lead(w1, {k - 1}) OVER own AS w{k}" for k in range(2, top + 1))
+    runs = " UNION ALL ".join(f"SELECT doc_id, {n} AS n, {_joined(n)} AS phrase FROM ld WHERE w{n} IS NOT NULL" for n in lens)
     return rf"""docs AS ({docs}),
-toks AS (SELECT doc_id, regexp_extract_all(lower(coalesce(text, '')), '\p{{L}}+') AS w FROM ({seg})),
-grams AS (SELECT * FROM (SELECT doc_id, n, array_to_string(w[i:i + n - 1], ' ') AS phrase
-  FROM (SELECT doc_id, w, unnest(range(1, len(w) + 1)) AS i FROM toks), (VALUES {', '.join(f'({n})' for n in lens)}) t(n) WHERE i + n - 1 <= len(w)){ends}),
+toks AS (SELECT doc_id, row_number() OVER () AS seg, regexp_extract_all(lower(coalesce(text, '')), '\p{{L}}+') AS w FROM ({seg})),
+ld AS (SELECT doc_id, w1{', ' + leads if leads else ''} FROM (SELECT doc_id, seg, unnest(w) AS w1, unnest(range(len(w))) AS i FROM toks) WINDOW own AS (PARTITION BY seg ORDER BY i)),
+grams AS (SELECT * FROM ({runs}){ends}),
 counted AS (SELECT doc_id, phrase, n AS n_words, count(*) AS tf FROM grams WHERE strlen(phrase) <= 50 GROUP BY ALL),
 dict AS (SELECT row_number() OVER (ORDER BY phrase) AS phrase_id, * FROM (SELECT phrase, n_words, count(*) AS df, CAST(sum(tf) AS BIGINT) AS tf FROM counted GROUP BY ALL HAVING {'count(*)' if count == 'df' else 'sum(tf)'} >= {min_df})),
 fwd AS (SELECT doc_id, phrase_id, c.tf FROM counted c JOIN dict USING (phrase)),
 wf AS (SELECT DISTINCT doc_id, unnest(w) AS feature FROM (SELECT doc_id, regexp_extract_all(lower(coalesce(text, '')), '\p{{L}}+') AS w FROM docs){facet_rows})"""
 
 
+def _joined(n: int) -> str:
+    return " || ' ' || ".join(f"w{k}" for k in range(1, n + 1))
+
+
 _D = "SELECT doc_id, 'lang:' || lang AS feature FROM documents WHERE lang IS NOT NULL UNION SELECT doc_id, 'source:' || source FROM documents WHERE source IS NOT NULL"
 FACETS = {
     "documents": f"""{_D} UNION SELECT doc_id, 'chars:' || (CAST(n_chars >= 500 AS INT) + CAST(n_chars >= 1500 AS INT) + CAST(n_chars >= 4000 AS INT)) FROM documents WHERE n_chars IS NOT NULL
@@ -46,11 +53,11 @@ def queries(rows: list[tuple[int, list[str], str]]) -> str:
 
 
 def harvested(quotas: dict[int, int], dictionary: str = "dict", ops: tuple[str, ...] = ("AND", "OR")) -> str:
-    limit = " OR ".join(f"(n_words = {n} AND at <= {q})" for n, q in quotas.items())
-    return f"""hv AS (SELECT string_split(phrase, ' ') AS features, n_words, row_number() OVER (PARTITION BY n_words ORDER BY df DESC, phrase) AS at FROM {dictionary}
+    limit = " OR ".join(f"(n_words = {n} AND nth <= {q})" for n, q in quotas.items())
+    return f"""hv AS (SELECT string_split(phrase, ' ') AS features, n_words, row_number() OVER (PARTITION BY n_words ORDER BY df DESC, phrase) AS nth FROM {dictionary}
   WHERE len(list_distinct(string_split(phrase, ' '))) = n_words),
-qs AS (SELECT row_number() OVER (PARTITION BY op ORDER BY n_words DESC, at) + add AS query_id, features, op
-  FROM hv, (VALUES {', '.join(f"('{o}', {i * 1000})" for i, o in enumerate(ops))}) o(op, add) WHERE {limit})"""
+qs AS (SELECT row_number() OVER (PARTITION BY op ORDER BY n_words DESC, nth) + shift_by AS query_id, features, op
+  FROM hv, (VALUES {', '.join(f"('{o}', {i * 1000})" for i, o in enumerate(ops))}) o(op, shift_by) WHERE {limit})"""
 
 
 EXPLODED = """qx AS (SELECT query_id, op, len(f) AS r, unnest(f) AS feature, unnest(range(len(f))) AS pos

@@ -381,7 +381,7 @@ def by_dictionary(spark, d):
     return S.shown_result(B.baseline_dictionary(idx.forward, idx.features, Q.query_frame(spark, FACET_QUERIES)))
 
 
-@query("baseline_frequency", O.sql(FACETED, O.SELECTED, """fr AS (SELECT query_id, phrase_id, count(*) AS score FROM sel JOIN fwd USING (doc_id) GROUP BY 1, 2),
+@query("baseline_frequency", O.sql(FACETED, O.SELECTED, """fr AS (SELECT query_id, phrase_id, CAST(count(*) AS DOUBLE) AS score FROM sel JOIN fwd USING (doc_id) GROUP BY 1, 2),
 top AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, phrase_id) AS rank FROM fr) WHERE rank <= 5)""", O.SHOWN.format("top")))
 def frequency(spark, d):
     idx = C.documents_index(spark, d)

@@ -50,7 +50,7 @@ def unsaturated_pairs(lists: DataFrame, features: DataFrame, pairs: int = 40, le
     placed = sizes.withColumn("next", F.lead("feature").over(order)).withColumn("next_n", F.lead("n").over(order)).where("next is not null")
     both = lists.select("feature", "phrase_id", "prob")
     met = placed.join(both, "feature").join(both.select(F.col("feature").alias("next"), "phrase_id", F.col("prob").alias("prob_2")), ["next", "phrase_id"])
-    counts = met.groupBy("feature", "next", "n", "next_n").agg(F.count("*").alias("common"), F.count_if("prob = 1 and prob_2 = 1").alias("whole"))
+    counts = met.groupBy("feature", "next", "n", "next_n").agg(F.count("*").alias("common"), F.count_if(F.expr("prob = 1 and prob_2 = 1")).alias("whole"))
     kept = counts.where("common >= 5 and whole < 5")
     if min_lift:
         other = features.select("doc_id", F.col("feature").alias("next"))

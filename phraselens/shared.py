@@ -78,3 +78,10 @@ def _delete(spark: SparkSession, path: str) -> None:
 def broadcast_if_small(frame: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
     """The frame, marked for broadcast if it has no more rows than the bound."""
     return F.broadcast(frame) if frame.limit(rows + 1).count() <= rows else frame
+
+
+def balanced(frame: DataFrame, key: str) -> DataFrame:
+    """The frame, dealt out by a key where its files give fewer tasks than the session has cores:
+    one small file would otherwise be mined by one task. Larger inputs are left as they are read."""
+    cores = frame.sparkSession.sparkContext.defaultParallelism
+    return frame.repartition(cores, key) if frame.rdd.getNumPartitions() < cores else frame
