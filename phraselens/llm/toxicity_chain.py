@@ -82,16 +82,30 @@ def logit(p: np.ndarray) -> np.ndarray:
     return np.log(p / (1 - p))
 
 
-def fit(x: Sparse, extra: np.ndarray, y: np.ndarray, use: np.ndarray, rounds: int = 30, rate: float = 0.5, penalty: float = 1e-4) -> tuple[np.ndarray, np.ndarray, float, np.ndarray]:
+def evidence(x: Sparse, y: np.ndarray, use: np.ndarray) -> np.ndarray:
+    """How far each bucket's log-odds between the classes is from zero, less 1.5 standard errors:
+    the scale it enters the model with, zero where it says nothing."""
+    kept = use[x.rows]
+    rows, place = x.rows[kept], x.place[kept]
+    yes = np.bincount(place, y[rows], minlength=len(x.known)) + 1
+    no = np.bincount(place, 1 - y[rows], minlength=len(x.known)) + 1
+    odds = np.log(yes / (y[use].sum() + 2)) - np.log(no / ((1 - y[use]).sum() + 2))
+    return np.maximum(0, np.abs(odds) - 1.5 * np.sqrt(1 / yes + 1 / no))
+
+
+def fit(x: Sparse, extra: np.ndarray, y: np.ndarray, use: np.ndarray, rounds: int = 40, rate: float = 0.5, penalty: float = 1e-4) -> tuple[np.ndarray, np.ndarray, float, np.ndarray]:
     """Adagrad on the rows of ``use``, classes weighted alike; weights, and scores of all rows."""
-    known, place = x.known, x.place
-    w, c, b = np.zeros(len(known)), np.zeros(extra.shape[1]), 0.0
-    gw, gc, gb = np.full(len(known), 1e-4), np.full(len(c), 1e-4), 1e-4
+    scale = evidence(x, y, use)
+    told = scale[x.place] > 0
+    rows, place = x.rows[told], x.place[told]
+    values = x.values[told] * scale[place]
+    w, c, b = np.zeros(len(x.known)), np.zeros(extra.shape[1]), 0.0
+    gw, gc, gb = np.full(len(w), 1e-4), np.full(len(c), 1e-4), 1e-4
     share = np.where(y == 1, 0.5 / max(1, y[use].sum()), 0.5 / max(1, (1 - y[use]).sum())) * use
     for _ in range(rounds):
-        score = np.bincount(x.rows, x.values * w[place], minlength=x.n) + extra @ c + b
+        score = np.bincount(rows, values * w[place], minlength=x.n) + extra @ c + b
         err = (1 / (1 + np.exp(-np.clip(score, -30, 30))) - y) * share
-        d = np.bincount(place, x.values * err[x.rows], minlength=len(known)) + penalty * w / max(1, len(known))
+        d = np.bincount(place, values * err[rows], minlength=len(w)) + penalty * w / max(1, len(w))
         dc, db = extra.T @ err, err.sum()
         gw += d * d
         gc += dc * dc
@@ -99,8 +113,8 @@ def fit(x: Sparse, extra: np.ndarray, y: np.ndarray, use: np.ndarray, rounds: in
         w -= rate * d / np.sqrt(gw)
         c -= 0.2 * rate * dc / np.sqrt(gc)
         b -= 0.2 * rate * db / np.sqrt(gb)
-    score = np.bincount(x.rows, x.values * w[place], minlength=x.n) + extra @ c + b
-    return w, c, float(b), score
+    score = np.bincount(rows, values * w[place], minlength=x.n) + extra @ c + b
+    return w * scale, c, float(b), score
 
 
 def best_threshold(p: np.ndarray, y: np.ndarray) -> float:
