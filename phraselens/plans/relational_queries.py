@@ -148,7 +148,7 @@ def salted(spark, d):
     """A join whose hot side is spread over salts and whose other side is repeated for each."""
     salts = 8
     left = _read(spark, d, "documents").select("doc_id", "source").withColumn("salt", F.pmod(F.xxhash64("doc_id", "source"), F.lit(salts)))
-    right = _read(spark, d, "labels").select("doc_id").withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).cast("long"))
+    right = _read(spark, d, "labels").select("doc_id").withColumn("salt", F.explode(F.expr(f"sequence(0L, {salts - 1}L)")))
     return left.join(right, ["doc_id", "salt"]).groupBy("source").agg(F.count("*").alias("n"))
 
 

@@ -205,3 +205,36 @@ def test_choice_of_method():
     assert choose_method(0.2, 5_000_000) == "smj" and choose_method(0.5, 5_000_000) == "nra"
     assert choose_method(0.8, 3000) == "smj" and choose_method(0.95, 3000) == "nra" and choose_method(0.1, 10, in_memory=False) == "nra"
     assert I.entry_bits(1024) == 74 and I.entry_bits(1025) == 75
+
+
+def test_record_source(spark, tmp_path):
+    from phraselens.sources.records import PhraseRecords
+
+    spark.dataSource.register(PhraseRecords)
+    rows = [(i, f"phrase é {i}") for i in range(1, 31)]
+    path = str(tmp_path / "block")
+    spark.createDataFrame(rows, "phrase_id long, phrase string").repartition(3).write.format("phrase_records").option("path", path).mode("overwrite").save()
+    got = spark.read.format("phrase_records").option("path", path).option("rows", 7).load()
+    assert sorted(map(tuple, got.collect())) == rows and (tmp_path / "block").stat().st_size == 30 * 50
+
+
+def test_event_streams(spark, sf, tmp_path):
+    from phraselens.streaming.events import clicks_with_purchases, counts_by_hour, without_duplicates
+
+    events = spark.read.parquet(f"{sf}/events.parquet")
+    events.union(events).repartition(2).write.parquet(str(tmp_path / "in"))
+
+    def read():
+        return spark.readStream.schema(events.schema).parquet(str(tmp_path / "in"))
+
+    def result(stream, name):
+        stream.writeStream.format("memory").queryName(name).outputMode("append").option("checkpointLocation", str(tmp_path / name)).trigger(availableNow=True).start().awaitTermination()
+        return spark.table(name)
+
+    assert result(without_duplicates(read(), ["event_id"]), "once").count() == events.count()
+    hours = result(counts_by_hour(read()), "hours")
+    assert 0 < hours.agg(F.sum("n")).first()[0] <= 2 * events.count()
+    pairs = result(clicks_with_purchases(read().where("event_type = 'click'"), read().where("event_type = 'purchase'")), "pairs").distinct()
+    a, b = events.where("event_type = 'click'"), events.where("event_type = 'purchase'").withColumnsRenamed({"user_id": "u", "event_id": "e", "ts": "t"})
+    want = a.join(b, F.expr("user_id = u and t between ts and ts + interval 1 hour")).select("event_id", "e")
+    assert sorted(map(tuple, pairs.collect())) == sorted(map(tuple, want.collect()))
