@@ -188,7 +188,7 @@ def _with_host(pages: DataFrame, url_col: str, html_col: str, keep: list[str]) -
     return pages.select(host.alias("host"), F.coalesce(F.col(html_col), F.lit("")).alias("html"), *(F.col(k).alias(f"k{i}") for i, k in enumerate(keep)))
 
 
-def host_templates(pages: DataFrame, url_col: str = "url", html_col: str = "html", min_pages: int = 8, min_share: float = 0.5) -> DataFrame:
+def host_templates(pages: DataFrame, work: Workspace, url_col: str = "url", html_col: str = "html", min_pages: int = 8, min_share: float = 0.5) -> DataFrame:
     """(host, templates array<long>): subtrees on at least min_pages pages of the host and on at
     least min_share of them. Only counts are shuffled; a host's list holds no more entries than a
     page has elements, divided by min_share."""
@@ -207,7 +207,7 @@ def host_templates(pages: DataFrame, url_col: str = "url", html_col: str = "html
 
     rows = _with_host(pages, url_col, html_col, []).mapInArrow(run, "host string, page long, hash long")
     counts = rows.groupBy("host", "hash", "page").agg(F.lit(1).alias("one")).groupBy("host", "hash").agg(F.count("*").alias("n"))
-    counts = counts.where(f"n >= {min_pages}")
+    counts = work.cut(counts.where(f"n >= {min_pages}"), "counts")
     sizes = counts.where("hash = 0").select("host", F.col("n").alias("pages"))
     shared = counts.where("hash <> 0").join(sizes, "host").where(f"n >= {min_share} * pages")
     return shared.groupBy("host").agg(F.collect_set("hash").alias("templates"))
@@ -221,7 +221,7 @@ def extract_main_text(pages: DataFrame, keep: tuple[str, ...] = ("page_id", "url
     templates are broadcast if at most broadcast_hosts hosts have any, and joined otherwise.
     """
     work = Workspace(pages.sparkSession, "templates")
-    templates = work.cut(host_templates(pages, url_col, html_col, min_pages, min_share), "hosts")
+    templates = work.cut(host_templates(pages, work, url_col, html_col, min_pages, min_share), "hosts")
     few = templates.limit(broadcast_hosts + 1).count() <= broadcast_hosts
     kept = list(keep)
     joined = _with_host(pages, url_col, html_col, kept).join(F.broadcast(templates) if few else templates, "host", "left")
