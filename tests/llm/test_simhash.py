@@ -9,7 +9,7 @@ from phraselens.llm.workspace import Workspace
 
 
 def plain(text, n=3):
-    words = (text or "").lower().encode().split()
+    words = (text or "").encode().lower().split()
     if not words:
         return 0
     shingles = [b" ".join(words[i : i + n]) for i in range(len(words) - n + 1)] or [b" ".join(words)]
