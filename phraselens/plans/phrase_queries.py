@@ -620,3 +620,27 @@ def _other(name: str):
 
 for _name in OTHERS:
     QUERIES[f"corpus_{_name}"], SQL[f"corpus_{_name}"] = _other(_name)
+
+
+@query("sql_table_function", O.sql(FACETED, O.lists(), O.merged(), "SELECT CAST(rank AS INT) AS rank, phrase_id, phrase, round(score, 6) + 0.0 AS score FROM top JOIN dict USING (phrase_id) WHERE query_id = 1"))
+def table_function(spark, d):
+    from phraselens.plans.sql_api import register
+
+    idx, qs = C.documents_index(spark, d), Q.query_frame(spark, FACET_QUERIES)
+    register(idx, lists_of(idx, qs, "faceted"))
+    return spark.sql("SELECT rank, phrase_id, phrase, round(score, 6) + 0.0D AS score FROM interesting_phrases(array('lang:en', 'source:src0'), 'AND', 5)")
+
+
+@query("sql_exact_answer", O.sql(FACETED, O.SELECTED, O.EXACT, "SELECT phrase_id, inside, total FROM best WHERE query_id = 1"))
+def sql_exact(spark, d):
+    """The exact answer as one statement over the views, its features given as a parameter."""
+    from phraselens.plans.sql_api import register
+
+    idx, qs = C.documents_index(spark, d), Q.query_frame(spark, FACET_QUERIES)
+    register(idx, lists_of(idx, qs, "faceted"))
+    return spark.sql(
+        """WITH inside AS (SELECT doc_id FROM features WHERE array_contains(:wanted, feature) GROUP BY doc_id HAVING count(*) = size(:wanted))
+        SELECT phrase_id, n AS inside, df AS total FROM (SELECT phrase_id, count(*) AS n FROM phrase_docs WHERE doc_id IN (SELECT doc_id FROM inside) GROUP BY phrase_id)
+        JOIN phrases USING (phrase_id) ORDER BY round(n / df, 10) DESC, phrase_id LIMIT 5""",
+        args={"wanted": ["lang:en", "source:src0"]},
+    )
