@@ -105,7 +105,7 @@ def forest(prints: np.ndarray, proofs: np.ndarray, max_bits: int, proof_bits: in
     return links
 
 
-def _compare(max_bits: int, proof_bits: int, limit: int | None):
+def _compare(max_bits: int, proof_bits: int, limit: int | None, all_pairs: int = 0):
     """Partition function over rows sorted by (key, side): links, and rows of overfull keys."""
     names = ["a", "b", "key", "side", "off", "fp", "proof"]
 
@@ -125,8 +125,14 @@ def _compare(max_bits: int, proof_bits: int, limit: int | None):
             key, side, off, fp, proof, rep = cols
             if len(key) < 2 or (side[0] == side[-1] and side[0] < 2):
                 return
-            for i, j in forest(fp.view(np.uint64), proof.view(np.uint64), max_bits, proof_bits):
-                out.append((min(rep[i], rep[j]), max(rep[i], rep[j])))
+            turn = np.argsort(rep, kind="stable")
+            fp, proof, rep = fp[turn].view(np.uint64), proof[turn].view(np.uint64), rep[turn]
+            if len(rep) <= all_pairs:
+                near = (np.bitwise_count(fp[:, None] ^ fp) <= max_bits) & (np.bitwise_count(proof[:, None] ^ proof) <= proof_bits)
+                found = np.argwhere(np.triu(near, 1)).tolist()
+            else:
+                found = forest(fp, proof, max_bits, proof_bits)
+            out.extend((min(rep[i], rep[j]), max(rep[i], rep[j])) for i, j in found)
 
         for batch in batches:
             cols = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(6)]
@@ -163,10 +169,11 @@ def _compare(max_bits: int, proof_bits: int, limit: int | None):
     return run
 
 
-def links(distinct: DataFrame, work: Workspace, max_bits: int = MAX_BITS, bucket_rows: int = 4096, proof_bits: int = 64, name: str = "links") -> DataFrame:
+def links(distinct: DataFrame, work: Workspace, max_bits: int = MAX_BITS, bucket_rows: int = 4096, proof_bits: int = 64, name: str = "links", all_pairs: int = 0) -> DataFrame:
     """Links (a, b), a < b, among distinct rows (fp, proof, rep) that connect all rows whose
     fingerprints are within ``max_bits``, and proofs within ``proof_bits``, of each other; every
-    link itself is such a pair."""
+    link itself is such a pair. Buckets of up to ``all_pairs`` rows give all their links, larger
+    ones the links along which their least id reaches all others."""
     if not 0 <= max_bits <= 3:
         raise ValueError("two halves find at most three differing bits")
     rows = distinct.select(F.lit(0).cast("long").alias("key"), F.lit(0).alias("off"), "fp", "proof", "rep")
@@ -175,7 +182,7 @@ def links(distinct: DataFrame, work: Workspace, max_bits: int = MAX_BITS, bucket
         half_done = width <= 8
         keyed = _variants(rows, width)
         dealt = keyed.repartition("key").sortWithinPartitions("key", "side").select("key", "side", "off", "fp", "proof", "rep")
-        made = work.cut(dealt.mapInArrow(_compare(max_bits, proof_bits, None if half_done else bucket_rows), "a long, b long, key long, side int, off int, fp long, proof long"), f"{name}-{level}")
+        made = work.cut(dealt.mapInArrow(_compare(max_bits, proof_bits, None if half_done else bucket_rows, all_pairs), "a long, b long, key long, side int, off int, fp long, proof long"), f"{name}-{level}")
         pairs = made.where("b is not null").select("a", "b")
         found = pairs if found is None else found.union(pairs)
         hot = made.where("b is null")
@@ -225,18 +232,35 @@ def wide_simhash(text: bytes | None, shingle_words: int, tables: int) -> list[in
     return out
 
 
-def near_duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle_words: int = 5, similarity: float = 0.8, tables: int = 3, bucket_rows: int = 4096) -> DataFrame:
-    """(doc_id, group_id): texts whose shingles are as similar as wanted, by their fingerprints.
+def shingle_sets(docs: DataFrame, shingle_words: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(doc_id, shingles): the different shingles of each text, as 64-bit hashes."""
 
-    A Jaccard similarity J of word shingles is a cosine of 2J / (1 + J), so fingerprints over the
-    shingles then differ in 64 * acos(2J / (1 + J)) / pi bits on average: ten bits for 0.8, too
-    many to look up. Candidates therefore come from ``tables`` independent fingerprints over
-    single words, which near copies share up to three bits, through the same deletion variants;
-    the shingles' fingerprint proves each of them. Groups are connected components. Texts without
-    words are one group; ids are integers, and a null id is a group of its own.
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            made = []
+            for x in batch.column(1):
+                words = (x.as_py() or b"").lower().split()
+                whole = [b" ".join(words)] if len(words) <= shingle_words else map(b" ".join, zip(*(words[i:] for i in range(shingle_words))))
+                made.append(np.unique(np.fromiter(map(xxhash.xxh64_intdigest, whole, repeat(SEED)), np.uint64)).view(np.int64))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(made, pa.list_(pa.int64()))], ["doc_id", "shingles"])
+
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("binary").alias("text")).mapInArrow(run, "doc_id long, shingles array<long>")
+
+
+def near_duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle_words: int = 5, similarity: float = 0.8, tables: int = 3, bucket_rows: int = 4096, broadcast_rows: int = 500_000) -> DataFrame:
+    """(doc_id, group_id): connected components of texts whose shingle sets have a Jaccard
+    similarity of ``similarity`` or more.
+
+    A Jaccard similarity J is a cosine of 2J / (1 + J), so fingerprints over the shingles differ in
+    64 * acos(2J / (1 + J)) / pi bits on average: ten bits for 0.8, too many to look up. Candidates
+    come from ``tables`` independent fingerprints over single words, which near copies share up to
+    three bits, through the same deletion variants; the shingles' fingerprint, with half as many
+    bits again for its spread, drops the unlike ones in the bucket; and each link left is measured
+    on the whole shingle sets. Equal fingerprints throughout are one node. Texts without words are
+    one group; ids are integers, and a null id is no part of any group.
     """
     work = Workspace(docs.sparkSession, "near-duplicates")
-    bits = round(64 * math.acos(2 * similarity / (1 + similarity)) / math.pi)
+    bits = round(1.5 * 64 * math.acos(2 * similarity / (1 + similarity)) / math.pi)
     names = ["proof", *(f"f{t}" for t in range(tables))]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -249,8 +273,15 @@ def near_duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str
     distinct = work.cut(prints.groupBy(*names).agg(F.min("doc_id").alias("rep")), "distinct")
     every = None
     for t in range(tables):
-        found = links(distinct.select(F.col(f"f{t}").alias("fp"), "proof", "rep"), work, MAX_BITS, bucket_rows, bits, f"table-{t}")
+        found = links(distinct.select(F.col(f"f{t}").alias("fp"), "proof", "rep"), work, MAX_BITS, bucket_rows, bits, f"table-{t}", all_pairs=48)
         every = found if every is None else every.union(found)
-    roots = connected_components(every, work)
+    every = work.cut(every.distinct(), "candidates")
+    wanted = every.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
+    few = wanted.limit(broadcast_rows + 1).count() <= broadcast_rows
+    sets = rows.join(F.broadcast(wanted) if few else wanted, "doc_id", "left_semi")
+    sets = work.cut(shingle_sets(sets, shingle_words).dropDuplicates(["doc_id"]), "sets")
+    both = every.join(sets.withColumnsRenamed({"doc_id": "a", "shingles": "sa"}), "a").join(sets.withColumnsRenamed({"doc_id": "b", "shingles": "sb"}), "b")
+    shared = both.select("a", "b", F.size(F.array_intersect("sa", "sb")).alias("n"), (F.size("sa") + F.size("sb")).alias("m"))
+    roots = connected_components(shared.where(F.col("n") >= similarity * (F.col("m") - F.col("n"))), work)
     groups = distinct.join(roots, distinct.rep == roots.node, "left").select(*names, F.coalesce("root", "rep").alias("group_id"))
     return prints.join(groups, names).select("doc_id", "group_id")
