@@ -60,6 +60,20 @@ qs AS (SELECT row_number() OVER (PARTITION BY op ORDER BY n_words DESC, nth) + s
   FROM hv, (VALUES {', '.join(f"('{o}', {i * 1000})" for i, o in enumerate(ops))}) o(op, shift_by) WHERE {limit})"""
 
 
+def unsaturated(min_lift: float) -> str:
+    """Lists of middling words, and pairs of them that few phrases score one for."""
+    met = "" if not min_lift else f""",
+  lifted AS (SELECT c.* FROM cand c JOIN (SELECT a.feature, b.feature AS nxt, count(*) AS together FROM wf a JOIN wf b USING (doc_id) JOIN cand k ON k.feature = a.feature AND k.nxt = b.feature GROUP BY 1, 2) t USING (feature, nxt)
+    WHERE together * (SELECT count(DISTINCT doc_id) FROM wf WHERE feature NOT LIKE '%:%') >= {min_lift} * n * nn)"""
+    words = "SELECT feature, count(*) AS n FROM wf WHERE feature NOT LIKE '%:%' GROUP BY 1 HAVING count(*) BETWEEN 15 AND 120"
+    return f"""{lists(f'SELECT feature FROM ({words})')},
+placed AS (SELECT feature, n, lead(feature) OVER o AS nxt, lead(n) OVER o AS nn FROM ({words}) WINDOW o AS (PARTITION BY substr(md5(feature), 1, 1) ORDER BY md5(feature))),
+cand AS (SELECT p.feature, nxt, n, nn FROM placed p JOIN lists a ON a.feature = p.feature JOIN lists b ON b.feature = nxt AND a.phrase_id = b.phrase_id
+  GROUP BY 1, 2, 3, 4 HAVING count(*) >= 5 AND count(*) FILTER (a.prob = 1 AND b.prob = 1) < 5){met},
+qs AS (SELECT row_number() OVER (PARTITION BY op ORDER BY md5(feature || ' ' || nxt)) + shift_by AS query_id, [feature, nxt] AS features, op
+  FROM (SELECT * FROM {'lifted' if min_lift else 'cand'} ORDER BY md5(feature || ' ' || nxt) LIMIT 40), (VALUES ('AND', 0), ('OR', 1000)) o(op, shift_by))"""
+
+
 EXPLODED = """qx AS (SELECT query_id, op, len(f) AS r, unnest(f) AS feature, unnest(range(len(f))) AS pos
   FROM (SELECT query_id, op, list_filter(features, lambda x, i: list_position(features, x) = i) AS f FROM qs))"""
 SELECTED = "sel AS (SELECT query_id, doc_id FROM wf JOIN qx USING (feature) GROUP BY query_id, op, r, doc_id HAVING op = 'OR' OR count(*) = r)"

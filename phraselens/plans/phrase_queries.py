@@ -237,6 +237,10 @@ def workload(spark, d):
     return harvested(spark, d).select("query_id", "features", "op")
 
 
+def _pairs_query(related: bool):
+    return lambda spark, d: pairs(spark, d, related)[0].select("query_id", "features", "op")
+
+
 @query("workload_extended")
 def workload_extended(spark, d):
     idx = C.documents_index(spark, d)
@@ -417,10 +421,13 @@ def without_overlap(spark, d):
 # --- measures and experiments ---------------------------------------------------------------------
 
 
-def _sweep_sql(start: str) -> str:
+PAIRS = {related: ",\n".join((BASE, O.unsaturated(1.5 if related else 0.0), O.EXPLODED)) for related in (False, True)}
+
+
+def _sweep_sql(*start: str) -> str:
     tops = ",\n".join(O.merged(f).replace("sc AS", f"sc{i} AS").replace("top AS", f"top{i} AS").replace("FROM sc)", f"FROM sc{i})") for i, f in enumerate(FRACTIONS))
     union = " UNION ALL ".join(f"SELECT query_id, op, phrase_id, score, rank, CAST({f} AS DOUBLE) AS fraction FROM top{i}" for i, f in enumerate(FRACTIONS))
-    return O.sql(start, O.lists(), O.SELECTED, O.EXACT, tops, f"alltop AS ({union})", O.measured(top="alltop", extra=", fraction"),
+    return O.sql(*start, O.SELECTED, O.EXACT, tops, f"alltop AS ({union})", O.measured(top="alltop", extra=", fraction"),
                  f"SELECT q.op, CAST(f AS DOUBLE) AS fraction, count(*) AS n_queries, {O.MEASURES} FROM qs q CROSS JOIN (VALUES (0.1), (0.2), (0.5), (1.0)) v(f) LEFT JOIN per ON per.query_id = q.query_id AND per.fraction = v.f GROUP BY 1, 2")
 
 
@@ -434,24 +441,24 @@ def quality_sweep(spark, d, queries: DataFrame, lists: DataFrame, which: str) ->
     return M.summary(rows, ("op", "fraction"))
 
 
-@query("quality_by_fraction", _sweep_sql(W01))
+@query("quality_by_fraction", _sweep_sql(W01, O.lists()))
 def quality(spark, d):
     return quality_sweep(spark, d, harvested(spark, d), harvested_lists(spark, d), "harvested")
 
 
-@query("quality_unsaturated_random")
+@query("quality_unsaturated_random", _sweep_sql(PAIRS[False]))
 def quality_random(spark, d):
     qs, lists = pairs(spark, d, False)
     return quality_sweep(spark, d, qs, lists, "random")
 
 
-@query("quality_unsaturated_related")
+@query("quality_unsaturated_related", _sweep_sql(PAIRS[True]))
 def quality_related(spark, d):
     qs, lists = pairs(spark, d, True)
     return quality_sweep(spark, d, qs, lists, "related")
 
 
-@query("quality_facets", _sweep_sql(FACETED))
+@query("quality_facets", _sweep_sql(FACETED, O.lists()))
 def quality_facets(spark, d):
     idx, qs = C.documents_index(spark, d), Q.query_frame(spark, FACET_QUERIES)
     return quality_sweep(spark, d, qs, lists_of(idx, qs, "faceted"), "faceted")
@@ -464,18 +471,18 @@ def gaps(spark, d, queries: DataFrame, lists: DataFrame, which: str) -> DataFram
     return M.estimate_gap(top.join(every, ["query_id", "phrase_id"]), full, queries)
 
 
-def _gap_sql(start: str) -> str:
-    return O.sql(start, O.lists(), O.SELECTED, O.EXACT, O.merged(), """SELECT op, round(avg(abs(e - s)), 6) AS gap_raw, round(avg(abs(least(e, 1) - s)), 6) AS gap_capped, round(avg(abs(f - s)), 6) AS gap_full
+def _gap_sql(*start: str) -> str:
+    return O.sql(*start, O.SELECTED, O.EXACT, O.merged(), """SELECT op, round(avg(abs(e - s)), 6) AS gap_raw, round(avg(abs(least(e, 1) - s)), 6) AS gap_capped, round(avg(abs(f - s)), 6) AS gap_full
  FROM (SELECT t.op, CASE WHEN t.op = 'AND' THEN exp(t.score) ELSE t.score END AS e, CASE WHEN t.op = 'AND' THEN exp(t.score) ELSE every_term END AS f, coalesce(ex.score, 0) AS s
        FROM top t LEFT JOIN ex ON t.query_id = ex.query_id AND t.phrase_id = ex.phrase_id) GROUP BY 1""")
 
 
-@query("estimate_against_reality", _gap_sql(W01))
+@query("estimate_against_reality", _gap_sql(W01, O.lists()))
 def estimate(spark, d):
     return gaps(spark, d, harvested(spark, d), harvested_lists(spark, d), "harvested")
 
 
-@query("estimate_against_reality_unsaturated")
+@query("estimate_against_reality_unsaturated", _gap_sql(PAIRS[False]))
 def estimate_random(spark, d):
     qs, lists = pairs(spark, d, False)
     return gaps(spark, d, qs, lists, "random")
@@ -540,6 +547,11 @@ def size_accuracy(spark, d):
     return sizes.join(quality(spark, d).select("op", "fraction", "ndcg"), "fraction").select("fraction", "op", "entries", "bytes", "ndcg")
 
 
+for _related in (False, True):
+    QUERIES[f"workload_unsaturated_{'related' if _related else 'random'}"] = _pairs_query(_related)
+    SQL[f"workload_unsaturated_{'related' if _related else 'random'}"] = O.sql(PAIRS[_related], "SELECT query_id, features, op FROM qs")
+
+
 # --- updates ----------------------------------------------------------------------------------------
 
 
