@@ -348,23 +348,23 @@ def _nra(**options):
     return run
 
 
-QUERIES["nra"], SQL["nra"] = _nra(), O.sql(FEW_SQL, O.lists(), O.merged(), O.SHOWN.format("top"))
-QUERIES["nra_partial_20"], SQL["nra_partial_20"] = _nra(fraction=0.2, batch=50), O.sql(FEW_SQL, O.lists(), O.merged(0.2), O.SHOWN.format("top"))
-QUERIES["nra_open_tail"] = _nra(fraction=0.2, tail="open", finalize="bounds")
-QUERIES["nra_loose_stop"] = _nra(stop="loose")
+QUERIES["nra"], SQL["nra"] = _nra(batch=1000), O.sql(FEW_SQL, O.lists(), O.merged(), O.SHOWN.format("top"))
+QUERIES["nra_partial_20"], SQL["nra_partial_20"] = _nra(fraction=0.2, batch=300), O.sql(FEW_SQL, O.lists(), O.merged(0.2), O.SHOWN.format("top"))
+QUERIES["nra_open_tail"] = _nra(fraction=0.2, tail="open", finalize="bounds", batch=300)
+QUERIES["nra_loose_stop"] = _nra(stop="loose", batch=1000)
 
 
 @query("nra_statistics")
 def nra_statistics(spark, d):
     idx, qs = C.documents_index(spark, d), Q.query_frame(spark, FEW)
-    return nra_topk(lists_of(idx, qs, "few"), qs, batch=100)[1]
+    return nra_topk(lists_of(idx, qs, "few"), qs, batch=500)[1]
 
 
 @query("nra_in_memory", O.sql(FEW_SQL, O.lists(), O.merged(0.5), O.SHOWN.format("top")))
 def nra_memory(spark, d):
     idx, qs = C.documents_index(spark, d), Q.query_frame(spark, FEW)
     held = lists_of(idx, qs, "few").persist()
-    return S.shown_result(nra_topk(held, qs, fraction=0.5)[0])
+    return S.shown_result(nra_topk(held, qs, fraction=0.5, batch=1000)[0])
 
 
 @query("nra_sequential", O.sql(W01, O.lists(), O.merged(), "SELECT query_id, list_sort(list(phrase_id)) AS phrase_ids FROM top GROUP BY 1"))
