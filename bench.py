@@ -44,7 +44,7 @@ def main() -> None:
             built = index.tables.write(I.id_lists(lists, percent / 100).at(percent / 100), f"id-{percent}") if op == "AND" else index.tables.read(f"id-{percent}")
             timed(f"smj_{op.lower()}_{percent}", lambda b=built, q=mine: S.smj_topk(b, q).collect())
         for percent in (20, 50):
-            timed(f"nra_{op.lower()}_{percent}", lambda q=mine, f=percent / 100: nra_sequential(lists, q, fractions=(f,)).collect())
+            timed(f"nra_{op.lower()}_{percent}", lambda q=mine, f=percent / 100: nra_sequential(lists, q, fractions=(f,), prune_every=2000).collect())
         timed(f"exact_{op.lower()}", lambda q=mine: B.baseline_forward(arrays, index.features, index.phrases, q).collect())
     one = by_op["AND"].limit(1).persist()
     one.count()
