@@ -105,7 +105,7 @@ def forest(prints: np.ndarray, proofs: np.ndarray, max_bits: int, proof_bits: in
     return links
 
 
-def _compare(max_bits: int, proof_bits: int, limit: int | None, all_pairs: int = 0):
+def _compare(max_bits: int, proof_bits: int, limit: int | None):
     """Partition function over rows sorted by (key, side): links, and rows of overfull keys."""
     names = ["a", "b", "key", "side", "off", "fp", "proof"]
 
@@ -127,12 +127,7 @@ def _compare(max_bits: int, proof_bits: int, limit: int | None, all_pairs: int =
                 return
             turn = np.argsort(rep, kind="stable")
             fp, proof, rep = fp[turn].view(np.uint64), proof[turn].view(np.uint64), rep[turn]
-            if len(rep) <= all_pairs:
-                near = (np.bitwise_count(fp[:, None] ^ fp) <= max_bits) & (np.bitwise_count(proof[:, None] ^ proof) <= proof_bits)
-                found = np.argwhere(np.triu(near, 1)).tolist()
-            else:
-                found = forest(fp, proof, max_bits, proof_bits)
-            out.extend((min(rep[i], rep[j]), max(rep[i], rep[j])) for i, j in found)
+            out.extend((min(rep[i], rep[j]), max(rep[i], rep[j])) for i, j in forest(fp, proof, max_bits, proof_bits))
 
         for batch in batches:
             cols = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(6)]
@@ -169,11 +164,10 @@ def _compare(max_bits: int, proof_bits: int, limit: int | None, all_pairs: int =
     return run
 
 
-def links(distinct: DataFrame, work: Workspace, max_bits: int = MAX_BITS, bucket_rows: int = 4096, proof_bits: int = 64, name: str = "links", all_pairs: int = 0) -> DataFrame:
+def links(distinct: DataFrame, work: Workspace, max_bits: int = MAX_BITS, bucket_rows: int = 4096, proof_bits: int = 64, name: str = "links") -> DataFrame:
     """Links (a, b), a < b, among distinct rows (fp, proof, rep) that connect all rows whose
     fingerprints are within ``max_bits``, and proofs within ``proof_bits``, of each other; every
-    link itself is such a pair. Buckets of up to ``all_pairs`` rows give all their links, larger
-    ones the links along which their least id reaches all others."""
+    link itself is such a pair. Buckets give the links along which their least id reaches all others."""
     if not 0 <= max_bits <= 3:
         raise ValueError("two halves find at most three differing bits")
     rows = distinct.select(F.lit(0).cast("long").alias("key"), F.lit(0).alias("off"), "fp", "proof", "rep")
@@ -182,7 +176,7 @@ def links(distinct: DataFrame, work: Workspace, max_bits: int = MAX_BITS, bucket
         half_done = width <= 8
         keyed = _variants(rows, width)
         dealt = keyed.repartition("key").sortWithinPartitions("key", "side").select("key", "side", "off", "fp", "proof", "rep")
-        made = work.cut(dealt.mapInArrow(_compare(max_bits, proof_bits, None if half_done else bucket_rows, all_pairs), "a long, b long, key long, side int, off int, fp long, proof long"), f"{name}-{level}")
+        made = work.cut(dealt.mapInArrow(_compare(max_bits, proof_bits, None if half_done else bucket_rows), "a long, b long, key long, side int, off int, fp long, proof long"), f"{name}-{level}")
         pairs = made.where("b is not null").select("a", "b")
         found = pairs if found is None else found.union(pairs)
         hot = made.where("b is null")
@@ -232,19 +226,66 @@ def wide_simhash(text: bytes | None, shingle_words: int, tables: int) -> list[in
     return out
 
 
-def shingle_sets(docs: DataFrame, shingle_words: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, shingles): the different shingles of each text, as 64-bit hashes."""
+def shingle_set(text: bytes | None, shingle_words: int) -> np.ndarray:
+    """The different shingles of a text as sorted 64-bit hashes."""
+    words = (text or b"").lower().split()
+    whole = [b" ".join(words)] if len(words) <= shingle_words else map(b" ".join, zip(*(words[i:] for i in range(shingle_words))))
+    return np.unique(np.fromiter(map(xxhash.xxh64_intdigest, whole, repeat(SEED)), np.uint64))
+
+
+def similar_forest(sets: list[np.ndarray], similarity: float) -> list[tuple[int, int]]:
+    """Indexes of links that connect what all pairs with a Jaccard similarity of ``similarity`` or
+    more connect; at most n - 1, each such a pair. The walk meets every pair of rows that it has
+    not connected already, through lists of the rows that hold a shingle."""
+    sizes = np.fromiter(map(len, sets), np.int64, len(sets))
+    known, ids = np.unique(np.concatenate(sets), return_inverse=True)
+    holders = np.repeat(np.arange(len(sets)), sizes)[np.argsort(ids, kind="stable")]
+    many = np.bincount(ids, minlength=len(known))
+    first, begin = np.cumsum(many) - many, np.cumsum(sizes) - sizes
+    left, links, queue = np.arange(len(sets)), [], []
+    while len(left):
+        if not queue:
+            queue, left = [int(left[0])], left[1:]
+            continue
+        at = queue.pop()
+        mine = ids[begin[at] : begin[at] + sizes[at]]
+        n = many[mine]
+        places = np.arange(n.sum()) + np.repeat(first[mine] - (np.cumsum(n) - n), n)
+        both = np.bincount(holders[places], minlength=len(sets))[left]
+        near = both >= similarity * (sizes[left] + sizes[at] - both)
+        if near.any():
+            found = left[near].tolist()
+            links += [(at, x) for x in found]
+            queue += found
+            left = left[~near]
+    return links
+
+
+def measured_links(rows: DataFrame, shingle_words: int, similarity: float) -> DataFrame:
+    """Links (a, b) that connect, within each ``root`` of rows (root, doc_id, text), what all pairs
+    of similar shingle sets connect. The texts of one root meet in one task."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        open_root, held_ids, held = None, [], []
+
+        def close():
+            found = similar_forest(held, similarity) if len(held) > 1 else []
+            ends = [[held_ids[pair[k]] for pair in found] for k in (0, 1)]
+            return pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in ends], ["a", "b"])
+
         for batch in batches:
-            made = []
-            for x in batch.column(1):
-                words = (x.as_py() or b"").lower().split()
-                whole = [b" ".join(words)] if len(words) <= shingle_words else map(b" ".join, zip(*(words[i:] for i in range(shingle_words))))
-                made.append(np.unique(np.fromiter(map(xxhash.xxh64_intdigest, whole, repeat(SEED)), np.uint64)).view(np.int64))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(made, pa.list_(pa.int64()))], ["doc_id", "shingles"])
+            for root, doc_id, text in zip(*(batch.column(k).to_pylist() for k in range(3))):
+                if root != open_root:
+                    if held:
+                        yield close()
+                    open_root, held_ids, held = root, [], []
+                held_ids.append(doc_id)
+                held.append(shingle_set(text, shingle_words))
+        if held:
+            yield close()
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("binary").alias("text")).mapInArrow(run, "doc_id long, shingles array<long>")
+    dealt = rows.select("root", "doc_id", "text").repartition("root").sortWithinPartitions("root", "doc_id")
+    return dealt.mapInArrow(run, "a long, b long")
 
 
 def near_duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle_words: int = 5, similarity: float = 0.8, tables: int = 3, bucket_rows: int = 4096, broadcast_rows: int = 500_000) -> DataFrame:
@@ -255,8 +296,9 @@ def near_duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str
     64 * acos(2J / (1 + J)) / pi bits on average: ten bits for 0.8, too many to look up. Candidates
     come from ``tables`` independent fingerprints over single words, which near copies share up to
     three bits, through the same deletion variants; the shingles' fingerprint, with half as many
-    bits again for its spread, drops the unlike ones in the bucket; and each link left is measured
-    on the whole shingle sets. Equal fingerprints throughout are one node. Texts without words are
+    bits again for its spread, drops the unlike ones in the bucket. Candidates only say which
+    texts may meet: within each component of theirs the whole shingle sets are compared, so no
+    similar pair of a component is lost to the links a bucket left out. Equal fingerprints throughout are one node. Texts without words are
     one group; ids are integers, and a null id is no part of any group.
     """
     work = Workspace(docs.sparkSession, "near-duplicates")
@@ -273,15 +315,13 @@ def near_duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str
     distinct = work.cut(prints.groupBy(*names).agg(F.min("doc_id").alias("rep")), "distinct")
     every = None
     for t in range(tables):
-        found = links(distinct.select(F.col(f"f{t}").alias("fp"), "proof", "rep"), work, MAX_BITS, bucket_rows, bits, f"table-{t}", all_pairs=48)
+        found = links(distinct.select(F.col(f"f{t}").alias("fp"), "proof", "rep"), work, MAX_BITS, bucket_rows, bits, f"table-{t}")
         every = found if every is None else every.union(found)
     every = work.cut(every.distinct(), "candidates")
-    wanted = every.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-    few = wanted.limit(broadcast_rows + 1).count() <= broadcast_rows
-    sets = rows.join(F.broadcast(wanted) if few else wanted, "doc_id", "left_semi")
-    sets = work.cut(shingle_sets(sets, shingle_words).dropDuplicates(["doc_id"]), "sets")
-    both = every.join(sets.withColumnsRenamed({"doc_id": "a", "shingles": "sa"}), "a").join(sets.withColumnsRenamed({"doc_id": "b", "shingles": "sb"}), "b")
-    shared = both.select("a", "b", F.size(F.array_intersect("sa", "sb")).alias("n"), (F.size("sa") + F.size("sb")).alias("m"))
-    roots = connected_components(shared.where(F.col("n") >= similarity * (F.col("m") - F.col("n"))), work)
+    met = work.cut(connected_components(every, work), "met")
+    met = met.union(met.select("root", "root").distinct()).toDF("doc_id", "root").distinct()
+    few = met.limit(broadcast_rows + 1).count() <= broadcast_rows
+    same = work.cut(measured_links(rows.join(F.broadcast(met) if few else met, "doc_id"), shingle_words, similarity), "measured")
+    roots = connected_components(same, work)
     groups = distinct.join(roots, distinct.rep == roots.node, "left").select(*names, F.coalesce("root", "rep").alias("group_id"))
     return prints.join(groups, names).select("doc_id", "group_id")

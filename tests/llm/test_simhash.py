@@ -104,3 +104,19 @@ def test_near_copies_are_grouped_and_others_not(spark):
     got = {r["doc_id"]: r["group_id"] for r in near_duplicate_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert all(got[i] // 3 == i // 3 for i in got)
     assert sum(got[i] != i for i in got) >= 48  # of 60 copies
+
+
+def test_large_family_whose_least_id_is_an_edited_copy(spark):
+    """Each edit is about 0.84 similar to the base and 0.7 to other edits; the base has the last id."""
+    rng = random.Random(7)
+    words = [f"w{i}" for i in range(3000)]
+    base = [rng.choice(words) for _ in range(300)]
+    rows = []
+    for n in range(120):
+        mine = list(base)
+        for at in rng.sample(range(5, 295, 6), 5):
+            mine[at] = rng.choice(words)
+        rows.append((n, " ".join(mine)))
+    rows.append((120, " ".join(base)))
+    got = {r["doc_id"]: r["group_id"] for r in near_duplicate_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert sum(g == 0 for g in got.values()) >= 115
