@@ -226,6 +226,37 @@ def wide_simhash(text: bytes | None, shingle_words: int, tables: int) -> list[in
     return out
 
 
+#: Smallest hashes in a band's key, and the seeds of their orders.
+BAND_ROWS = 4
+_MIX = np.uint64(0x9E3779B97F4A7C15)
+
+
+def band_keys(shingles: np.ndarray, bands: int) -> np.ndarray:
+    """A key per band from BAND_ROWS smallest shingle hashes, each in an order of its own. Sets of
+    Jaccard similarity J agree in a band with probability J ** BAND_ROWS."""
+    seeds = np.arange(1, bands * BAND_ROWS + 1, dtype=np.uint64) * _MIX
+    least = np.full(len(seeds), np.iinfo(np.uint64).max)
+    for at in range(0, len(shingles), 2000):
+        h = (shingles[at : at + 2000] ^ seeds[:, None]) * (seeds[:, None] | np.uint64(1))
+        h ^= h >> np.uint64(31)
+        h *= np.uint64(0xBF58476D1CE4E5B9)
+        np.minimum(least, h.min(axis=1), out=least)
+    keys = np.arange(bands, dtype=np.uint64)
+    for part in least.reshape(bands, BAND_ROWS).T:
+        keys = (keys ^ part) * _MIX
+        keys ^= keys >> np.uint64(29)
+    return keys
+
+
+def band_links(rows: DataFrame, work: Workspace, proof_bits: int) -> DataFrame:
+    """Links (a, b) that connect the rows (bands, proof, rep) that share a band's key and whose
+    proofs are within ``proof_bits`` of each other."""
+    keyed = rows.select(F.explode("bands").alias("key"), F.lit(2).alias("side"), F.lit(0).alias("off"), F.lit(0).cast("long").alias("fp"), "proof", "rep")
+    dealt = keyed.repartition("key").sortWithinPartitions("key")
+    made = dealt.mapInArrow(_compare(0, proof_bits, None), "a long, b long, key long, side int, off int, fp long, proof long")
+    return work.cut(made.select("a", "b"), "bands").distinct()
+
+
 def shingle_set(text: bytes | None, shingle_words: int) -> np.ndarray:
     """The different shingles of a text as sorted 64-bit hashes."""
     words = (text or b"").lower().split()
@@ -288,35 +319,40 @@ def measured_links(rows: DataFrame, shingle_words: int, similarity: float) -> Da
     return dealt.mapInArrow(run, "a long, b long")
 
 
-def near_duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle_words: int = 5, similarity: float = 0.8, tables: int = 3, bucket_rows: int = 4096, broadcast_rows: int = 500_000) -> DataFrame:
+def near_duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle_words: int = 5, similarity: float = 0.8, tables: int = 3, bucket_rows: int = 4096, broadcast_rows: int = 500_000, bands: int = 20) -> DataFrame:
     """(doc_id, group_id): connected components of texts whose shingle sets have a Jaccard
     similarity of ``similarity`` or more.
 
     A Jaccard similarity J is a cosine of 2J / (1 + J), so fingerprints over the shingles differ in
     64 * acos(2J / (1 + J)) / pi bits on average: ten bits for 0.8, too many to look up. Candidates
     come from ``tables`` independent fingerprints over single words, which near copies share up to
-    three bits, through the same deletion variants; the shingles' fingerprint, with half as many
-    bits again for its spread, drops the unlike ones in the bucket. Candidates only say which
+    three bits, through the same deletion variants, and from ``bands`` keys of smallest shingle
+    hashes, which lose a pair of 0.8 about three times in 100,000; the shingles' fingerprint drops
+    the unlike ones in the bucket: with half as many bits again for its spread in the tables, and
+    twice as many (over three deviations) in the bands. Candidates only say which
     texts may meet: within each component of theirs the whole shingle sets are compared, so no
     similar pair of a component is lost to the links a bucket left out. Equal fingerprints throughout are one node. Texts without words are
     one group; ids are integers, and a null id is no part of any group.
     """
     work = Workspace(docs.sparkSession, "near-duplicates")
-    bits = round(1.5 * 64 * math.acos(2 * similarity / (1 + similarity)) / math.pi)
+    mean = 64 * math.acos(2 * similarity / (1 + similarity)) / math.pi
+    bits, band_bits = round(1.5 * mean), round(2 * mean) + 1
     names = ["proof", *(f"f{t}" for t in range(tables))]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            made = np.array([wide_simhash(x.as_py(), shingle_words, tables) for x in batch.column(1)], np.uint64).reshape(batch.num_rows, tables + 1)
-            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(made[:, k].view(np.int64)) for k in range(tables + 1))], ["doc_id", *names])
+            texts = batch.column(1).to_pylist()
+            made = np.array([wide_simhash(x, shingle_words, tables) for x in texts], np.uint64).reshape(batch.num_rows, tables + 1)
+            keys = [band_keys(shingle_set(x, shingle_words), bands).view(np.int64) for x in texts]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(made[:, k].view(np.int64)) for k in range(tables + 1)), pa.array(keys, pa.list_(pa.int64()))], ["doc_id", *names, "bands"])
 
     rows = docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("binary").alias("text"))
-    prints = work.cut(rows.mapInArrow(run, "doc_id long, " + ", ".join(f"{n} long" for n in names)), "prints")
-    distinct = work.cut(prints.groupBy(*names).agg(F.min("doc_id").alias("rep")), "distinct")
-    every = None
+    prints = work.cut(rows.mapInArrow(run, "doc_id long, " + ", ".join(f"{n} long" for n in names) + ", bands array<long>"), "prints")
+    distinct = work.cut(prints.groupBy(*names).agg(F.min("doc_id").alias("rep"), F.min_by("bands", "doc_id").alias("bands")), "distinct")
+    every = band_links(distinct, work, band_bits)
     for t in range(tables):
         found = links(distinct.select(F.col(f"f{t}").alias("fp"), "proof", "rep"), work, MAX_BITS, bucket_rows, bits, f"table-{t}")
-        every = found if every is None else every.union(found)
+        every = every.union(found)
     every = work.cut(every.distinct(), "candidates")
     met = work.cut(connected_components(every, work), "met")
     met = met.union(met.select("root", "root").distinct()).toDF("doc_id", "root").distinct()

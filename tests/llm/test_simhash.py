@@ -120,3 +120,24 @@ def test_large_family_whose_least_id_is_an_edited_copy(spark):
     rows.append((120, " ".join(base)))
     got = {r["doc_id"]: r["group_id"] for r in near_duplicate_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert sum(g == 0 for g in got.values()) >= 115
+
+
+def test_pairs_near_the_threshold_are_found(spark):
+    """Varied words, five-word similarity of 0.80 to 0.85: every pair is found."""
+    rng = random.Random(13)
+    words = [f"w{i}" for i in range(3000)]
+
+    def shingles(text):
+        return {tuple(text[i : i + 5]) for i in range(len(text) - 4)}
+
+    rows = []
+    while len(rows) < 400:
+        base = [rng.choice(words) for _ in range(rng.choice([60, 150, 300]))]
+        mine = list(base)
+        for _ in range(rng.randint(1, 8)):
+            mine[rng.randrange(len(mine))] = rng.choice(words)
+        a, b = shingles(base), shingles(mine)
+        if 0.8 <= len(a & b) / len(a | b) < 0.85:
+            rows += [(len(rows), " ".join(base)), (len(rows) + 1, " ".join(mine))]
+    got = {r["doc_id"]: r["group_id"] for r in near_duplicate_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert [got[i] for i in range(400)] == [i - i % 2 for i in range(400)]
