@@ -68,7 +68,7 @@ def block_matcher(window: int):
     return match
 
 
-def remove_repeated_windows(docs: DataFrame, window: int = 50, id_col: str = "doc_id", text_col: str = "text", bucket_contexts: int = 64, task_contexts: int = 20_000) -> DataFrame:
+def remove_repeated_windows(docs: DataFrame, window: int = 50, id_col: str = "doc_id", text_col: str = "text", bucket_contexts: int = 64, task_contexts: int = 1000) -> DataFrame:
     """doc_id, n_units (words), n_removed, n_spans, kept (binary, words joined by a space), one
     row per row of docs.
 

@@ -24,7 +24,6 @@ import pyarrow as pa
 import xxhash
 import zstandard
 from pyspark.sql import DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from phraselens.llm.workspace import Workspace
@@ -286,8 +285,11 @@ def repeated_spans(docs: DataFrame, units: Units, matcher: Matcher, ordered: boo
     anchors = work.cut(_anchors(keyed, units), "anchors")
     first = F.coalesce("doc_id", F.lit((1 << 63) - 1))
     classes = anchors.groupBy("a", "c").agg(F.count("*").alias("n"), F.min(F.struct(first.alias("first"), "row", "lo", "m", "doc_id")).alias("x")).select("a", "c", "n", "x.*")
-    classes = classes.withColumn("nd", F.count("*").over(W.partitionBy("a"))).where("n > 1 or nd > 1")
+    classes = work.cut(classes, "all-classes")
+    shared = classes.groupBy("a").agg(F.count("*").alias("nd")).where("nd > 1")
+    classes = classes.join(shared, "a", "left").withColumn("nd", F.coalesce("nd", F.lit(1))).where("n > 1 or nd > 1")
     classes = work.cut(classes, "classes")
+    work.drop("all-classes")
     cut = work.cut(_cut_contexts(classes.where("nd > 1"), texts, units), "contexts")
     hot = classes.where(f"nd > {task_contexts}").select("a").distinct()
     near = cut.join(hot, "a", "left_anti") if not hot.isEmpty() else cut
@@ -304,7 +306,7 @@ def repeated_spans(docs: DataFrame, units: Units, matcher: Matcher, ordered: boo
         F.explode(F.expr(f"if({whole}, array(struct(cast(lo as long) as s, cast(lo + m - 1 + {units.window} as long) as e)), "
                          f"transform(parts, p -> struct(lo + p.s as s, lo + p.e - 1 + {units.window} as e)))")).alias("span"),
     )
-    spans = members.groupBy("doc_id", "row").agg(F.collect_list("span").alias("spans"))
+    spans = members.groupBy("doc_id", "row").agg(F.collect_set("span").alias("spans"))
     return spans, texts
 
 
@@ -321,7 +323,7 @@ def union_of(spans: list[dict], length: int) -> list[tuple[int, int]]:
 
 def without_repeats(spans: DataFrame, texts: DataFrame, units: Units) -> DataFrame:
     """doc_id, n_units, n_removed, n_spans, kept binary: one row per row of the texts."""
-    renamed = spans.withColumnsRenamed({"doc_id": "d", "row": "r"}).withColumn("spans", F.array_distinct("spans"))
+    renamed = spans.withColumnsRenamed({"doc_id": "d", "row": "r"})
     joined = texts.join(renamed, F.col("doc_id").eqNullSafe(F.col("d")) & (F.col("row") == F.col("r")), "left").select("doc_id", "z", "spans")
     words = units.gram == 8
 

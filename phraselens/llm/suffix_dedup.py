@@ -1,10 +1,10 @@
 """Repeated byte strings through longest-previous-factor arrays.
 
-The contexts that ``repeats`` routes to one bucket are read one after another, by document id,
-and their suffixes sorted. In suffix order, the previous and next suffixes that start earlier in
-the text hold a position's longest earlier match (its longest previous factor), and those that
-start later its longest later match. A window recurs if either is as long as the window; with
-earlier matches alone (``keep_first``), each first copy is kept.
+The contexts that ``repeats`` routes to one bucket are read one after another, by document id.
+Their suffix array holds the suffixes that begin a window, and the common prefixes of neighbours.
+From the previous and next smaller places in suffix order come each suffix's longest earlier match
+(its longest previous factor) and, with places turned round, its longest later one. A window recurs
+if either is as long as the window; with earlier matches alone (``keep_first``), first copies stay.
 """
 
 from __future__ import annotations
@@ -16,111 +16,89 @@ from phraselens.llm.repeats import Bucket, byte_spaces, repeated_spans, without_
 from phraselens.llm.workspace import Workspace
 
 
-def prefix_ranks(symbols: np.ndarray, depth: int) -> list[np.ndarray]:
-    """Ranks of all suffixes by their first 1, 2, 4, ... symbols, up to at least depth."""
-    ranks = [np.unique(symbols, return_inverse=True)[1].astype(np.int64)]
-    size = 1
-    while size < depth:
-        last = ranks[-1]
-        after = np.zeros(len(last), np.int64)
-        after[: len(last) - size] = last[size:] + 1
-        ranks.append(np.unique(last * (int(last.max()) + 2) + after, return_inverse=True)[1].astype(np.int64))
-        size *= 2
-    return ranks
-
-
-def common_prefix(ranks: list[np.ndarray], a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    """Length of the common prefix of suffixes a and b, below the last level's length."""
-    n = len(ranks[0])
-    got = np.zeros(len(a), np.int64)
-    for level in range(len(ranks) - 2, -1, -1):
-        x, y = a + got, b + got
-        inside = (x < n) & (y < n)
-        same = np.zeros(len(a), bool)
-        same[inside] = ranks[level][x[inside]] == ranks[level][y[inside]]
-        got[same] += 1 << level
-    return got
-
-
-def nearest_smaller(values: np.ndarray) -> np.ndarray:
-    """Index of the closest smaller value to the left of each, or -1; by pointer jumping."""
-    at = np.arange(len(values)) - 1
+def nearest_smaller(values: np.ndarray, between: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """For each place the closest smaller value to its left (its index, or -1), and the least
+    ``between`` on the way there; between[i] belongs to the step from i - 1 to i.
+
+    By pointer jumping: a place whose candidate is not smaller takes that candidate's candidate,
+    which is halfway there for all of them at once.
+    """
+    at, low = np.arange(len(values)) - 1, between.copy()
     open_ = np.flatnonzero(at >= 0)
-    open_ = open_[values[at[open_]] > values[open_]]
+    open_ = open_[values[at[open_]] >= values[open_]]
     while len(open_):
-        at[open_] = at[at[open_]]
+        over = at[open_]
+        low[open_] = np.minimum(low[open_], low[over])
+        at[open_] = at[over]
         open_ = open_[at[open_] >= 0]
-        open_ = open_[values[at[open_]] > values[open_]]
-    return at
-
-
-def longest_factors(symbols: np.ndarray, depth: int, later: bool = False) -> np.ndarray:
-    """Longest match of each position with an earlier one (or a later one), counted up to a power
-    of two above ``depth`` less one."""
-    if not len(symbols):
-        return np.zeros(0, np.int64)
-    ranks = prefix_ranks(symbols, depth + 1)
-    return _factors(ranks, later)
-
-
-def _factors(ranks: list[np.ndarray], later: bool) -> np.ndarray:
-    order = np.argsort(ranks[-1], kind="stable")
-    n = len(order)
-    key = n - 1 - order if later else order
-    out = np.zeros(n, np.int64)
-    for turned in (False, True):
-        line, keys = (order[::-1], key[::-1]) if turned else (order, key)
-        near = nearest_smaller(np.ascontiguousarray(keys))
-        has = np.flatnonzero(near >= 0)
-        own, other = line[has], line[near[has]]
-        out[own] = np.maximum(out[own], common_prefix(ranks, own, other))
+        open_ = open_[values[at[open_]] >= values[open_]]
+    return at, low
+
+
+def suffix_order(parts: list[np.ndarray], depth: int) -> tuple[np.ndarray, np.ndarray]:
+    """Suffix array of the places that have ``depth`` bytes of their part before them, and common
+    prefixes: entry i is that of the suffixes i - 1 and i in order, counted up to ``depth``."""
+    rows = np.concatenate([np.lib.stride_tricks.sliding_window_view(x, depth) for x in parts])
+    order = np.argsort(rows.view(f"S{depth}").ravel(), kind="stable")
+    shared = np.zeros(len(order), np.int64)
+    for at in range(1, len(order), 1 << 14):
+        here = order[at - 1 : at + (1 << 14)]
+        unlike = rows[here[1:]] != rows[here[:-1]]
+        shared[at : at + len(here) - 1] = np.where(unlike.any(axis=1), unlike.argmax(axis=1), depth)
+    return order, shared
+
+
+def longest_factors(order: np.ndarray, shared: np.ndarray, place: np.ndarray) -> np.ndarray:
+    """Longest match of each suffix with one of a smaller place (its longest previous factor).
+
+    Of all suffixes with a smaller place, the nearest before and after it in suffix order share
+    most with it: the least common prefix on the way to them. ``place`` may rank whole documents,
+    whose suffixes then count as one place.
+    """
+    out = np.zeros(len(order), np.int64)
+    back = np.r_[0, shared[:0:-1]]
+    for line, steps in ((order, shared), (order[::-1], back)):
+        near, low = nearest_smaller(place[line], steps)
+        out[line] = np.maximum(out[line], np.where(near >= 0, low, 0))
     return out
 
 
 def factor_matcher(window: int, ordered: bool):
-    """Matcher over buckets, by the suffixes that begin at a bucket's windows.
+    """Matcher over buckets by the longest factors of the suffixes that begin at their windows.
 
-    Only those can match, so the suffix array is theirs, sorted by the first ``window`` bytes and
-    then by place. A factor reaches the window's length exactly where the nearest suffix that
-    starts earlier (or later) is of the same class of equal windows.
+    A window recurs where a factor is as long as the window: one with an earlier document, or, not
+    ordered, one with an earlier or a later place.
     """
 
     def of(bucket: Bucket) -> list[np.ndarray]:
-        turns = np.argsort(bucket.first, kind="stable").tolist()
-        sizes = [len(bucket.parts[i]) - window + 1 for i in turns]
-        windows = [part[s : s + window] for part in (bucket.parts[i] for i in turns) for s in range(len(part) - window + 1)]
-        n = len(windows)
-        order = sorted(range(n), key=windows.__getitem__)
-        fresh = np.fromiter((windows[b] != windows[a] for a, b in zip(order, order[1:])), bool, n - 1)
-        kind = np.r_[0, np.cumsum(fresh)]
-        order = np.array(order)
-        long = np.zeros(n, bool)
-        if ordered:  # the chain of earlier factors ends at the first of the class
-            owner = np.repeat(bucket.first[turns], sizes)[order]
-            heads = np.flatnonzero(np.r_[True, fresh])
-            long[order] = owner[heads][kind] < owner
-        for key in () if ordered else (order, n - 1 - order):
-            for line, keys, kinds in ((order, key, kind), (order[::-1], key[::-1], kind[::-1])):
-                near = nearest_smaller(np.ascontiguousarray(keys))
-                has = np.flatnonzero(near >= 0)
-                long[line[has]] |= kinds[has] == kinds[near[has]]
-        out = [np.zeros(0, bool)] * len(turns)
-        for i, hit in zip(turns, np.split(long, np.cumsum(sizes)[:-1])):
+        turns = np.argsort(bucket.first, kind="stable")
+        parts = [np.frombuffer(bucket.parts[i], np.uint8) for i in turns]
+        sizes = np.array([len(x) - window + 1 for x in parts])
+        order, shared = suffix_order(parts, window)
+        if ordered:
+            long = longest_factors(order, shared, np.repeat(bucket.first[turns], sizes)) >= window
+        else:
+            place = np.arange(len(order))
+            long = np.maximum(longest_factors(order, shared, place), longest_factors(order, shared, -place)) >= window
+        out = [np.zeros(0, bool)] * len(parts)
+        for i, hit in zip(turns.tolist(), np.split(long, np.cumsum(sizes)[:-1])):
             out[i] = hit
         return out
 
     return lambda buckets: [of(b) for b in buckets]
 
 
-def remove_repeated_bytes(docs: DataFrame, length: int = 400, id_col: str = "doc_id", text_col: str = "text", keep_first: bool = False, bucket_contexts: int = 1000, task_contexts: int = 20_000) -> DataFrame:
+def remove_repeated_bytes(docs: DataFrame, length: int = 400, id_col: str = "doc_id", text_col: str = "text", keep_first: bool = False, bucket_contexts: int = 1000) -> DataFrame:
     """doc_id, n_units (bytes), n_removed, n_spans, kept (binary), one row per row of docs.
 
     Removes each byte of a ``length``-byte string that also starts at any other place, in the same
     document or another; overlaps count, matches end with the document, and all is judged on the
     input. Null and shorter texts lose nothing; rows that repeat each other lose all long strings;
     a null id is kept; an empty table gives no rows. Ids must be integers. With ``keep_first``
-    only bytes of strings that also start in a document with a smaller id go.
+    only bytes of strings that also start in a document with a smaller id go. A bucket of more than
+    ``bucket_contexts`` different contexts is not sorted in one task: its windows are compared by
+    a distributed aggregate over their hashes, with the same result.
     """
     units, work = byte_spaces(length), Workspace(docs.sparkSession, "suffix")
-    spans, texts = repeated_spans(docs, units, factor_matcher(length, keep_first), keep_first, work, id_col, text_col, bucket_contexts, task_contexts)
+    spans, texts = repeated_spans(docs, units, factor_matcher(length, keep_first), keep_first, work, id_col, text_col, bucket_contexts, bucket_contexts)
     return without_repeats(spans, texts, units)

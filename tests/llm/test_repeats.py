@@ -6,7 +6,7 @@ import pytest
 
 from phraselens.llm import repeats
 from phraselens.llm.block_dedup import block_index, maximal_repeats, remove_repeated_windows
-from phraselens.llm.suffix_dedup import longest_factors, nearest_smaller, remove_repeated_bytes
+from phraselens.llm.suffix_dedup import longest_factors, nearest_smaller, remove_repeated_bytes, suffix_order
 
 
 def plain_bytes(rows, length):
@@ -56,11 +56,11 @@ def corpus(seed):
     return rows
 
 
-@pytest.mark.parametrize("bucket,task", [(1000, 20_000), (1, 20_000), (1000, 1)])
-def test_bytes_against_plain(spark, bucket, task):
-    rows = corpus(bucket + task)
-    docs = spark.createDataFrame([(*r, "x") for r in rows], "doc_id long, text string, lo string")
-    got = remove_repeated_bytes(docs, 64, bucket_contexts=bucket, task_contexts=task)
+@pytest.mark.parametrize("bucket", [1000, 3, 1])
+def test_bytes_against_plain(spark, bucket):
+    rows = corpus(bucket)
+    docs = spark.createDataFrame([(*r, "x", 7) for r in rows], "doc_id long, text string, lo string, row int")
+    got = remove_repeated_bytes(docs, 64, bucket_contexts=bucket)
     assert sorted(((r[0], r[1], r[2], r[3], bytes(r[4])) for r in got.collect()), key=str) == plain_bytes(rows, 64)
 
 
@@ -98,25 +98,46 @@ def test_pieces_of_long_documents(monkeypatch):
     assert whole == parts == list(range(500 - 63))
 
 
-def test_longest_factors_against_plain():
-    rng = random.Random(4)
-    for _ in range(20):
-        s = [rng.randrange(2) for _ in range(40)]
+@pytest.mark.parametrize("letters", [2, 256])
+def test_longest_factors_against_plain(letters):
+    rng = np.random.default_rng(letters)
+    for turn in range(10):
+        parts = [(rng.integers(0, 2, n) * (letters - 1)).astype(np.uint8) for n in (40, 25, 40)]
+        rows = [bytes(x[i : i + 12]) for x in parts for i in range(len(x) - 11)]
+        owner = np.repeat([4, 7, 9], [29, 14, 29])
+        order, shared = suffix_order(parts, 12)
+        assert sorted(rows) == [rows[i] for i in order]
 
-        def match(i, js):
-            return max((next((k for k in range(40) if i + k >= 40 or j + k >= 40 or s[i + k] != s[j + k]), 40) for j in js), default=0)
+        def match(i, others):
+            return max((next((k for k in range(12) if rows[i][k] != rows[j][k]), 12) for j in others), default=0)
 
-        symbols = np.array(s + [2])
-        assert longest_factors(symbols, 63).tolist()[:40] == [match(i, range(i)) for i in range(40)]
-        assert longest_factors(symbols, 63, later=True).tolist()[:40] == [match(i, range(i + 1, 40)) for i in range(40)]
+        n = len(rows)
+        place = np.arange(n)
+        assert longest_factors(order, shared, place).tolist() == [match(i, range(i)) for i in range(n)]
+        assert longest_factors(order, shared, -place).tolist() == [match(i, range(i + 1, n)) for i in range(n)]
+        assert longest_factors(order, shared, owner).tolist() == [match(i, [j for j in range(n) if owner[j] < owner[i]]) for i in range(n)]
 
 
 def test_nearest_smaller():
     rng = random.Random(6)
     for _ in range(50):
-        v = rng.sample(range(100), 20)
+        v, steps = [rng.randrange(12) for _ in range(20)], [rng.randrange(9) for _ in range(20)]
         want = [max((j for j in range(i) if v[j] < v[i]), default=-1) for i in range(20)]
-        assert nearest_smaller(np.array(v)).tolist() == want
+        at, low = nearest_smaller(np.array(v), np.array(steps))
+        assert at.tolist() == want
+        assert [x for x, j in zip(low.tolist(), want) if j >= 0] == [min(steps[j + 1 : i + 1]) for i, j in enumerate(want) if j >= 0]
+
+
+def test_a_very_long_text(spark):
+    """Two million bytes, with one passage twice in it and once in a short text."""
+    rng = np.random.default_rng(3)
+    long = bytes(rng.integers(97, 123, 2_000_000).astype(np.uint8)).decode()
+    text = long + long[500_000:500_600] + "!"
+    docs = spark.createDataFrame([(1, text), (2, "? " + long[500_100:500_600])], "doc_id long, text string")
+    got = {r["doc_id"]: (r["n_units"], r["n_removed"], r["n_spans"]) for r in remove_repeated_bytes(docs).collect()}
+    assert got == {1: (len(text), 1200, 2), 2: (502, 500, 1)}
+    words = spark.createDataFrame([(1, " ".join(text[i : i + 5] for i in range(0, 500_000, 5))), (2, " ".join(text[i : i + 5] for i in range(1000, 1300, 5)))], "doc_id long, text string")
+    assert {r["doc_id"]: r["n_removed"] for r in remove_repeated_windows(words).collect()} == {1: 0, 2: 60}
 
 
 def test_maximal_repeats():
