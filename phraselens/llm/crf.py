@@ -25,8 +25,9 @@ LOWER, UPPER, DIGIT, HEX, JOINT, AT, OTHER, QUOTE = (1 << i for i in range(8))
 
 LABELS = ("O", *(f"{p}-{k}" for k in KINDS for p in "BI"))
 N_CUES = len(CUES) + 1
-#: Value counts of the features: classes present, length, digits, cue; and left and right cue and digits.
-FEATURES = (256, 10, 8, N_CUES, N_CUES * 8, N_CUES * 8, N_CUES, N_CUES)
+#: Value counts of the features: classes present, length, digits, cue; left and right cue and
+#: digits; cues two words off; and whether the word is plain: no digit, and no cue that near.
+FEATURES = (256, 10, 8, N_CUES, N_CUES * 8, N_CUES * 8, N_CUES, N_CUES, 2)
 
 _CLASS = np.full(128, OTHER, np.uint8)
 for _chars, _bits in (("abcdef", LOWER | HEX), ("ghijklmnopqrstuvwxyz", LOWER), ("ABCDEF", UPPER | HEX), ("GHIJKLMNOPQRSTUVWXYZ", UPPER), ("0123456789", DIGIT | HEX), ("-./", JOINT), ("@", AT), ("\"'`,;()[]{}", QUOTE)):
@@ -71,10 +72,6 @@ def gate(text: str) -> bool:
     return _GATE.search("\n" + text.lower()) is not None
 
 
-#: A plain word's lead for O, a fixed weight: large enough to leave all-plain lines undecoded.
-PLAIN_LEAD = 40.0
-
-
 def features(codes: np.ndarray, starts: np.ndarray, ends: np.ndarray, line: np.ndarray) -> np.ndarray:
     """Feature values, one row per word and one column per entry of FEATURES."""
     n = len(starts)
@@ -102,7 +99,8 @@ def features(codes: np.ndarray, starts: np.ndarray, ends: np.ndarray, line: np.n
     same2 = np.r_[False, False, same[2:] & same[1:-1]] if n > 1 else np.zeros(n, bool)
     left2 = np.where(same2, np.r_[0, 0, cue[:-2]][:n], 0)
     right2 = np.where(np.r_[same2[2:], False, False][:n], np.r_[cue[2:], 0, 0][:n], 0)
-    return np.stack([shape, length, digit, cue, left, right, left2, right2], axis=1).astype(np.int32)
+    plain = (digit == 0) & (cue == 0) & (left == 0) & (right == 0) & (left2 == 0) & (right2 == 0)
+    return np.stack([shape, length, digit, cue, left, right, left2, right2, plain], axis=1).astype(np.int32)
 
 
 @dataclass
@@ -117,18 +115,30 @@ class Field:
         out = np.zeros((len(values), len(LABELS)))
         for table, column in zip(self.tables, values.T):
             out += table[column]
-        out[values[:, 2:].max(axis=1, initial=0) == 0, 0] += PLAIN_LEAD
         return out
 
     def plain_is_outside(self) -> bool:
-        """Whether O wins every line of plain words (no digit, no cue near): for each shape and
-        length such a word can have, O leads each other label by more than the gain of any move."""
+        """Whether O wins every line of plain words (no digit, no cue near), by the trained weights.
+
+        ``cost`` is the least by which O leads a label over all shapes and lengths such a word can
+        have. With every word that bad, the best path that leaves O is followed until it gains no
+        more; if it stays below the path of O alone, no line of any length can leave O.
+        """
         shapes = [x for x in range(256) if not x & DIGIT]
-        lead = self.tables[0][shapes][:, None, :] + self.tables[1][None, :, :]
-        for table in self.tables[2:]:
+        lead = self.tables[0][shapes][:, None, :] + self.tables[1][None, :, :] + self.tables[-1][1]
+        for table in self.tables[2:-1]:
             lead = lead + table[0]
-        margin = (lead[..., :1] - lead[..., 1:]).min() + PLAIN_LEAD
-        return bool(margin > 2 * (self.moves.max() - self.moves[0, 0]) + max(0.0, self.start.max() - self.start[0]))
+        cost = (lead[..., :1] - lead).reshape(-1, len(LABELS)).min(axis=0)
+        step = self.moves - self.moves[0, 0] - cost
+        left = self.start - self.start[0] - cost
+        left[0] = -np.inf
+        for _ in range(3 * len(LABELS)):
+            after = (left[:, None] + step).max(axis=0)
+            after[1:] = np.maximum(after[1:], step[0, 1:])
+            left = np.maximum(left, after)
+            if left.max() >= 0:
+                return False
+        return bool((left >= (left[:, None] + step).max(axis=0)).all())
 
     def decode(self, values: np.ndarray, line: np.ndarray, cells: int = 400_000) -> np.ndarray:
         """Best labels by Viterbi, line by line, in padded batches of lines of like length."""
@@ -290,6 +300,11 @@ LABELLED = (
     "call him. tel is down. phone is off. fax is old",
     "the password of the day is a word",
     "iban and ssn and passport are terms",
+    "his ssn is {ident|406-81-2239} he said",
+    "the passport is {ident|K47T20991} they wrote",
+    "(so) the [old] and (new) way, [sic] (and) \"both\" (well) `then` (or) [not] (yet)",
+    "(see) the (long) [list] of (names), {like} (these) (here) and 'there'",
+    "[a] (b) [c] (d) and (then) [so] on (and) on",
 )
 
 

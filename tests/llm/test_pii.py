@@ -53,12 +53,44 @@ def test_field_on_words_it_has_not_seen(field):
 def test_plain_lines_need_no_decoding(field):
     """The shortcut for lines of plain words gives what decoding gives."""
     assert field.plain_is_outside()
-    texts = ["the key to it\nplain words only\nssn 123-45-6789", "no cue here at all", "at dot at dot x1"]
+    rng = random.Random(8)
+    odd = ["".join(rng.choice("abzKQ([{.,'\"-/@é:=") for _ in range(rng.randint(1, 30))) for _ in range(3000)]
+    texts = ["the key to it\nplain words only\nssn 123-45-6789", "no cue here at all", "at dot at dot x1"] + [" ".join(odd[i : i + 15]) for i in range(0, 3000, 15)]
     full = crf.Field(field.tables, field.moves, field.start)
     full.plain_is_outside = lambda: False
     assert pii.field_spans(texts, field) == pii.field_spans(texts, full)
 
 
+def test_a_table_can_teach_plain_secrets():
+    """Nothing but the labelled rows says what is outside: letters alone can be a secret."""
+    made = tuple(f"we keep {{secret|{x}}} well" for x in ("qwertyuiopasdfghjklzx", "mnbvcxzlkjhgfdsapoiuy", "plokmijnuhbygvtfcrdxe", "zaqxswcdevfrbgtnhymju") * 3)
+    field = pii._fit(crf.LABELLED + made)
+    assert not field.plain_is_outside()
+    assert [k for *_, k in pii.field_spans(["they keep wsxedcrfvtgbyhnujmikq here"], field)[0]] == ["secret"]
+
+
+def test_field_on_held_out_lines(field):
+    """Lines made like none of the table: at least nine in ten spans found, and nine in ten right."""
+    rng = random.Random(12)
+    word = lambda: "".join(rng.choice("aeioutrnsl") for _ in range(rng.randint(2, 9)))
+    digits = lambda n: "".join(rng.choice("0123456789") for _ in range(n))
+    right = wanted = found = 0
+    for _ in range(300):
+        kind = rng.choice(["secret", "ident", "mailname", None])
+        span = {
+            "secret": lambda: ("token = ", "".join(rng.choice("0123456789abcdef") for _ in range(40))),
+            "ident": lambda: (rng.choice(["ssn ", "ssn: "]), f"{digits(3)}-{digits(2)}-{digits(4)}"),
+            "mailname": lambda: (rng.choice(["write to ", "mail "]), f"{word()} dot {word()} at {word()} dot {rng.choice(['com', 'org', 'net'])}"),
+            None: lambda: (word() + " ", rng.choice([word(), digits(4), f"({word()})", f"{digits(2)}.{digits(2)}"])),
+        }[kind]()
+        before = " ".join(word() for _ in range(rng.randint(0, 6))) + " " + span[0]
+        text = before + span[1] + " " + " ".join(word() for _ in range(rng.randint(1, 6)))
+        got = pii.field_spans([text], field)[0]
+        want = [(len(before), len(before) + len(span[1]), kind)] if kind else []
+        right, wanted, found = right + len(set(got) & set(want)), wanted + len(want), found + len(got)
+    assert right >= 0.9 * wanted and right >= 0.9 * found, (right, wanted, found)
+
+
 def test_viterbi_against_all_paths(field):
     import itertools
 
