@@ -7,7 +7,7 @@ A window's occurrences are the rarest term's list, shifted by the term's offset,
 the second rarest term's shifted list; what survives is compared with the stored words, so a
 match is exact. The corpus is read twice and its texts are never shuffled; what is shuffled are
 the postings of rare terms. Only tables derived from the test items are broadcast, and only up to
-``broadcast_rows`` rows; beyond that Spark joins them like any other table.
+``broadcast_rows`` rows and a number of bytes; beyond either Spark joins them by a shuffle.
 """
 
 from __future__ import annotations
@@ -16,7 +16,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from phraselens.llm.workspace import Workspace, ascii_lower
+from phraselens.llm.workspace import Workspace, ascii_lower, small
 
 WORD = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 #: Cannot be a word; stands behind the last word of each document, so its position is the length.
@@ -28,11 +28,6 @@ def words(text: Column) -> Column:
     return F.regexp_extract_all(ascii_lower(F.coalesce(text, F.lit(""))), F.lit(WORD), F.lit(0))
 
 
-def small(frame: DataFrame, broadcast_rows: int) -> DataFrame:
-    """The frame, marked for broadcast if it is within the bound."""
-    return F.broadcast(frame) if frame.limit(broadcast_rows + 1).count() <= broadcast_rows else frame
-
-
 def item_windows(items: DataFrame, window_words: int, id_col: str = "item_id", text_col: str = "text") -> DataFrame:
     """(win, win_id, items): distinct windows and the ids, as strings, of the items that have them.
 
@@ -61,24 +56,31 @@ def rarest_terms(docs: DataFrame, windows: DataFrame, broadcast_rows: int, id_co
     )
 
 
-def build_postings(docs: DataFrame, terms: DataFrame, reach: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def build_postings(docs: DataFrame, terms: DataFrame, reach: int, broadcast_rows: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Positional postings (term, doc_id, text_key, pos, around_from, around) of the given terms.
 
     terms has (term, keep): where keep is true, ``around`` holds the words within ``reach`` of the
     position. Each document also has one row of the term END, whose pos is its number of words.
+    Terms that can be broadcast meet the words where they are read. Others meet them by a shuffle
+    of (term, document, position), and the documents that have any are visited again for ``around``.
     """
-    every = _documents(docs, id_col, text_col).select("doc_id", "text_key", "w", F.posexplode(F.concat("w", F.array(F.lit(END)))).alias("pos", "term"))
     start = f"greatest(pos - {reach}, 0)"
-    return every.join(terms, "term").select(
-        "term", "doc_id", "text_key", "pos",
-        F.expr(f"if(keep, {start}, null)").alias("around_from"),
-        F.expr(f"if(keep, slice(w, {start} + 1, {2 * reach + 1}), null)").alias("around"),
-    )
+    here = [F.expr(f"if(keep, {start}, null)").alias("around_from"), F.expr(f"if(keep, slice(w, {start} + 1, {2 * reach + 1}), null)").alias("around")]
+    texts = _documents(docs, id_col, text_col)
+    held = small(terms, broadcast_rows)
+    if held is not terms:
+        every = texts.select("doc_id", "text_key", "w", F.posexplode(F.concat("w", F.array(F.lit(END)))).alias("pos", "term"))
+        return every.join(held, "term").select("term", "doc_id", "text_key", "pos", *here)
+    places = texts.select("doc_id", "text_key", F.posexplode("w").alias("pos", "term")).join(terms, "term")
+    mine = places.distinct().groupBy(F.col("doc_id").alias("d"), F.col("text_key").alias("k")).agg(F.collect_list(F.struct("pos", "term", "keep")).alias("hits"))
+    found = texts.join(mine, texts.doc_id.eqNullSafe(mine.d) & (texts.text_key == mine.k)).select("doc_id", "text_key", "w", F.inline("hits"))
+    ends = texts.select(F.lit(END).alias("term"), "doc_id", "text_key", F.size("w").alias("pos"), F.lit(None).cast("int").alias("around_from"), F.lit(None).cast("array<string>").alias("around"))
+    return found.select("term", "doc_id", "text_key", "pos", *here).unionByName(ends)
 
 
 def exact_matches(postings: DataFrame, plan: DataFrame, broadcast_rows: int) -> DataFrame:
     """(doc_id, text_key, win_id, start, length): every exact occurrence of every window."""
-    first = postings.where("around is not null").join(small(plan.withColumnRenamed("term_1", "term"), broadcast_rows), "term")
+    first = postings.where("around is not null").join(small(plan.drop("items").withColumnRenamed("term_1", "term"), broadcast_rows), "term")
     first = first.withColumn("start", F.expr("pos - off_1")).where("start >= 0")
     kept = first.select(F.col("doc_id").alias("d"), F.col("text_key").alias("k"), "win_id", "win", "start", "around_from", "around", "term_2", (F.col("start") + F.col("off_2")).alias("pos_2"))
     second = postings.select("term", "doc_id", "text_key", "pos")
@@ -102,7 +104,7 @@ def contamination(docs: DataFrame, items: DataFrame, window_words: int = 10, id_
     plan = work.cut(rarest_terms(docs, windows, broadcast_rows, id_col, text_col), "plan")
     wanted = plan.select(F.col("term_1").alias("term"), F.lit(True).alias("keep")).union(plan.select("term_2", F.lit(False)).where("term_2 is not null"))
     wanted = wanted.groupBy("term").agg(F.max("keep").alias("keep")).union(docs.sparkSession.range(1).select(F.lit(END), F.lit(False)))
-    postings = work.cut(build_postings(docs, small(wanted, broadcast_rows), window_words - 1, id_col, text_col), "postings")
+    postings = work.cut(build_postings(docs, work.cut(wanted, "wanted"), window_words - 1, broadcast_rows, id_col, text_col), "postings")
     found = work.cut(exact_matches(postings, plan, broadcast_rows), "matches")
     by_doc = ["doc_id", "text_key"]
     spans = found.groupBy(*by_doc, "start").agg((F.col("start") + F.max("length")).alias("end"))
@@ -118,13 +120,17 @@ def contamination(docs: DataFrame, items: DataFrame, window_words: int = 10, id_
 
 def proximity_matches(docs: DataFrame, items: DataFrame, window_words: int = 10, slop: int = 5, id_col: str = "doc_id", text_col: str = "text", broadcast_rows: int = 500_000) -> DataFrame:
     """(doc_id, item, pos): some span of window_words + slop words around pos, the position of a
-    window's rarest term, holds all words of the window, in any order. Exact matches are among them."""
+    window's rarest term, holds all words of the window, in any order. Exact matches are among them.
+
+    Null and empty texts match nothing, nor do items without words or without an id; rows that
+    repeat each other give their matches once; a null doc_id is kept; an empty table gives no rows.
+    """
     work = Workspace(docs.sparkSession, "proximity")
     windows = work.cut(item_windows(items, window_words, text_col=text_col), "windows")
     plan = work.cut(rarest_terms(docs, windows, broadcast_rows, id_col, text_col), "plan")
     span = window_words + slop
     terms = plan.select(F.col("term_1").alias("term"), F.lit(True).alias("keep")).distinct()
-    near = build_postings(docs, small(terms, broadcast_rows), span - 1, id_col, text_col).join(small(plan.withColumnRenamed("term_1", "term"), broadcast_rows), "term")
+    near = build_postings(docs, work.cut(terms, "terms"), span - 1, broadcast_rows, id_col, text_col).where("around is not null").join(small(plan.withColumnRenamed("term_1", "term"), broadcast_rows), "term")
     near = near.where("size(array_except(win, around)) = 0").where(
         f"exists(sequence(1, greatest(size(around) - {span - 1}, 1)), s -> size(array_except(win, slice(around, s, {span}))) = 0)"
     )

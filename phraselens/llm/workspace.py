@@ -72,6 +72,24 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def free_names(frame: DataFrame, *wanted: str) -> list[str]:
+    """Names for helper columns that no column of the frame has, whatever their case."""
+    taken, out = {c.lower() for c in frame.columns}, []
+    for name in wanted:
+        name = f"_{name}"
+        while name in taken:
+            name = f"_{name}"
+        taken.add(name)
+        out.append(name)
+    return out
+
+
+def small(frame: DataFrame, rows: int, max_bytes: int = 64 << 20) -> DataFrame:
+    """The frame, marked for broadcast if it has at most so many rows and bytes of values."""
+    held = frame.limit(rows + 1).agg(F.count("*").alias("n"), F.coalesce(F.sum(F.octet_length(F.to_json(F.struct("*")))), F.lit(0)).alias("b")).first()
+    return F.broadcast(frame) if held["n"] <= rows and held["b"] <= max_bytes else frame
+
+
 def ascii_lower(column):
     """Lower-case A-Z only; other letters stay."""
     return F.translate(column, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
