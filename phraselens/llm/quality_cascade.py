@@ -106,23 +106,19 @@ EXTRA_RULES = (
 RULES = BASE_RULES + EXTRA_RULES
 
 
-def plan_cascade(docs: DataFrame, rules: tuple[Rule, ...] = RULES, text_col: str = "text", sample_rows: int = 1000) -> list[dict]:
-    """Rules with cost and selectivity from at most sample_rows rows, best rejection per cost first.
+def plan_cascade(docs: DataFrame, rules: tuple[Rule, ...] = RULES, text_col: str = "text", sample_rows: int = 200) -> list[dict]:
+    """Rules with cost and selectivity from the first sample_rows rows, best rejection per cost first.
 
-    Every rule is timed on fresh texts, so what it needs is counted as its own. An empty table
-    leaves the given order.
+    Spark stops reading once it has the rows, so the sample costs alike at every size. Every rule
+    is timed on fresh texts, so what it needs is counted as its own. An empty table leaves the
+    given order.
     """
-    def measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        texts = [x.as_py() for batch in batches for x in batch.column(0)]
-        costs, rejected = [], []
-        for rule in rules:
-            began = time.perf_counter()
-            rejected.append(sum(rule.rejects(Text(x)) for x in texts) / max(1, len(texts)))
-            costs.append((time.perf_counter() - began) / max(1, len(texts)))
-        yield pa.RecordBatch.from_arrays([pa.array([r.name for r in rules]), pa.array(costs), pa.array(rejected)], ["rule", "cost", "selectivity"])
-
-    sample = docs.select(text_col).limit(sample_rows).coalesce(1)
-    found = [r.asDict() for r in sample.mapInArrow(measure, "rule string, cost double, selectivity double").collect()]
+    texts = [r[0] for r in docs.select(text_col).limit(sample_rows).collect()]
+    found = []
+    for rule in rules:
+        began = time.perf_counter()
+        rejected = sum(rule.rejects(Text(x)) for x in texts) / max(1, len(texts))
+        found.append({"rule": rule.name, "cost": (time.perf_counter() - began) / max(1, len(texts)), "selectivity": rejected})
     return sorted(found, key=lambda x: -x["selectivity"] / max(x["cost"], 1e-9))
 
 
@@ -130,9 +126,13 @@ def first_rejection(text: Text, cascade: list[Rule]) -> str | None:
     return next((rule.name for rule in cascade if rule.rejects(text)), None)
 
 
-def keep_good(docs: DataFrame, rules: tuple[Rule, ...] = RULES, text_col: str = "text", sample_rows: int = 1000) -> DataFrame:
+def keep_good(docs: DataFrame, rules: tuple[Rule, ...] = RULES, text_col: str = "text", sample_rows: int = 200) -> DataFrame:
     """The rows of docs, with all their columns, that no rule rejects. One pass, no shuffle; the
-    base rules take their place in the cascade like all others."""
+    base rules take their place in the cascade like all others.
+
+    Null and empty texts have no words and go; rows that repeat each other stay or go together; ids
+    are not looked at, so null ones stay; an empty table gives no rows.
+    """
     order = [x["rule"] for x in plan_cascade(docs, rules, text_col, sample_rows)]
     by_name = {r.name: r for r in rules}
     cascade = [by_name[x] for x in order]
@@ -145,7 +145,7 @@ def keep_good(docs: DataFrame, rules: tuple[Rule, ...] = RULES, text_col: str =
     return docs.mapInArrow(run, docs.schema)
 
 
-def quality(docs: DataFrame, rules: tuple[Rule, ...] = EXTRA_RULES, id_col: str = "doc_id", text_col: str = "text", sample_rows: int = 1000) -> DataFrame:
+def quality(docs: DataFrame, rules: tuple[Rule, ...] = EXTRA_RULES, id_col: str = "doc_id", text_col: str = "text", sample_rows: int = 200) -> DataFrame:
     """Base measures and verdict of every row: doc_id, n_words, word_chars, n_symbols,
     n_dup_lines, n_repeat_words, base_failed, kept, rejected_by.
 
