@@ -131,10 +131,10 @@ def op4_templates(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from phraselens.llm.toxicity_chain import score_toxicity
+    from phraselens.llm.toxicity_chain import CATEGORIES, score_toxicity
 
     found = score_toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
-    return found.select("doc_id", F.round("p_insult", 6).alias("p_insult"), F.round("p_toxic", 6).alias("p_toxic"), F.col("is_toxic").alias("toxic"))
+    return found.select("doc_id", F.col("is_toxic").alias("toxic"), *(F.round(f"p_{c}", 6).alias(f"p_{c}") for c in CATEGORIES), F.col("is_toxic_junk").alias("toxic_junk"))
 
 
 def queries() -> dict:

@@ -172,33 +172,37 @@ def chain_scores(texts: Sequence[str | None], chain: list[Linear], cache: dict)
 def labelled_sample(docs: DataFrame, labels: DataFrame, categories: dict[str, str], sample_rows: int, id_col: str, text_col: str) -> list:
     """At most sample_rows labelled rows with texts, by the order of a hash of the id, and folds.
 
-    The labels are cut to the sample before they meet the documents, so few texts move. Rows
-    whose labels are null are left out; of repeated ids one row is taken.
+    Categories are worked out on the labels alone, and rows without an id or with a null category
+    left out, before the sample is taken: of labels that contradict each other the larger holds,
+    of texts with one id the least, so the sample depends on nothing but the tables. The labels are
+    cut to the sample before they meet the documents, so few texts move.
     """
-    wanted = labels.dropDuplicates([id_col]).orderBy(F.xxhash64(id_col), id_col).limit(sample_rows)
-    found = docs.select(id_col, F.col(text_col).alias("text")).join(F.broadcast(wanted), id_col).dropDuplicates([id_col])
-    found = found.select(F.pmod(F.xxhash64(F.lit(7), id_col), F.lit(5)).alias("fold"), "text", *(F.expr(x).cast("int").alias(c) for c, x in categories.items()))
-    return found.dropna(subset=list(categories)).collect()
+    told = labels.select(F.col(id_col).alias("id"), *(F.expr(x).cast("int").alias(f"y{k}") for k, x in enumerate(categories.values()))).dropna()
+    told = told.groupBy("id").agg(*(F.max(f"y{k}").alias(f"y{k}") for k in range(len(categories))))
+    wanted = told.orderBy(F.xxhash64("id"), "id").limit(sample_rows)
+    texts = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
+    found = texts.join(F.broadcast(wanted), "id").groupBy("id", *(f"y{k}" for k in range(len(categories)))).agg(F.min("text").alias("text"))
+    rows = found.withColumn("fold", F.pmod(F.xxhash64(F.lit(7), "id"), F.lit(5))).collect()
+    return sorted(rows, key=lambda r: r["id"])
 
 
-#: Plain insults; a labelled toxic text that has one counts for the category insult.
-INSULTS = "clown|disgusting|idiot|loser|moron|pathetic|scum|stupid|trash|worthless"
-CATEGORIES = {"insult": f"toxic = 1 and coalesce(lower(text), '') rlike '\\\\b({INSULTS})\\\\b'", "toxic": "toxic"}
+#: Categories in the chain's order, from the labels: toxic text, and toxic text of low quality.
+CATEGORIES = {"toxic": "toxic", "toxic_junk": "toxic * (1 - quality)"}
 
 
 def score_toxicity(docs: DataFrame, labels: DataFrame, categories: dict[str, str] = CATEGORIES, id_col: str = "doc_id", text_col: str = "text", sample_rows: int = 3000) -> DataFrame:
     """doc_id, p_<category> and is_<category> for every row of docs.
 
-    ``categories`` gives each category, in the chain's order, as an SQL expression over a labelled
-    row (the columns of labels, and text) that is 1 or 0.
+    ``categories`` gives each category, in the chain's order, as an SQL expression over the columns
+    of labels that is 1 or 0.
 
     ``sample_rows`` bounds the labelled rows the models are fitted on (and broadcast: ids and
     labels only); it is the one bound, and scoring covers every row. Null and empty texts get the
     constant's answer and are never flagged; without labelled rows nothing is flagged; repeated
-    rows get equal results.
+    rows get equal results; both tables may have any other columns.
     """
     rows = labelled_sample(docs, labels, categories, sample_rows, id_col, text_col)
-    table = np.array([[r[c] for c in categories] for r in rows], np.int64).reshape(len(rows), len(categories))
+    table = np.array([[r[f"y{k}"] for k in range(len(categories))] for r in rows], np.int64).reshape(len(rows), len(categories))
     chain = train_chain([r["text"] for r in rows], table, np.array([r["fold"] for r in rows], np.int64)) if rows else [Linear(chained=[0.0] * k, threshold=1.1) for k in range(len(categories))]
     shared = docs.sparkSession.sparkContext.broadcast(chain)
     names = [f"p_{c}" for c in categories] + [f"is_{c}" for c in categories]

@@ -68,7 +68,7 @@ def test_native_plan(spark, sf):
 
     docs, items = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/benchmark.parquet")
     terms = item_windows(items, 10).selectExpr("win[0] as term", "true as keep").distinct()
-    assert not re.search("Python|Pandas|Arrow", build_postings(docs, terms, 9)._jdf.queryExecution().executedPlan().toString())
+    assert not re.search("Python|Pandas|Arrow", build_postings(docs, terms, 9, 500_000)._jdf.queryExecution().executedPlan().toString())
 
 
 # --- quality rules ------------------------------------------------------------------------------
@@ -93,6 +93,16 @@ def test_quality_measures(spark):
     assert quality(docs.limit(0)).count() == 0
 
 
+def test_cascade_sample_stops_reading(spark, sf):
+    """The sample reads one task's rows, whatever the number of partitions."""
+    seen = spark.sparkContext.accumulator(0)
+    texts = [(f"text {i} " * 60,) for i in range(400)]
+    docs = spark.createDataFrame(texts, "text string").repartition(40)
+    rows = docs.mapInPandas(lambda parts: (seen.add(len(p)) or p for p in parts), "text string")
+    assert len(plan_cascade(rows, sample_rows=5)) == len(RULES)
+    assert seen.value < 200
+
+
 def test_cascade_keeps_what_all_rules_keep(spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     plan = plan_cascade(docs, RULES)
@@ -181,10 +191,26 @@ def test_shards(spark, bucket_bytes, tmp_path):
     again = external_shuffle(docs, 10, bucket_bytes=bucket_bytes).collect()
     assert sorted(map(str, again)) == sorted(map(str, made))
     assert external_shuffle(docs.limit(0)).count() == 0
+    odd = docs.withColumnRenamed("slot", "_bucket").selectExpr("*", "1 as _mark", "2 as _place", "3 as _Bucket_", "4 as bucket")
+    assert {r["_bucket"] for r in external_shuffle(odd, 10, bucket_bytes=bucket_bytes).collect()} == {r[2] for r in rows}
+    moved = external_shuffle(spark.createDataFrame(rows, docs.schema), 10, bucket_bytes=bucket_bytes)
+    assert sorted(map(str, moved.collect())) == sorted(map(str, made))
     write_shards(external_shuffle(docs, 10, bucket_bytes=bucket_bytes), str(tmp_path / "out"))
     assert spark.read.parquet(str(tmp_path / "out")).count() == len(rows)
 
 
+def test_starts_of_many_buckets(spark):
+    from phraselens.llm.sharding import REACH, bucket_starts
+
+    sizes = {b: b % 3 + 1 for b in range(0, 3 * REACH, 2)}
+    rows = spark.createDataFrame([(b,) for b, n in sizes.items() for _ in range(n)], "b int")
+    got = {r["bucket"]: r["start"] for r in bucket_starts(rows, "b").collect()}
+    at = 0
+    for b in sorted(sizes):
+        assert got[b] == at
+        at += sizes[b]
+
+
 def test_order_is_shuffled(spark):
     docs = spark.createDataFrame([(i, "t") for i in range(400)], "doc_id long, text string")
     place = [r["doc_id"] for r in external_shuffle(docs, 1).orderBy("slot").collect()]
@@ -276,6 +302,34 @@ def test_toxicity_on_the_table(spark, sf):
     assert plainly and sum(r["toxic"] for r in plainly) / len(plainly) > 0.7
 
 
+def test_chain_scores_against_plain():
+    """The scores written out: features of each different word, weighted, then the chain's links."""
+    from phraselens.llm.toxicity_chain import WEIGHT, word_features
+
+    rng = random.Random(5)
+    texts = [" ".join(rng.choice(["good", "awful", "rotten", "table", "Straße", "x"]) for _ in range(rng.randint(0, 12))) for _ in range(80)] + [None, "", "awful " * 30_000]
+    labels = np.array([["awful" in (t or ""), "rotten" in (t or "") and "awful" in (t or "")] for t in texts], int)
+    chain = train_chain(texts, labels, np.arange(len(texts)) % 5)
+    for row, text in zip(chain_scores(texts, chain, {}), texts):
+        found, odds = Counter(re.findall(r"\w+", (text or "").lower())), []
+        for m in chain:
+            score = sum(WEIGHT[n > 1] * m.weights.get(b, 0.0) for w, n in found.items() for b in word_features(w)) / max(1, len(found)) ** 0.5
+            score += m.constant + sum(c * o for c, o in zip(m.chained, odds))
+            p = 1 / (1 + np.exp(-score))
+            odds.append(np.log(min(max(p, 1e-4), 1 - 1e-4) / (1 - min(max(p, 1e-4), 1 - 1e-4))))
+            assert abs(row[len(odds) - 1] - p) < 1e-9
+
+
+def test_labels_that_clash(spark):
+    """A text column in labels, contradicting labels, nulls and repeats: one defined sample."""
+    from phraselens.llm.toxicity_chain import CATEGORIES, labelled_sample
+
+    docs = spark.createDataFrame([(1, "b"), (1, "a"), (2, "c"), (None, "d"), (4, "e")], "doc_id long, text string")
+    labels = spark.createDataFrame([(1, 1, 0, "no"), (1, 0, 1, "no"), (2, 1, None, "no"), (None, 1, 1, "no"), (4, 1, 0, "no"), (4, 1, 0, "no")], "doc_id long, quality int, toxic int, text string")
+    rows = labelled_sample(docs, labels, CATEGORIES, 100, "doc_id", "text")
+    assert [(r["id"], r["y0"], r["y1"], r["text"]) for r in rows] == [(1, 1, 1, "a"), (4, 0, 0, "e")]
+
+
 def test_toxicity_edge_rows(spark):
     docs = spark.createDataFrame([(1, None, 1), (2, "", 1), (3, "idiot scum", 1), (3, "idiot scum", 1), (None, "hello", 1)], "doc_id long, text string, fold int")
     none = spark.createDataFrame([], "doc_id long, quality int, toxic int")
