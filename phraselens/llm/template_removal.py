@@ -1,11 +1,13 @@
 """Main text of web pages: site templates are element subtrees that recur across a host's pages.
 
-A first pass hashes every element's subtree (tag, text and inner elements) and counts, for each
-host, the different pages that hold it; pages of a host that are copies of each other count once,
-so a copied article is no template. A second pass drops subtrees that enough of a host's pages
-share, elements that are never article text (menus, forms, scripts, ...), and comments, and
+A first pass hashes every element's subtree twice, with its words (tag, text and inner elements)
+and as a skeleton (tags, class and id words), and counts, for each host, the different pages that
+hold it; pages of a host that are copies of each other count once, so a copied article is no
+template. A second pass drops subtrees that recur on many pages of the host; then, as a last
+resort, elements that are never article text by name or class (menus, forms, scripts, ...), and
 writes what remains of the article block by block. Paragraph-like elements inside an article are
-never taken for templates: a passage that many articles quote stays.
+never taken for templates, nor are skeletons of a page's core: a passage that many articles quote
+stays.
 """
 
 from __future__ import annotations
@@ -13,13 +15,14 @@ from __future__ import annotations
 import html
 import re
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from phraselens.llm.workspace import Workspace
+from phraselens.llm.workspace import Workspace, small
 
 #: Element names and class words.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -115,33 +118,87 @@ def is_noise(tag: str, attrs: str, inside: bool) -> bool:
     return False
 
 
-def subtrees(page: str) -> list[tuple[int, int, bool]]:
-    """(element's number, hash, may be a template) of every element with text, in closing order."""
-    out: list[tuple[int, int, bool]] = []
-    open_: list[tuple[str, int, list[str]]] = []
-    count = article = 0
-    for kind, tag, _ in events(page):
+@dataclass(slots=True)
+class Node:
+    """One element: its subtree's hash with all words, its skeleton's hash (tags, class and id words,
+    no text), characters of text, and what it may be a template by."""
+
+    tag: str
+    parent: int
+    inside: bool
+    parts: list
+    frame: list
+    chars: int = 0
+    words: int = 0
+    skeleton: int = 0
+    by_words: bool = False
+    by_skeleton: bool = False
+
+
+def subtrees(page: str) -> list[Node]:
+    """Every element of a page in the order of their start.
+
+    A subtree with words may be a template wherever it recurs, but for paragraph-like elements of
+    an article. A skeleton may be one only outside the page's core, the deepest element with half
+    of the page's text or more: what surrounds the text keeps its shape from page to page, while
+    its words may change.
+    """
+    nodes: list[Node] = []
+    open_: list[int] = []
+    article = 0
+    for kind, tag, attrs in events(page):
         if kind == "open":
-            open_.append((tag, count, []))
-            count += 1
             article += tag in ("article", "main")
+            marks = sorted(w for _, v in _ATTR.findall(attrs) for w in _SPLIT.split(v.lower()) if w and not w.isdigit()) if attrs else ()
+            nodes.append(Node(tag, open_[-1] if open_ else -1, article > 0, [], [f"{tag} {' '.join(marks)}"]))
+            open_.append(len(nodes) - 1)
         elif kind == "text":
             if open_ and not tag.isspace():
-                open_[-1][2].append(" ".join(tag.split()))
+                here = nodes[open_[-1]]
+                text = " ".join(tag.split())
+                here.parts.append(text)
+                here.chars += len(text)
         else:
-            name, number, parts = open_.pop()
-            article -= name in ("article", "main")
-            if parts:
-                value = xxhash.xxh3_64_intdigest(f"{name}\0" + "\0".join(parts))
-                out.append((number, value - (1 << 63), not (article and name in CONTENT) and name not in ("html", "body", "article", "main")))
-                if open_:
-                    open_[-1][2].append(f"<{value:x}>")
-    return out
-
-
-def main_text(page: str, templates: frozenset[int] = frozenset()) -> str:
-    """Blocks of the article, one on a line; without an article or main element, of the body."""
-    dropped = {n for n, h, may in subtrees(page) if may and h in templates} if templates else frozenset()
+            at = nodes[open_.pop()]
+            article -= at.tag in ("article", "main")
+            if at.parts:
+                at.words = xxhash.xxh3_64_intdigest(f"{at.tag}\0" + "\0".join(at.parts)) - (1 << 63)
+                at.skeleton = xxhash.xxh3_64_intdigest("\1".join(at.frame), 1) - (1 << 63)
+                at.by_words = not (at.inside and at.tag in CONTENT) and at.tag not in _WHOLE
+                if at.parent >= 0:
+                    above = nodes[at.parent]
+                    above.parts.append(f"<{at.words:x}>")
+                    above.chars += at.chars
+                    if above.frame[-1] != (own := f"{at.skeleton:x}"):  # a run of like elements counts once
+                        above.frame.append(own)
+    core, total = -1, sum(x.chars for x in nodes if x.parent < 0)
+    for i, x in enumerate(nodes):
+        if x.parent == core and x.chars and 2 * x.chars >= total:
+            core = i
+    ring = set()
+    at = core
+    while at >= 0:
+        ring.add(at)
+        at = nodes[at].parent
+    within = [False] * len(nodes)
+    for i, x in enumerate(nodes):
+        within[i] = i == core or x.parent >= 0 and within[x.parent]
+        x.by_skeleton = core > 0 and not within[i] and i not in ring and x.chars > 0 and x.tag not in CONTENT and x.tag not in _WHOLE
+    return nodes
+
+
+#: Elements that are a page's whole, or its article's.
+_WHOLE = frozenset(("html", "body", "article", "main"))
+
+
+def main_text(page: str, templates: frozenset[int] = frozenset(), lists: bool = True) -> str:
+    """Blocks of the article, one on a line; without an article or main element, of the body.
+
+    Subtrees among the ``templates`` go first. The lists of element names and class words are the
+    last resort, for what a host does not repeat often enough; without ``lists`` they are not
+    looked at, nor are article and main elements, and what is left of the body is the text.
+    """
+    dropped = frozenset(i for i, x in enumerate(subtrees(page)) if x.by_words and x.words in templates or x.by_skeleton and x.skeleton in templates) if templates else frozenset()
     found: dict[str, list[str]] = {"article": [], "main": [], "body": []}
     now: list[str] = []
     seen = {"article": False, "main": False}
@@ -168,7 +225,7 @@ def main_text(page: str, templates: frozenset[int] = frozenset()) -> str:
         if tag in BLOCKS:
             flush()
         if kind == "open":
-            bad = count in dropped or is_noise(tag, attrs, bool(inside["article"] or inside["main"]))
+            bad = count in dropped or tag == "head" or lists and is_noise(tag, attrs, bool(inside["article"] or inside["main"]))
             count += 1
             skips.append(bad)
             skip += bad
@@ -180,7 +237,7 @@ def main_text(page: str, templates: frozenset[int] = frozenset()) -> str:
                 inside[tag] -= 1
             skip -= skips.pop()
     flush()
-    return "\n".join(found["article"] if seen["article"] else found["main"] if seen["main"] else found["body"])
+    return "\n".join(found["article"] if lists and seen["article"] else found["main"] if lists and seen["main"] else found["body"])
 
 
 def _with_host(pages: DataFrame, url_col: str, html_col: str, keep: list[str]) -> DataFrame:
@@ -188,18 +245,23 @@ def _with_host(pages: DataFrame, url_col: str, html_col: str, keep: list[str]) -
     return pages.select(host.alias("host"), F.coalesce(F.col(html_col), F.lit("")).alias("html"), *(F.col(k).alias(f"k{i}") for i, k in enumerate(keep)))
 
 
-def host_templates(pages: DataFrame, work: Workspace, url_col: str = "url", html_col: str = "html", min_pages: int = 8, min_share: float = 0.5) -> DataFrame:
-    """(host, templates array<long>): subtrees on at least min_pages pages of the host and on at
-    least min_share of them. Only counts are shuffled; a host's list holds no more entries than a
-    page has elements, divided by min_share."""
+def host_templates(pages: DataFrame, work: Workspace, url_col: str = "url", html_col: str = "html", min_pages: int = 3, many_pages: int = 8, min_share: float = 0.05) -> DataFrame:
+    """(host, pages, templates array<long>): subtrees and skeletons that recur across a host.
+
+    One recurs if it is on ``min_share`` of the host's different pages and on ``many_pages`` of
+    them; a host with fewer than twice as many pages needs half of its pages, and ``min_pages``. So
+    a sidebar of one section of a large site counts, and a small site has templates as well. Pages
+    with the same text throughout are one page. Only counts are shuffled, and a host's list holds
+    no more entries than some twenty pages have elements.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             hosts, pages_, hashes = [], [], []
             for h, x in zip(batch.column(0).to_pylist(), batch.column(1)):
                 every = subtrees(x.as_py())
-                whole = next((v for n, v, _ in reversed(every) if n == 0), 0)
-                mine = {v for _, v, may in every if may} | {0}
+                whole = xxhash.xxh3_64_intdigest("\0".join(p for y in every if y.parent < 0 for p in y.parts)) - (1 << 63)
+                mine = {y.words for y in every if y.by_words and y.words} | {y.skeleton for y in every if y.by_skeleton} | {0}
                 hosts += [h] * len(mine)
                 pages_ += [whole] * len(mine)
                 hashes += mine
@@ -209,22 +271,22 @@ def host_templates(pages: DataFrame, work: Workspace, url_col: str = "url", html
     counts = rows.groupBy("host", "hash", "page").agg(F.lit(1).alias("one")).groupBy("host", "hash").agg(F.count("*").alias("n"))
     counts = work.cut(counts.where(f"n >= {min_pages}"), "counts")
     sizes = counts.where("hash = 0").select("host", F.col("n").alias("pages"))
-    shared = counts.where("hash <> 0").join(sizes, "host").where(f"n >= {min_share} * pages")
-    return shared.groupBy("host").agg(F.collect_set("hash").alias("templates"))
+    shared = counts.where("hash <> 0").join(sizes, "host").where(f"n >= least(pages / 2, greatest({many_pages}, {min_share} * pages))")
+    return shared.groupBy("host").agg(F.max("pages").alias("pages"), F.collect_set("hash").alias("templates"))
 
 
-def extract_main_text(pages: DataFrame, keep: tuple[str, ...] = ("page_id", "url"), url_col: str = "url", html_col: str = "html", min_pages: int = 8, min_share: float = 0.5, broadcast_hosts: int = 20_000) -> DataFrame:
+def extract_main_text(pages: DataFrame, keep: tuple[str, ...] = ("page_id", "url"), url_col: str = "url", html_col: str = "html", min_pages: int = 3, many_pages: int = 8, min_share: float = 0.05, broadcast_hosts: int = 20_000, lists: bool = True) -> DataFrame:
     """The columns of ``keep`` and text, one row per row of pages.
 
     Null and empty pages, and pages without text, have an empty text. A page without a host
     belongs to the host ''. Repeated rows get equal texts; an empty table gives no rows. The
-    templates are broadcast if at most broadcast_hosts hosts have any, and joined otherwise.
+    templates are broadcast if at most broadcast_hosts hosts have any and they are small, and
+    joined otherwise. ``lists=False`` leaves everything to the templates.
     """
     work = Workspace(pages.sparkSession, "templates")
-    templates = work.cut(host_templates(pages, work, url_col, html_col, min_pages, min_share), "hosts")
-    few = templates.limit(broadcast_hosts + 1).count() <= broadcast_hosts
+    templates = work.cut(host_templates(pages, work, url_col, html_col, min_pages, many_pages, min_share), "hosts")
     kept = list(keep)
-    joined = _with_host(pages, url_col, html_col, kept).join(F.broadcast(templates) if few else templates, "host", "left")
+    joined = _with_host(pages, url_col, html_col, kept).join(small(templates, broadcast_hosts), "host", "left")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known: dict = {}
@@ -235,7 +297,7 @@ def extract_main_text(pages: DataFrame, keep: tuple[str, ...] = ("page_id", "url
                     if len(known) > 1000:
                         known.clear()
                     known[host] = frozenset(marks.as_py() or ())
-                texts.append(main_text(page.as_py(), known[host]))
+                texts.append(main_text(page.as_py(), known[host], lists))
             yield pa.RecordBatch.from_arrays([*batch.columns[3:], pa.array(texts, pa.string())], [*(f"k{i}" for i in range(len(kept))), "text"])
 
     schema = ", ".join(f"k{i} {pages.schema[k].dataType.simpleString()}" for i, k in enumerate(kept)) + ", text string"

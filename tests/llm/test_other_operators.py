@@ -268,9 +268,38 @@ def test_pages_table_against_plain(spark, sf):
         assert r["text"] == "\n".join(b for b in blocks if b)
 
 
-def test_subtree_hashes_do_not_see_attributes():
-    a, b = subtrees("<div class=x><p>t</p></div>"), subtrees("<div id=2><p> t </p></div>")
-    assert [h for _, h, _ in a] == [h for _, h, _ in b] != [h for _, h, _ in subtrees("<div><p>u</p></div>")]
+def test_subtree_hashes():
+    a, b, c = subtrees("<div class=x><p>t</p></div>"), subtrees("<div id=2><p> t </p></div>"), subtrees("<div class=x><p>u</p><p>v</p></div>")
+    assert [x.words for x in a] == [x.words for x in b] and a[0].words != c[0].words
+    assert a[0].skeleton == c[0].skeleton != b[0].skeleton
+
+
+def test_skeletons_outside_the_core(spark):
+    """Menus and notices in plain elements whose words change from page to page, no class to tell."""
+    page = "<body><div><a>m{0}</a><a>n{0}</a></div><section><div><p>own text {0} of this page and a good deal of it</p><p>more of {0}</p></div></section><table><tr><td>small print {0}</td></tr></table></body>"
+    rows = [(i, "http://a.org/p", page.format(i)) for i in range(40)]
+    got = extract_main_text(spark.createDataFrame(rows, "page_id long, url string, html string"), lists=False).collect()
+    assert {r["page_id"]: r["text"] for r in got} == {i: f"own text {i} of this page and a good deal of it\nmore of {i}" for i in range(40)}
+
+
+@pytest.mark.parametrize("share", [10, 25, 40])
+def test_templates_of_a_section(spark, share):
+    """A notice on some tenths of a large host's pages, and templates of a small host."""
+    body = "<body><div><p>words of page {0} that nobody else has, a line of them</p></div>{1}</body>"
+    rows = [(i, "http://big.org", body.format(i, "<div><p>Notice of this section.</p></div>" if i % 100 < share else "")) for i in range(400)]
+    rows += [(1000 + i, "http://small.org", body.format(i, "<div><p>Motto of a small site.</p></div>")) for i in range(5)]
+    got = extract_main_text(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()
+    assert {r["text"] for r in got} == {f"words of page {i} that nobody else has, a line of them" for i in range(400)}
+
+
+def test_templates_without_lists_on_the_table(spark, sf):
+    """With names, classes and article elements out of sight, templates alone leave the article."""
+    pages = spark.read.parquet(f"{sf.replace('0.001', '0.1')}/pages.parquet")
+    alone = {r["page_id"]: r["text"] for r in extract_main_text(pages, lists=False).collect()}
+    whole = {r["page_id"]: main_text(r["html"], lists=False) for r in pages.collect()}
+    wanted = {r["page_id"]: r["text"] for r in extract_main_text(pages).collect()}
+    assert sum(alone[i] != whole[i] for i in alone) > 0.9 * len(alone)
+    assert sum(alone[i] == wanted[i] for i in alone) > 0.9 * len(alone)
 
 
 # --- toxicity -----------------------------------------------------------------------------------
