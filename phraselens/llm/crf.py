@@ -305,6 +305,8 @@ LABELLED = (
     "(so) the [old] and (new) way, [sic] (and) \"both\" (well) `then` (or) [not] (yet)",
     "(see) the (long) [list] of (names), {like} (these) (here) and 'there'",
     "[a] (b) [c] (d) and (then) [so] on (and) on",
+    "w1 w2 w33 w404 w5120 w1001 w9123 w4040 w61077 w712345 x8 y99 then w10 w11",
+    "item12 of part7 in room101 and gate4 with b2b and mp3",
 )
 
 

@@ -209,16 +209,29 @@ def near_duplicate_classes(docs: DataFrame, id_col: str = "doc_id", text_col: st
 _TURNS = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9)
 
 
-def wide_simhash(text: bytes | None, shingle_words: int, tables: int) -> list[int]:
-    """The fingerprint over shingles, and ``tables`` fingerprints over single words."""
+def word_hashes(text: bytes | None) -> np.ndarray:
     words = (text or b"").lower().split()
-    if not words:
+    return np.fromiter(map(xxhash.xxh64_intdigest, words, repeat(SEED)), np.uint64, len(words))
+
+
+def shingle_hashes(words: np.ndarray, shingle_words: int) -> np.ndarray:
+    """Hash of every run of so many words, made from the words' hashes; of all words if they are
+    fewer, and a single fixed one if there are none."""
+    size = min(shingle_words, len(words))
+    h = np.zeros(max(1, len(words) - size + 1), np.uint64)
+    for k in range(size):
+        h = (h ^ words[k : k + len(h)]) * np.uint64(_TURNS[0])
+        h ^= h >> np.uint64(32)
+    return h
+
+
+def wide_simhash(words: np.ndarray, shingles: np.ndarray, tables: int) -> list[int]:
+    """The fingerprint over shingles, and ``tables`` fingerprints over single words."""
+    if not len(words):
         return [0] * (tables + 1)
-    proof = simhash(text, shingle_words)
-    once = np.fromiter(map(xxhash.xxh64_intdigest, words, repeat(SEED)), np.uint64)
-    out = [proof]
+    out = [majority(shingles)]
     for turn in _TURNS[:tables]:
-        h = once * np.uint64(turn)
+        h = words * np.uint64(turn)
         h ^= h >> np.uint64(29)
         h *= np.uint64(0xBF58476D1CE4E5B9)
         h ^= h >> np.uint64(32)
@@ -257,13 +270,6 @@ def band_links(rows: DataFrame, work: Workspace, proof_bits: int) -> DataFrame:
     return work.cut(made.select("a", "b"), "bands").distinct()
 
 
-def shingle_set(text: bytes | None, shingle_words: int) -> np.ndarray:
-    """The different shingles of a text as sorted 64-bit hashes."""
-    words = (text or b"").lower().split()
-    whole = [b" ".join(words)] if len(words) <= shingle_words else map(b" ".join, zip(*(words[i:] for i in range(shingle_words))))
-    return np.unique(np.fromiter(map(xxhash.xxh64_intdigest, whole, repeat(SEED)), np.uint64))
-
-
 def similar_forest(sets: list[np.ndarray], similarity: float) -> list[tuple[int, int]]:
     """Indexes of links that connect what all pairs with a Jaccard similarity of ``similarity`` or
     more connect; at most n - 1, each such a pair. The walk meets every pair of rows that it has
@@ -294,7 +300,14 @@ def similar_forest(sets: list[np.ndarray], similarity: float) -> list[tuple[int,
 
 def measured_links(rows: DataFrame, shingle_words: int, similarity: float) -> DataFrame:
     """Links (a, b) that connect, within each ``root`` of rows (root, doc_id, text), what all pairs
-    of similar shingle sets connect. The texts of one root meet in one task."""
+    of similar shingle sets connect. The texts of one root meet in one task; of rows that repeat
+    an id there, one is taken, and each task sends one at most."""
+
+    def once(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sent: set = set()
+        for batch in batches:
+            ids = batch.column(1).to_pylist()
+            yield batch.filter(pa.array([not (x in sent or sent.add(x)) for x in ids], pa.bool_()))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         open_root, held_ids, held = None, [], []
@@ -305,21 +318,23 @@ def measured_links(rows: DataFrame, shingle_words: int, similarity: float) -> Da
             return pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in ends], ["a", "b"])
 
         for batch in batches:
-            for root, doc_id, text in zip(*(batch.column(k).to_pylist() for k in range(3))):
+            for root, doc_id, text in zip(*(batch.column(k) for k in range(3))):
+                root, doc_id = root.as_py(), doc_id.as_py()
                 if root != open_root:
                     if held:
                         yield close()
                     open_root, held_ids, held = root, [], []
-                held_ids.append(doc_id)
-                held.append(shingle_set(text, shingle_words))
+                if not held_ids or held_ids[-1] != doc_id:
+                    held_ids.append(doc_id)
+                    held.append(np.unique(shingle_hashes(word_hashes(text.as_py()), shingle_words)))
         if held:
             yield close()
 
-    dealt = rows.select("root", "doc_id", "text").repartition("root").sortWithinPartitions("root", "doc_id")
-    return dealt.mapInArrow(run, "a long, b long")
+    sent = rows.select("root", "doc_id", "text").mapInArrow(once, "root long, doc_id long, text binary")
+    return sent.repartition("root").sortWithinPartitions("root", "doc_id").mapInArrow(run, "a long, b long")
 
 
-def near_duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle_words: int = 5, similarity: float = 0.8, tables: int = 3, bucket_rows: int = 4096, broadcast_rows: int = 500_000, bands: int = 20) -> DataFrame:
+def near_duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle_words: int = 5, similarity: float = 0.8, tables: int = 1, bucket_rows: int = 4096, broadcast_rows: int = 500_000, bands: int = 20) -> DataFrame:
     """(doc_id, group_id): connected components of texts whose shingle sets have a Jaccard
     similarity of ``similarity`` or more.
 
@@ -331,8 +346,9 @@ def near_duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str
     the unlike ones in the bucket: with half as many bits again for its spread in the tables, and
     twice as many (over three deviations) in the bands. Candidates only say which
     texts may meet: within each component of theirs the whole shingle sets are compared, so no
-    similar pair of a component is lost to the links a bucket left out. Equal fingerprints throughout are one node. Texts without words are
-    one group; ids are integers, and a null id is no part of any group.
+    similar pair of a component is lost to the links a bucket left out. Equal fingerprints throughout
+    are one node. Texts without words are one group; ids are integers and name one text each (rows
+    may repeat), and a null id is no part of any group. An empty table gives no rows.
     """
     work = Workspace(docs.sparkSession, "near-duplicates")
     mean = 64 * math.acos(2 * similarity / (1 + similarity)) / math.pi
@@ -341,9 +357,12 @@ def near_duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = batch.column(1).to_pylist()
-            made = np.array([wide_simhash(x, shingle_words, tables) for x in texts], np.uint64).reshape(batch.num_rows, tables + 1)
-            keys = [band_keys(shingle_set(x, shingle_words), bands).view(np.int64) for x in texts]
+            made, keys = np.zeros((batch.num_rows, tables + 1), np.uint64), []
+            for i, x in enumerate(batch.column(1)):
+                words = word_hashes(x.as_py())
+                shingles = shingle_hashes(words, shingle_words)
+                made[i] = wide_simhash(words, shingles, tables)
+                keys.append(band_keys(np.unique(shingles), bands).view(np.int64))
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(made[:, k].view(np.int64)) for k in range(tables + 1)), pa.array(keys, pa.list_(pa.int64()))], ["doc_id", *names, "bands"])
 
     rows = docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("binary").alias("text"))

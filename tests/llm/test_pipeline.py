@@ -50,4 +50,36 @@ def test_stages_of_odd_rows(spark, sf):
         for _, stage in corpus_pipeline.STAGES:
             stage(spark, docs, sf).collect()
     single = corpus_pipeline.single_documents(spark, spark.createDataFrame(rows, schema), sf).collect()
-    assert sorted(str(r["doc_id"]) for r in single) == ["1", "3", "None"]  # without words: one group; a repeated row once
+    assert sorted(str(r["doc_id"]) for r in single) == ["1", "3"]  # without words: one group; a repeated row once; a near copy without an id goes
+
+
+def test_ids_that_rows_share(spark, sf):
+    """A verdict on one row never passes to another row with its id, or without one."""
+    schema = "doc_id long, text string, lang string, source string, n_chars long, key long, d long, k long"
+    item = spark.read.parquet(f"{sf}/benchmark.parquet").where("size(split(text, ' ')) > 12").first()["text"]
+    prose = [" ".join(f"{a}{i}" for i in range(70)) for a in ("one", "two", "six", "ten")]
+    rows = [(5, item), (5, prose[0]), (None, item), (None, prose[1]), (7, prose[2]), (8, item), (8, item)]
+    docs = spark.createDataFrame([(i, t, "en", "s", 1, 1, 2, 3) for i, t in rows], schema)
+    clean = corpus_pipeline.clean_documents(spark, docs, sf)
+    assert clean.columns == docs.columns
+    assert sorted(((r["doc_id"], r["text"]) for r in clean.collect()), key=str) == sorted([(5, prose[0]), (None, prose[1]), (7, prose[2])], key=str)
+
+    near = [x.replace("30", "x") for x in prose]
+    rows = [(2, prose[0]), (2, near[1]), (3, prose[1]), (4, near[0]), (None, prose[2]), (None, near[3]), (None, prose[3]), (9, prose[3]), (9, prose[3]), (None, prose[2])]
+    docs = spark.createDataFrame([(i, t, "en", "s", 1, 1, 2, 3) for i, t in rows], schema)
+    single = corpus_pipeline.single_documents(spark, docs, sf)
+    assert single.columns == docs.columns
+    got = sorted(((r["doc_id"], r["text"]) for r in single.collect()), key=str)
+    assert got == sorted([(2, prose[0]), (2, near[1]), (None, prose[2]), (9, prose[3])], key=str)
+
+
+def test_a_very_long_text(spark, sf):
+    """A text of 300,000 words, and a near copy of it, through all stages."""
+    schema = "doc_id long, text string, lang string, source string, n_chars long"
+    long = " ".join(f"w{i}" for i in range(300_000))
+    docs = spark.createDataFrame([(1, long, "en", "s", 1), (2, long + " and more", "en", "s", 1), (3, " ".join(f"p{i}" for i in range(90)), "en", "s", 1)], schema)
+    for name, stage in corpus_pipeline.STAGES:
+        docs = stage(spark, docs, sf)
+        if name == "near_duplicates":
+            assert {r["doc_id"] for r in docs.select("doc_id").collect()} == {1, 3}
+    assert docs.where("doc_id = 1").agg({"n_tokens": "sum"}).first()[0] == 300_000  # no word was taken for personal data
