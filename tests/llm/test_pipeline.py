@@ -76,7 +76,7 @@ def test_ids_that_rows_share(spark, sf):
 def test_a_very_long_text(spark, sf):
     """A text of 300,000 words, and a near copy of it, through all stages."""
     schema = "doc_id long, text string, lang string, source string, n_chars long"
-    long = " ".join(f"w{i}" for i in range(300_000))
+    long = " ".join("".join("bcdfghjklm"[int(d)] for d in str(i)) for i in range(300_000))
     docs = spark.createDataFrame([(1, long, "en", "s", 1), (2, long + " and more", "en", "s", 1), (3, " ".join(f"p{i}" for i in range(90)), "en", "s", 1)], schema)
     for name, stage in corpus_pipeline.STAGES:
         docs = stage(spark, docs, sf)
