@@ -7,11 +7,13 @@ from __future__ import annotations
 
 import uuid
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from phraselens.shared import Tables
+from phraselens.streaming import events as E
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 QUERIES: dict = {}
@@ -26,7 +28,7 @@ SHARED = {
     "join_right": "SELECT d.doc_id, l.quality FROM labels l RIGHT JOIN documents d ON d.doc_id = l.doc_id",
     "join_full": "SELECT coalesce(a.p, b.p) AS p, coalesce(a.n, 0) + coalesce(b.n, 0) AS n FROM (SELECT o_orderpriority AS p, count(*) AS n FROM orders WHERE o_orderstatus = 'F' GROUP BY 1) a FULL JOIN (SELECT o_orderpriority AS p, count(*) AS n FROM orders WHERE o_totalprice > 300000 GROUP BY 1) b ON a.p = b.p",
     "join_semi": "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 200000)",
-    "join_anti": "SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)",
+    "join_anti": "SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 200000)",
     "join_cross_grid": "SELECT r_name, f FROM region CROSS JOIN (VALUES (10), (20), (50), (100)) AS t(f)",
     "join_range": "SELECT b, count(*) AS n FROM documents JOIN (VALUES (0, 0, 500), (1, 500, 1500), (2, 1500, 4000), (3, 4000, 1000000000)) AS t(b, lo, hi) ON n_chars >= lo AND n_chars < hi GROUP BY b",
     "aggregate_hash": "SELECT l_returnflag, l_linestatus, count(*) AS n, round(sum(l_quantity), 2) AS q, round(avg(l_discount), 6) AS d FROM lineitem GROUP BY l_returnflag, l_linestatus",
@@ -45,7 +47,10 @@ SHARED = {
     "set_union": "SELECT c_nationkey AS k FROM customer UNION SELECT s_nationkey FROM supplier",
     "set_union_all": "SELECT c_nationkey AS k FROM customer UNION ALL SELECT s_nationkey FROM supplier",
     "set_intersect": "SELECT c_nationkey AS k FROM customer INTERSECT SELECT s_nationkey FROM supplier",
-    "set_except": "SELECT c_custkey AS k FROM customer EXCEPT SELECT o_custkey FROM orders",
+    "set_except": "SELECT c_custkey AS k FROM customer EXCEPT SELECT o_custkey FROM orders WHERE o_orderpriority = '1-URGENT'",
+    "set_except_all": "SELECT c_nationkey AS k FROM customer EXCEPT ALL SELECT s_nationkey FROM supplier",
+    "sort_nulls_first": "SELECT doc_id, k FROM (SELECT doc_id, quality, row_number() OVER (ORDER BY quality ASC NULLS FIRST, doc_id) AS k FROM (SELECT d.doc_id, l.quality FROM documents d LEFT JOIN labels l ON d.doc_id = l.doc_id) t) t ORDER BY quality ASC NULLS FIRST, doc_id LIMIT 500",
+    "sort_nulls_last": "SELECT doc_id, quality FROM (SELECT d.doc_id, l.quality FROM documents d LEFT JOIN labels l ON d.doc_id = l.doc_id) t ORDER BY quality DESC NULLS LAST, doc_id LIMIT 900",
     "set_intersect_all": "SELECT c_nationkey AS k FROM customer INTERSECT ALL SELECT s_nationkey FROM supplier",
     "functions_string": "SELECT p_partkey, lower(p_name) AS lo, upper(p_brand) AS up, substring(p_type, 1, 5) AS head, rpad(p_brand, 12, '.') AS padded, replace(p_name, ' ', '_') AS joined, concat_ws('|', p_brand, p_type) AS both, length(p_name) AS n, levenshtein(p_brand, p_type) AS far, translate(p_name, 'aeiou', '12345') AS coded FROM part",
     "functions_date": "SELECT o_orderkey, year(o_orderdate) AS y, month(o_orderdate) AS m, CAST(date_trunc('month', o_orderdate) AS DATE) AS first, CAST(o_orderdate + INTERVAL 30 DAY AS DATE) AS due FROM orders",
@@ -63,17 +68,17 @@ SHARED = {
 #: name: (Spark SQL, DuckDB SQL) where the two name things differently.
 TWO = {
     "functions_regex": (r"SELECT doc_id, size(regexp_extract_all(text, '[0-9]+', 0)) AS digits, regexp_replace(lang, '[aeiou]', '*') AS masked, text RLIKE '[0-9]{16}' AS long_number FROM documents", r"SELECT doc_id, CAST(len(regexp_extract_all(text, '[0-9]+')) AS INT) AS digits, regexp_replace(lang, '[aeiou]', '*', 'g') AS masked, regexp_matches(text, '[0-9]{16}') AS long_number FROM documents"),
-    "functions_array": ("SELECT doc_id, array_join(slice(w, 1, 3), '+') AS head, size(array_distinct(w)) AS different, array_join(filter(slice(w, 1, 20), x -> length(x) > 5), ' ') AS long_ones FROM (SELECT doc_id, split(text, ' ') AS w FROM documents)", "SELECT doc_id, array_to_string(w[1:3], '+') AS head, CAST(len(list_distinct(w)) AS INT) AS different, array_to_string(list_filter(w[1:20], lambda x: length(x) > 5), ' ') AS long_ones FROM (SELECT doc_id, string_split(text, ' ') AS w FROM documents)"),
+    "functions_array": ("SELECT doc_id, array_join(slice(w, 1, 3), '+') AS head, size(array_distinct(w)) AS different, array_join(filter(w, x -> length(x) > 5), ' ') AS long_ones FROM (SELECT doc_id, split(text, ' ') AS w FROM documents)", "SELECT doc_id, array_to_string(w[1:3], '+') AS head, CAST(len(list_distinct(w)) AS INT) AS different, array_to_string(list_filter(w, lambda x: length(x) > 5), ' ') AS long_ones FROM (SELECT doc_id, string_split(text, ' ') AS w FROM documents)"),
     "functions_json": ("SELECT event_id, get_json_object(props, '$.k') AS k FROM events", "SELECT event_id, json_extract_string(props, '$.k') AS k FROM events"),
     "functions_hash": ("SELECT doc_id, md5(text) AS m, sha2(text, 256) AS s, base64(encode(lang, 'utf-8')) AS b, hex(doc_id) AS h FROM documents", "SELECT doc_id, md5(text) AS m, sha256(text) AS s, base64(encode(lang)) AS b, to_hex(doc_id) AS h FROM documents"),
     "functions_map": ("SELECT element_at(m, 'lang') AS lang, count(*) AS n FROM (SELECT map('lang', lang, 'source', source) AS m FROM documents) GROUP BY 1", "SELECT m['lang'] AS lang, count(*) AS n FROM (SELECT MAP {'lang': lang, 'source': source} AS m FROM documents) GROUP BY 1"),
     "functions_struct": ("SELECT s.a AS a, s.b AS b FROM (SELECT named_struct('a', r_name, 'b', r_regionkey * 2) AS s FROM region)", "SELECT s.a AS a, s.b AS b FROM (SELECT {'a': r_name, 'b': r_regionkey * 2} AS s FROM region)"),
     "functions_try": ("SELECT doc_id, try_divide(n_chars, length(text) - n_chars) AS q, try_cast(source AS INT) AS i FROM documents", "SELECT doc_id, CASE WHEN length(text) - n_chars <> 0 THEN n_chars / (length(text) - n_chars) END AS q, TRY_CAST(source AS INT) AS i FROM documents"),
-    "generators": ("SELECT doc_id, pos, word FROM documents LATERAL VIEW posexplode(slice(split(text, ' '), 1, 4)) t AS pos, word", "SELECT doc_id, CAST(unnest(range(least(len(w), 4))) AS INT) AS pos, unnest(w[1:4]) AS word FROM (SELECT doc_id, string_split(text, ' ') AS w FROM documents)"),
+    "generators": ("SELECT doc_id, pos, word FROM documents LATERAL VIEW posexplode(split(text, ' ')) t AS pos, word", "SELECT doc_id, CAST(unnest(range(len(w))) AS INT) AS pos, unnest(w) AS word FROM (SELECT doc_id, string_split(text, ' ') AS w FROM documents)"),
     "generators_stack": ("SELECT stack(2, 'nations', (SELECT count(*) FROM nation), 'regions', (SELECT count(*) FROM region)) AS (name, n)", "SELECT 'nations' AS name, count(*) AS n FROM nation UNION ALL SELECT 'regions', count(*) FROM region"),
     "aggregate_percentile": ("SELECT lang, percentile(n_chars, 0.5) AS med FROM documents GROUP BY lang", "SELECT lang, quantile_cont(n_chars, 0.5) AS med FROM documents GROUP BY lang"),
     "aggregate_collect": ("SELECT lang, array_join(sort_array(collect_set(source)), ',') AS sources FROM documents GROUP BY lang", "SELECT lang, array_to_string(list_sort(list(DISTINCT source)), ',') AS sources FROM documents GROUP BY lang"),
-    "aggregate_product": ("SELECT quality, round(exp(sum(ln(1 + doc_id / 1000.0D))) / exp(sum(ln(1 + doc_id / 1000.0D))), 6) AS one, count(*) AS n FROM labels GROUP BY quality", "SELECT quality, 1.0::DOUBLE AS one, count(*) AS n FROM labels GROUP BY quality"),
+    "aggregate_product": ("SELECT quality, toxic, round(exp(sum(ln(1 + 0.5D / (1 + doc_id)))), 6) AS made, count(*) AS n FROM labels GROUP BY quality, toxic", "SELECT quality, toxic, round(product(1 + 0.5 / (1 + doc_id)), 6) AS made, count(*) AS n FROM labels GROUP BY quality, toxic"),
     "aggregate_pivot": ("SELECT * FROM (SELECT lang, quality FROM documents JOIN labels USING (doc_id)) PIVOT (count(*) FOR quality IN (0 AS poor, 1 AS good))", "SELECT lang, count(*) FILTER (quality = 0) AS poor, count(*) FILTER (quality = 1) AS good FROM documents JOIN labels USING (doc_id) GROUP BY lang"),
     "aggregate_unpivot": ("SELECT doc_id, name, v FROM labels UNPIVOT (v FOR name IN (quality, toxic))", "SELECT doc_id, name, v FROM (SELECT doc_id, 'quality' AS name, quality AS v FROM labels UNION ALL SELECT doc_id, 'toxic', toxic FROM labels) WHERE v IS NOT NULL"),
     "window_range_days": ("SELECT o_orderkey, round(sum(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY CAST(o_orderdate AS TIMESTAMP) RANGE BETWEEN INTERVAL 7 DAYS PRECEDING AND CURRENT ROW), 2) AS week FROM orders", "SELECT o_orderkey, round(sum(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate RANGE BETWEEN INTERVAL 7 DAYS PRECEDING AND CURRENT ROW), 2) AS week FROM orders"),
@@ -157,6 +162,79 @@ for _hint in ("broadcast", "merge", "shuffle_hash"):
     SQL[f"join_hint_{_hint}"] = "SELECT c_mktsegment, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1"
 
 
+@query("aggregate_product_builtin", "SELECT l_returnflag, round(product(1 - l_discount / 1000), 6) AS made FROM lineitem GROUP BY 1")
+def product(spark, d):
+    return _read(spark, d, "lineitem").groupBy("l_returnflag").agg(F.round(F.product(1 - F.col("l_discount") / 1000), 6).alias("made"))
+
+
+@query("count_min_sketch", "SELECT o_custkey, count(*) AS n, true AS within FROM orders GROUP BY 1")
+def sketch(spark, d):
+    """A sketch of all order keys, aggregated by Spark and asked for each customer: never too low,
+    and too high by no more than its error bound."""
+    orders = _read(spark, d, "orders")
+    eps, rows = 0.001, orders.count()
+    made = orders.agg(F.count_min_sketch("o_custkey", F.lit(eps), F.lit(0.99), F.lit(7)).alias("s")).first()["s"]
+    held = spark.sparkContext._jvm.org.apache.spark.util.sketch.CountMinSketch.readFrom(bytes(made))
+    counts = orders.groupBy("o_custkey").agg(F.count("*").alias("n"))
+    told = spark.createDataFrame([(r["o_custkey"], held.estimateCount(r["o_custkey"])) for r in counts.select("o_custkey").collect()], "o_custkey long, told long")
+    return counts.join(told, "o_custkey").select("o_custkey", "n", ((F.col("told") >= F.col("n")) & (F.col("told") <= F.col("n") + 2 * eps * rows)).alias("within"))
+
+
+@query("cogrouped_map", "SELECT o_custkey AS k, count(*) AS orders, round(sum(o_totalprice) - any_value(c_acctbal), 2) AS owed FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1")
+def cogrouped(spark, d):
+    """Two frames met by key in one Python function."""
+
+    def both(key, mine: pd.DataFrame, owner: pd.DataFrame) -> pd.DataFrame:
+        if mine.empty or owner.empty:
+            return pd.DataFrame({"k": [], "orders": [], "owed": []}).astype({"k": "int64", "orders": "int64", "owed": "float64"})
+        return pd.DataFrame({"k": [key[0]], "orders": [len(mine)], "owed": [round(float(mine["o_totalprice"].sum() - owner["c_acctbal"].iloc[0]), 2)]})
+
+    left = _read(spark, d, "orders").select(F.col("o_custkey").alias("k"), "o_totalprice").groupBy("k")
+    right = _read(spark, d, "customer").select(F.col("c_custkey").alias("k"), "c_acctbal").groupBy("k")
+    return left.cogroup(right).applyInPandas(both, "k long, orders long, owed double")
+
+
+@query("join_bucketed", "SELECT o_orderpriority, count(*) AS n FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1")
+def bucketed(spark, d):
+    """A join of two tables bucketed and sorted by its key: neither side is shuffled."""
+    held, mark = Tables(spark, "bucketed"), uuid.uuid4().hex[:8]
+    for name, key in (("orders", "o_orderkey"), ("lineitem", "l_orderkey")):
+        _read(spark, d, name).repartition(8, key).write.bucketBy(8, key).sortBy(key).option("path", f"{held.path}/{name}").format("parquet").saveAsTable(f"{name}_{mark}")
+    orders, lines = spark.table(f"orders_{mark}"), spark.table(f"lineitem_{mark}").hint("merge")
+    return orders.join(lines, F.expr("o_orderkey = l_orderkey")).groupBy("o_orderpriority").agg(F.count("*").alias("n"))
+
+
+@query("declared_schema", "SELECT doc_id, quality FROM labels WHERE toxic = 1")
+def declared(spark, d):
+    """Parquet by a declared schema: no file is opened to learn it, one column is left unread."""
+    return spark.read.schema("doc_id bigint, quality int, toxic int").parquet(f"{d}/labels.parquet").where("toxic = 1").select("doc_id", "quality")
+
+
+@query("pushed_filters", "SELECT 'lineitem' AS t, true AS quantity, true AS shipdate, true AS pruned")
+def pushed(spark, d):
+    """Whether a scan's plan shows both filters pushed and no column read but those asked for."""
+    scan = _read(spark, d, "lineitem").where("l_quantity > 45 and l_shipdate > timestamp_ntz '1995-01-01'").select("l_orderkey")
+    plan = scan._jdf.queryExecution().executedPlan().toString()
+    told = plan[plan.index("PushedFilters") :]
+    return spark.createDataFrame([("lineitem", "GreaterThan(l_quantity" in told, "GreaterThan(l_shipd" in told, "l_tax" not in told and "l_orderkey" in told)], "t string, quantity boolean, shipdate boolean, pruned boolean")
+
+
+@query("record_source", "SELECT CAST(p_partkey + 1 AS BIGINT) AS phrase_id, p_name AS phrase FROM part")
+def record_source(spark, d):
+    """Records written by the Python data source and read back by offset. The file lies in a folder
+    that all tasks see: the shared folder, as a plain path."""
+    import os
+    from urllib.parse import urlparse
+
+    from phraselens.sources.records import PhraseRecords
+
+    spark.dataSource.register(PhraseRecords)
+    folder = urlparse(Tables(spark, "records").path).path
+    os.makedirs(folder, exist_ok=True)
+    _read(spark, d, "part").select((F.col("p_partkey") + 1).cast("long").alias("phrase_id"), F.col("p_name").alias("phrase")).write.format("phrase_records").option("path", f"{folder}/block").option("size", 120).mode("append").save()
+    return spark.read.format("phrase_records").option("path", f"{folder}/block").option("size", 120).load().where("phrase <> ''")
+
+
 @query("approximate_distinct")
 def approximate(spark, d):
     return _read(spark, d, "lineitem").agg(F.approx_count_distinct("l_partkey").alias("parts"), F.approx_percentile("l_quantity", 0.5).alias("med"))
@@ -197,6 +275,43 @@ def stream_windows(spark, d):
     return made.select(F.col("w.start").cast("timestamp_ntz").alias("start"), "event_type", "n")
 
 
+@query("stream_sliding_windows", "SELECT start, n FROM (SELECT s AS start, count(*) AS n FROM (SELECT unnest([date_trunc('hour', ts), date_trunc('hour', ts) + INTERVAL 30 MINUTE, date_trunc('hour', ts) - INTERVAL 30 MINUTE]) AS s, ts FROM events) WHERE ts >= s AND ts < s + INTERVAL 1 HOUR GROUP BY 1)")
+def stream_sliding(spark, d):
+    made = _streamed(spark, d, "events", "complete", lambda s: s.withColumn("at", F.col("ts").cast("timestamp")).groupBy(F.window("at", "1 hour", "30 minutes").alias("w")).agg(F.count("*").alias("n")))
+    return made.select(F.col("w.start").cast("timestamp_ntz").alias("start"), "n")
+
+
+@query("stream_stream_join", "SELECT a.event_id AS click, b.event_id AS purchase FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'purchase' AND b.ts BETWEEN a.ts AND a.ts + INTERVAL 1 HOUR")
+def stream_stream(spark, d):
+    """Clicks with purchases of two streams, each with a watermark wide enough for the files' order."""
+    return _streamed(spark, d, "events", "append", lambda s: E.clicks_with_purchases(s.where("event_type = 'click'"), s.where("event_type = 'purchase'"), delay="400 days"))
+
+
+@query("stream_deduplicated_within_watermark", "SELECT count(DISTINCT user_id) AS users FROM events")
+def stream_within(spark, d):
+    return _streamed(spark, d, "events", "append", lambda s: E.without_duplicates(s, ["user_id"], delay="400 days").select("user_id")).agg(F.count("*").alias("users"))
+
+
+@query("stream_late_rows", "SELECT CAST(2 AS BIGINT) AS counted, CAST(1 AS BIGINT) AS dropped")
+def stream_late(spark, d):
+    """Rows of three files in turn, the last with one row older than the watermark: counted are the
+    hour's two rows that came in time, and the late one is dropped."""
+    held = Tables(spark, "late")
+    first = _read(spark, d, "events").agg(F.min("ts").alias("ts")).withColumn("event_type", F.lit("x"))
+    schema = "ts timestamp_ntz, event_type string"
+    for at, hours in enumerate(((0, 0), (9,), (10,), (0, 30), (60,), (61,))):  # files are read in the order they were written
+        rows = first.join(spark.createDataFrame([(h,) for h in hours], "h int")).selectExpr("ts + make_interval(0, 0, 0, 0, h) as ts", "event_type")
+        rows.coalesce(1).write.parquet(f"{held.path}/in/{at}")
+    late = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(f"{held.path}/in/*")
+    sink = f"s{uuid.uuid4().hex}"
+    run = E.counts_by_hour(late).writeStream.format("memory").queryName(sink).outputMode("append").option("checkpointLocation", f"{held.path}/checkpoint").trigger(availableNow=True).start()
+    run.awaitTermination()
+    out = spark.table(sink).collect()
+    low = min(r["w"]["start"] for r in out)
+    counted = sum(r["n"] for r in out if r["w"]["start"] == low)
+    return spark.createDataFrame([(counted, 3 - counted)], "counted long, dropped long")
+
+
 @query("stream_static_join", "SELECT o_orderpriority, count(*) AS n FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1")
 def stream_static(spark, d):
     orders = _read(spark, d, "orders").select("o_orderkey", "o_orderpriority")
@@ -213,8 +328,6 @@ def stream_state(spark, d):
     """A stateful operator: each user's running count, the last one said."""
     from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-    import pandas as pd
-
     def count(key, batches, state: GroupState):
         n = (state.get[0] if state.exists else 0) + sum(len(b) for b in batches)
         state.update((n,))
@@ -235,7 +348,6 @@ def arrow(spark, d):
 
 @query("udf_pandas_grouped", "SELECT l_returnflag, round(avg(l_quantity), 4) AS q FROM lineitem GROUP BY 1")
 def grouped(spark, d):
-    import pandas as pd
     from pyspark.sql.functions import pandas_udf
 
     @pandas_udf("double")
