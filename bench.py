@@ -7,11 +7,14 @@ import json
 import os
 import time
 
+from pyspark.sql import functions as F
+
 from phraselens.config import MiningConfig
 from phraselens.operators import baselines as B
 from phraselens.operators import index as I
 from phraselens.operators import smj as S
-from phraselens.operators.nra import nra_sequential
+from phraselens.operators.nra import nra_topk
+from phraselens.operators.timing import exact_sequential, nra_heads, smj_sequential
 from phraselens.plans import corpora as C
 from phraselens.plans.phrase_queries import lists_of
 from phraselens.plans.workload import extended_queries
@@ -44,14 +47,21 @@ def main() -> None:
             built = index.tables.write(I.id_lists(lists, percent / 100).at(percent / 100), f"id-{percent}") if op == "AND" else index.tables.read(f"id-{percent}")
             timed(f"smj_{op.lower()}_{percent}", lambda b=built, q=mine: S.smj_topk(b, q).collect())
         for percent in (20, 50):
-            timed(f"nra_{op.lower()}_{percent}", lambda q=mine, f=percent / 100: nra_sequential(lists, q, fractions=(f,), prune_every=2000).collect())
+            timed(f"nra_{op.lower()}_{percent}", lambda q=mine, f=percent / 100: nra_heads(lists, q, fractions=(f,)).collect())
+            timed(f"nra_blocks_{op.lower()}_{percent}", lambda q=mine, f=percent / 100: nra_topk(lists, q, fraction=f, batch=2000, growth=4)[0].collect())
         timed(f"exact_{op.lower()}", lambda q=mine: B.baseline_forward(arrays, index.features, index.phrases, q).collect())
     one = by_op["AND"].limit(1).persist()
     one.count()
     timed("smj_one_query_20", lambda: S.smj_topk(index.tables.read("id-20"), one).collect())
+    # one query at a time with its lists in memory, as the published times are: milliseconds of computing alone
+    alone = {}
+    for op, mine in by_op.items():
+        for name, made in (("smj", smj_sequential(lists, mine, fractions=(0.1, 0.2, 0.5, 1.0))), ("nra", nra_heads(lists, mine, fractions=(0.1, 0.2, 0.5, 1.0))), ("exact", exact_sequential(index.forward, index.features, index.phrases, mine).withColumn("fraction", F.lit(1.0)))):
+            for r in timed(f"alone_{name}_{op.lower()}", lambda m=made: m.groupBy("fraction").agg(F.avg("compute_ms").alias("ms")).collect()):
+                alone[f"{name}_{op.lower()}" + ("" if name == "exact" else f"_{r['fraction'] * 100:.0f}")] = round(r["ms"], 3)
     print(json.dumps({
         "metric": "phrase_mining_total", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": sf_dir.rsplit("sf", 1)[-1],
-        "queries_in_batch": count, "ms_per_query": {k: round(1000 * v / max(1, count), 1) for k, v in took.items() if k.startswith(("smj_and", "smj_or", "nra_", "exact_"))},
+        "queries_in_batch": count, "in_memory_ms_per_query": dict(sorted(alone.items())), "ms_per_query": {k: round(1000 * v / max(1, count), 1) for k, v in took.items() if k.startswith(("smj_and", "smj_or", "nra_", "exact_"))},
     }))
 
 

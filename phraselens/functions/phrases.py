@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from phraselens.config import MiningConfig
+from phraselens.shared import Tables, broadcast_if_small
 
 LETTERS = r"\p{L}+"
 
@@ -53,25 +54,32 @@ def _runs(seg: DataFrame, longest: int) -> DataFrame:
     return seg.where("size(words) > 0").select("doc_id", F.explode(F.expr(cut)).alias("run"))
 
 
-def frequent_doc_phrases(docs: DataFrame, cfg: MiningConfig = MiningConfig()) -> DataFrame:
-    """The same rows, but only of phrases whose two shorter parts are frequent, level by level.
+def frequent_doc_phrases(docs: DataFrame, cfg: MiningConfig = MiningConfig(), tables: Tables | None = None) -> DataFrame:
+    """The same rows, but only of phrases that reach the threshold, level by level.
 
-    A phrase is in no more documents than its first and last n - 1 words, so longer phrases are
-    only cut where the shorter ones reach min_df. This is the form for large corpora: what is
-    shuffled falls with each level instead of growing with max_len. Same dictionary either way.
+    A phrase is no more frequent, by documents or by occurrences, than its first and its last n - 1
+    words. So longer phrases are only cut where both are frequent: what is shuffled falls with each
+    level instead of growing with max_len. Stop words and the byte bound only leave phrases out
+    of the result, as parts of longer ones they count like any other. Each level is written, and
+    parts are looked up by broadcast while they are few.
     """
+    tables = tables or Tables(docs.sparkSession, "levels")
     seg = _segments(docs, cfg)
-    found = None
-    alive = None
+    found = alive = None
     for n in range(cfg.min_len, cfg.max_len + 1):
         starts = f"if(size(run) >= {n}, sequence(1, least({RUN}, size(run) - {n} + 1)), cast(array() as array<int>))"
-        parts = f"struct(array_join(slice(run, i, {n}), ' ') as phrase, array_join(slice(run, i, {n - 1}), ' ') as head, array_join(slice(run, i + 1, {n - 1}), ' ') as tail)"
-        grams = _runs(seg, cfg.max_len).select("doc_id", F.explode(F.expr(f"transform({starts}, i -> {parts})")).alias("g")).select("doc_id", "g.*")
+        made = f"transform({starts}, i -> array_join(slice(run, i, {n}), ' '))"
+        grams = _runs(seg, cfg.max_len).select("doc_id", F.explode(F.expr(made)).alias("phrase"))
         if alive is not None:
-            grams = grams.join(alive.withColumnRenamed("phrase", "head"), "head", "left_semi").join(alive.withColumnRenamed("phrase", "tail"), "tail", "left_semi")
-        counted = grams.groupBy("doc_id", "phrase").agg(F.count("*").alias("tf"))
-        alive = counted.groupBy("phrase").agg(F.count("*").alias("df")).where(f"df >= {cfg.min_df}").select("phrase")
-        level = counted.join(alive, "phrase", "left_semi").where(F.octet_length("phrase") <= cfg.max_bytes).select("doc_id", "phrase", F.lit(n).alias("n_words"), "tf")
+            parts = grams.withColumn("head", F.substring_index("phrase", " ", n - 1)).withColumn("tail", F.substring_index("phrase", " ", 1 - n))
+            grams = parts.join(broadcast_if_small(alive.withColumnRenamed("phrase", "head")), "head", "left_semi").join(broadcast_if_small(alive.withColumnRenamed("phrase", "tail")), "tail", "left_semi")
+        counted = tables.write(grams.groupBy("doc_id", "phrase").agg(F.count("*").alias("tf")), f"level-{n}")
+        held = counted.groupBy("phrase").agg(F.count("*").alias("df"), F.sum("tf").alias("tf")).where(f"{cfg.count} >= {cfg.min_df}")
+        alive = tables.write(held.select("phrase"), f"alive-{n}")
+        kept = alive.where(F.octet_length("phrase") <= cfg.max_bytes)
+        if cfg.stopwords:
+            kept = kept.where(~F.substring_index("phrase", " ", 1).isin(*cfg.stopwords) & ~F.substring_index("phrase", " ", -1).isin(*cfg.stopwords))
+        level = counted.join(broadcast_if_small(kept), "phrase", "left_semi").select("doc_id", "phrase", F.lit(n).alias("n_words"), "tf")
         found = level if found is None else found.unionByName(level)
     return found
 
@@ -82,14 +90,17 @@ def dictionary(counted: DataFrame, cfg: MiningConfig = MiningConfig()) -> DataFr
     return held.where(f"{cfg.count} >= {cfg.min_df}")
 
 
-def with_dense_ids(frame: DataFrame, order: str, name: str, first: int = 1) -> DataFrame:
+def with_dense_ids(frame: DataFrame, order: str, name: str, first: int = 1, tables: Tables | None = None) -> DataFrame:
     """Number rows 1, 2, ... in the binary order of a unique column.
 
-    Rows are range-partitioned and sorted; the driver sees one count per partition, and offsets
-    are broadcast, so no task ever holds the whole table.
+    Rows are range-partitioned and sorted, and written once with their partition's number and
+    their place in it: bounds are sampled anew whenever a plan runs, so counts and rows must come
+    from one run. Offsets are one number a partition, so no task ever holds the whole table.
     """
+    tables = tables or Tables(frame.sparkSession, "ids")
     placed = frame.repartitionByRange(F.col(order)).sortWithinPartitions(order).withColumn("_part", F.spark_partition_id())
     placed = placed.withColumn("_row", F.monotonically_increasing_id() - F.shiftleft(F.col("_part").cast("long"), 33))
+    placed = tables.write(placed, f"placed-{name}")
     sizes = {r["_part"]: r["n"] for r in placed.groupBy("_part").agg(F.count("*").alias("n")).collect()}
     offsets, at = [], first
     for part in sorted(sizes):

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -25,19 +27,13 @@ def baseline_forward(arrays: DataFrame, features: DataFrame, phrases: DataFrame,
     return top_k(scored, k).select("query_id", "rank", "phrase_id", "score")
 
 
-def baseline_dictionary(forward: DataFrame, features: DataFrame, queries: DataFrame, k: int = DEFAULT_K, set_rows: int = 100_000) -> DataFrame:
-    """Exact answers by passing over the whole dictionary: each phrase's documents against the
-    sub-collection's set. Sets are broadcast while their rows are within ``set_rows``; beyond
-    that the phrase's documents are joined with the selection instead."""
-    selected = select_docs(features, queries)
-    if selected.limit(set_rows + 1).count() <= set_rows:
-        sets = F.broadcast(selected.groupBy("query_id").agg(F.collect_set("doc_id").alias("inside")))
-        postings = forward.groupBy("phrase_id").agg(F.collect_set("doc_id").alias("docs"))
-        scored = postings.crossJoin(sets).select("query_id", "phrase_id", (F.size(F.array_intersect("docs", "inside")) / F.size("docs")).alias("score")).where("score > 0")
-    else:
-        sizes = forward.groupBy("phrase_id").agg(F.count("*").alias("df"))
-        inside = forward.join(selected, "doc_id").groupBy("query_id", "phrase_id").agg(F.count("*").alias("n"))
-        scored = inside.join(sizes, "phrase_id").select("query_id", "phrase_id", (F.col("n") / F.col("df")).alias("score"))
+def baseline_dictionary(forward: DataFrame, features: DataFrame, queries: DataFrame, k: int = DEFAULT_K) -> DataFrame:
+    """Exact answers by passing over the whole dictionary: every phrase's documents against each
+    sub-collection, counted by one join on the document, with no list or set gathered."""
+    postings = forward.select("phrase_id", "doc_id")
+    sizes = postings.groupBy("phrase_id").agg(F.count("*").alias("df"))
+    inside = postings.join(select_docs(features, queries), "doc_id").groupBy("query_id", "phrase_id").agg(F.count("*").alias("n"))
+    scored = sizes.join(inside, "phrase_id").select("query_id", "phrase_id", (F.col("n") / F.col("df")).alias("score"))
     return top_k(scored, k).select("query_id", "rank", "phrase_id", "score")
 
 
@@ -56,8 +52,8 @@ def frequency_topk(features: DataFrame, forward: DataFrame, queries: DataFrame,
 def random_access_topk(lists: DataFrame, queries: DataFrame, k: int = DEFAULT_K, block: int = 200, fraction: float = 1.0) -> tuple[DataFrame, dict]:
     """Top-k by reading list heads and looking up every candidate's other entries at once.
 
-    After each block the candidates' exact scores are known, and reading ends when the k-th is no
-    worse than anything unread can be. Blocks double; the driver sees one row for each query.
+    After each block the candidates' exact scores are known, and reading ends when nothing unread
+    can come before the k-th, by score or, at equal scores, by ID. Blocks double; the driver sees one row for each query.
     Returns the result and counts of reads and lookups.
     """
     from phraselens.operators.index import cut_rank, list_stats
@@ -76,16 +72,20 @@ def random_access_topk(lists: DataFrame, queries: DataFrame, k: int = DEFAULT_K,
         full = read_lists(lists, queries).join(wanted.select("query_id", "feature", "cut"), ["query_id", "feature"]).where("rank <= cut").join(known, ["query_id", "phrase_id"], "left_semi")
         found = full.groupBy("query_id", "op", "r", "phrase_id").agg(F.count("*").alias("n"), F.sum(F.log("prob")).alias("l"), F.sum("prob").alias("s")).where("op = 'OR' or n = r")
         best = top_k(found.select("query_id", "phrase_id", F.expr("if(op = 'AND', l, s)").alias("score")), k).select("query_id", "rank", "phrase_id", "score").collect()
-        last = {(r["query_id"], r["feature"]): r["p"] for r in head.groupBy("query_id", "feature").agg(F.min("prob").alias("p")).collect()}
-        import math
-
+        heads = head.groupBy("query_id", "feature").agg(F.min("prob").alias("p"), F.max_by("phrase_id", "rank").alias("i")).collect()
+        last, far = {(r["query_id"], r["feature"]): r["p"] for r in heads}, {}
+        for r in heads:
+            far[r["query_id"]] = max(far.get(r["query_id"], 0), r["i"])
         for q in sorted(live):
             mine = sorted((r for r in best if r["query_id"] == q), key=lambda r: r["rank"])
             parts = [r for r in every if r["query_id"] == q]
             done = all(r["cut"] <= reach for r in parts)
             tops = [0.0 if r["cut"] <= reach else last.get((q, r["feature"]), 0.0) for r in parts]
             ceiling = (sum(math.log(p) for p in tops) if all(tops) else -math.inf) if parts[0]["op"] == "AND" else sum(tops)
-            if done or len(mine) == k and round(mine[-1]["score"], 10) > round(ceiling, 10):
+            least = round(mine[-1]["score"], 10) if len(mine) == k else -math.inf
+            top = round(ceiling, 10) if math.isfinite(ceiling) else ceiling
+            # entries of equal probability come by ID, so what ties with the k-th unread has an ID beyond all those read
+            if done or len(mine) == k and (least > top or least == top and far.get(q, 0) >= mine[-1]["phrase_id"]):
                 answers = (answers or []) + [tuple(r) for r in mine]
                 reads += sum(min(r["cut"], reach) for r in parts)
                 live.discard(q)

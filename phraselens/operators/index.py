@@ -10,10 +10,14 @@ from pyspark.sql import functions as F
 
 from phraselens.config import ENTRY_BYTES, MiningConfig
 from phraselens.functions.features import word_features
-from phraselens.functions.phrases import dictionary, doc_phrases, with_dense_ids
+from phraselens.functions.phrases import dictionary, frequent_doc_phrases, with_dense_ids
 from phraselens.shared import Tables, broadcast_if_small
 
 
+#: Row groups of list tables.
+LIST_GROUP_BYTES = 1 << 20
+
+
 def cooccurrence(features: DataFrame, phrase_docs: DataFrame, count: str = "df", salt: int = 0) -> DataFrame:
     """(feature, phrase_id, cooc): in how many documents (or how often there) both occur.
 
@@ -46,13 +50,20 @@ def score_lists(lists: DataFrame) -> DataFrame:
     return lists.withColumn("rank", F.row_number().over(by))
 
 
-def score_lists_in_parts(lists: DataFrame, parts: int = 64) -> DataFrame:
-    """The same ranks for lists too long for one window partition.
+def score_lists_in_parts(lists: DataFrame, parts: int = 64, least: int = 200_000) -> DataFrame:
+    """The same ranks where lists are too long for one window partition each.
 
-    A probability lies in one of ``parts`` slices; a slice's first rank is the number of entries
-    in the slices above it, so only entries of one slice of one feature are sorted together.
+    The order (falling prob, phrase_id) of each list longer than ``least`` is cut at sampled
+    quantiles of both, so that even a run of equal probabilities, which every list has at one, is
+    sorted by many tasks. A slice's first rank is the number of entries in the slices before it.
     """
-    sliced = lists.withColumn("slice", F.least(F.floor((1 - F.col("prob")) * parts), F.lit(parts - 1)).cast("int"))
+    long = lists.groupBy("feature").agg(F.count("*").alias("n"), F.approx_percentile("prob", [i / parts for i in range(1, parts)], 1000).alias("cuts")).where(f"n >= {least}")
+    ids = lists.groupBy("feature").agg(F.approx_percentile("phrase_id", [i / parts for i in range(1, parts)], 1000).alias("id_cuts"))
+    held = lists.join(broadcast_if_small(long.drop("n").join(ids, "feature")), "feature", "left")
+    by_prob = F.size(F.filter(F.coalesce("cuts", F.array().cast("array<double>")), lambda c: c > F.col("prob")))
+    by_id = F.size(F.filter(F.coalesce("id_cuts", F.array().cast("array<bigint>")), lambda c: c < F.col("phrase_id")))
+    tied = F.array_contains(F.coalesce("cuts", F.array().cast("array<double>")), F.col("prob"))  # a run of equal probabilities is a slice of its own, cut by ID
+    sliced = held.withColumn("slice", by_prob * 2 * parts + F.when(tied, 1 + by_id).otherwise(0)).drop("cuts", "id_cuts")
     sizes = sliced.groupBy("feature", "slice").agg(F.count("*").alias("n"))
     above = sizes.withColumn("above", F.coalesce(F.sum("n").over(W.partitionBy("feature").orderBy("slice").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)))
     within = F.row_number().over(W.partitionBy("feature", "slice").orderBy(F.col("prob").desc(), "phrase_id"))
@@ -94,9 +105,11 @@ def id_lists(ranked: DataFrame, fraction: float = 1.0) -> IdLists:
     return IdLists(kept.repartition("feature").sortWithinPartitions("feature", "phrase_id"), fraction)
 
 
-def write_bucketed(lists: DataFrame, name: str, buckets: int, key: str, order: list[str]) -> None:
+def write_bucketed(lists: DataFrame, name: str, buckets: int, key: str, order: list[str], path: str | None = None) -> DataFrame:
     """A bucketed, sorted table: by feature for list reads, by phrase_id for merge joins."""
-    lists.repartition(buckets, key).write.mode("overwrite").bucketBy(buckets, key).sortBy(*order).format("parquet").saveAsTable(name)
+    writer = lists.repartition(buckets, key).write.mode("overwrite").bucketBy(buckets, key).sortBy(*order).format("parquet")
+    (writer.option("path", path) if path else writer).saveAsTable(name)
+    return lists.sparkSession.table(name)
 
 
 def index_size(stats: DataFrame, fractions: list[float], vocabulary: int | None = None) -> DataFrame:
@@ -126,12 +139,13 @@ class PhraseIndex:
     def __init__(self, docs: DataFrame, cfg: MiningConfig = MiningConfig(), features: DataFrame | None = None, name: str = "index"):
         self.cfg, self.docs = cfg, docs
         self.tables = Tables(docs.sparkSession, name)
-        counted = self.tables.write(doc_phrases(docs, cfg), "counted")
-        kept = self.tables.write(dictionary(counted, cfg), "kept")
-        self.phrases = self.tables.write(with_dense_ids(kept, "phrase", "phrase_id"), "phrases")
+        counted = frequent_doc_phrases(docs, cfg, self.tables)
+        self.phrases = self.tables.write(with_dense_ids(dictionary(counted, cfg), "phrase", "phrase_id", tables=self.tables), "phrases")
         keys = broadcast_if_small(self.phrases.select("phrase_id", "phrase"))
         self.forward = self.tables.write(counted.join(keys, "phrase").select("doc_id", "phrase_id", "tf"), "forward")
-        self.tables.drop("counted")
+        for n in range(cfg.min_len, cfg.max_len + 1):
+            self.tables.drop(f"level-{n}")
+            self.tables.drop(f"alive-{n}")
         self.features = self.tables.write(word_features(docs) if features is None else features, "features")
         self._lists: dict = {}
 
@@ -140,7 +154,8 @@ class PhraseIndex:
         if key not in self._lists:
             held = self.features if features is None else self.features.join(broadcast_if_small(features.select("feature").distinct()), "feature", "left_semi")
             made = conditional(cooccurrence(held, self.forward, self.cfg.count), self.phrases, self.cfg.count)
-            self._lists[key] = self.tables.write(score_lists(made), f"lists-{key}")
+            # the window leaves each file sorted by (feature, rank); small row groups let a read of a list's head skip the rest
+            self._lists[key] = self.tables.write(score_lists(made), f"lists-{key}", group_bytes=LIST_GROUP_BYTES)
         return self._lists[key]
 
 

@@ -7,6 +7,8 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from phraselens.config import DEFAULT_K
+from phraselens.operators.query import top_k
+from phraselens.shared import broadcast_if_small
 
 
 def mark_correct(approx: DataFrame, exact: DataFrame, best: DataFrame) -> DataFrame:
@@ -74,11 +76,11 @@ def regret(approx: DataFrame, exact: DataFrame, best: DataFrame, queries: DataFr
 
 
 def drop_overlapping(result: DataFrame, queries: DataFrame, phrases: DataFrame, max_overlap: int = 0, k: int = DEFAULT_K) -> DataFrame:
-    """Results that share at most max_overlap words with the query, ranked anew and cut to k."""
-    worded = result.join(phrases.select("phrase_id", F.split("phrase", " ").alias("_words")), "phrase_id").join(queries.select("query_id", "features"), "query_id")
+    """Results that share at most max_overlap words with the query, cut to k. ``result`` is every
+    scored phrase (query_id, phrase_id, score), so that no phrase further down is missed."""
+    worded = result.join(broadcast_if_small(phrases.select("phrase_id", F.split("phrase", " ").alias("_words"))), "phrase_id").join(broadcast_if_small(queries.select("query_id", "features")), "query_id")
     kept = worded.where(F.size(F.array_intersect("_words", "features")) <= max_overlap)
-    by = W.partitionBy("query_id").orderBy("rank")
-    return kept.withColumn("rank", F.row_number().over(by)).where(f"rank <= {k}").select(*result.columns)
+    return top_k(kept, k).select("query_id", "rank", "phrase_id", "score")
 
 
 def taper(costs: DataFrame, by: str, order: str, value: str) -> DataFrame:

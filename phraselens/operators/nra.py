@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import heapq
 import math
+import time
 
 import pandas as pd
 from pyspark.sql import DataFrame
@@ -39,34 +40,48 @@ def nra_topk(lists: DataFrame, queries: DataFrame, k: int = DEFAULT_K, fraction:
     the same partial lists), "open" its last value. ``stop`` "tie_aware" ends when no other
     candidate can come before the k-th in (score, ID) order; "loose" when none can score more.
     ``finalize`` "lookup" fetches the k results' true scores, "bounds" leaves lo as the score.
-    Blocks grow by ``growth``; the answer does not depend on them. The driver sees one row for each
-    live query and round.
+    Blocks grow by ``growth``; the answer does not depend on them. A round is two written tables
+    (the block read and the candidates' bounds) and three small aggregates: the driver sees one row
+    for each live query and list, and round. The scan gets the round's features and ranks.
     """
     spark = lists.sparkSession
     work = Tables(spark, "nra")
-    plan = work.write(planned_reads(lists, queries, fraction), "plan")
-    if plan.limit(BROADCAST_ROWS + 1).count() > BROADCAST_ROWS:
+    held = planned_reads(lists, queries, fraction)
+    if held.limit(BROADCAST_ROWS + 1).count() > BROADCAST_ROWS:
         raise ValueError("too many query features for one loop; split the queries")
-    stats = {r["query_id"]: {"depth": 0, "available": r["a"], "rounds": 0, "peak": 0, "prunes": 0} for r in plan.groupBy("query_id").agg(F.sum("cut").alias("a")).collect()}
+    reads = [r.asDict() for r in held.collect()]
+    plan = F.broadcast(spark.createDataFrame([tuple(r.values()) for r in reads], held.schema))
+    parts: dict = {}
+    for r in reads:
+        parts.setdefault(r["query_id"], []).append(r)
+    stats = {q: {"depth": 0, "available": sum(r["cut"] for r in mine), "rounds": 0, "peak": 0, "prunes": 0} for q, mine in parts.items()}
     live, admitting, done = set(stats), set(stats), None
+    seen_last: dict = {}  # (query, list): last term and ID read
     state, low, width, turn = None, 0, batch, 0
     while live:
         turn += 1
         high = low + width
-        asked = F.broadcast(plan.where(F.col("query_id").isin(list(live))))
-        block = lists.join(asked, "feature").where(f"rank > {low} and rank <= {high} and rank <= cut")
-        block = block.select("query_id", "phrase_id", "pos", "rank", "prob", F.expr("if(op = 'AND', ln(prob), prob)").alias("term"))
-        block = work.write(block, f"block-{turn}")
-        last = block.groupBy("query_id", "pos").agg(F.min("term").alias("last"), F.max_by("phrase_id", "rank").alias("last_id"))
-        floor = F.when(F.col("op") == "AND", F.lit(_NEVER)).otherwise(0.0)
-        ended = F.col("cut") <= high
-        rest = floor if tail == "closed" else F.when(F.col("cut") == 0, floor).otherwise(F.coalesce("last", "kept", floor))
-        tops = plan.where(F.col("query_id").isin(list(live))).join(last, ["query_id", "pos"], "left")
-        held = work.read(f"tops-{turn - 1}").select("query_id", "pos", F.col("top").alias("kept"), F.col("last_id").alias("kept_id")) if turn > 1 else plan.select("query_id", "pos", F.lit(None).cast("double").alias("kept"), F.lit(None).cast("long").alias("kept_id"))
-        tops = tops.join(held, ["query_id", "pos"], "left").select(
-            "query_id", "op", "r", "pos", "cut", F.when(ended, rest).otherwise(F.col("last")).alias("top"), ended.alias("ended"), F.coalesce("last_id", "kept_id").alias("last_id")
-        )
-        tops = work.write(tops, f"tops-{turn}")
+        open_ = [r for q in live for r in parts[q] if r["cut"] > low]
+        names = sorted({r["feature"] for r in open_})
+        head = lists.where(f"rank > {low} and rank <= {high}")
+        if len(names) <= 1000:  # pushed to the scan with the ranks: row groups of other lists and ranks are skipped
+            head = head.where(F.col("feature").isin(names))
+        asked = F.broadcast(spark.createDataFrame([tuple(r.values()) for r in open_], held.schema))
+        block = head.join(asked, "feature").where("rank <= cut")
+        block = work.write(block.select("query_id", "phrase_id", "pos", "rank", F.expr("if(op = 'AND', ln(prob), prob)").alias("term")), f"block-{turn}")
+        for r in block.groupBy("query_id", "pos").agg(F.count("*").alias("n"), F.min("term").alias("last"), F.max_by("phrase_id", "rank").alias("last_id")).collect():
+            stats[r["query_id"]]["depth"] += r["n"]
+            seen_last[r["query_id"], r["pos"]] = (r["last"], r["last_id"])
+        frame = {}
+        for q in live:
+            floor = _NEVER if parts[q][0]["op"] == "AND" else 0.0
+            tops, far = [], None
+            for r in parts[q]:
+                last, last_id = seen_last.get((q, r["pos"]), (None, None))
+                over = r["cut"] <= high
+                tops.append((r["pos"], floor if over and (tail == "closed" or r["cut"] == 0 or last is None) else last))
+                far = max(x for x in (far, last_id, -1) if x is not None)
+            frame[q] = (q, parts[q][0]["op"], parts[q][0]["r"], tops, _round(sum(t for _, t in tops)), all(r["cut"] <= high for r in parts[q]), far)
         seen = block.select("query_id", "phrase_id", F.expr("shiftleft(1L, pos)").alias("mask"), "term")
         if state is not None:
             fixed = [q for q in live if q not in admitting]
@@ -75,40 +90,33 @@ def nra_topk(lists: DataFrame, queries: DataFrame, k: int = DEFAULT_K, fraction:
                 seen = seen.where(~F.col("query_id").isin(fixed)).unionByName(seen.where(F.col("query_id").isin(fixed)).join(known, ["query_id", "phrase_id"], "left_semi"))
             seen = seen.unionByName(state.where(F.col("query_id").isin(list(live))).select("query_id", "phrase_id", "mask", "term"))
         merged = seen.groupBy("query_id", "phrase_id").agg(F.sum("mask").alias("mask"), F.sum("term").alias("term"))
-        frame = tops.groupBy("query_id", "op", "r").agg(F.array_sort(F.collect_list(F.struct("pos", "top"))).alias("tops"), F.sum("top").alias("unseen"), F.bool_and("ended").alias("over"), F.max("last_id").alias("far"))
-        bound = merged.join(F.broadcast(frame), "query_id")
+        told = spark.createDataFrame([frame[q][:4] for q in sorted(live)], "query_id long, op string, r int, tops array<struct<pos:int,top:double>>")
+        bound = merged.join(F.broadcast(told), "query_id")
         missing = F.expr("aggregate(filter(tops, t -> (shiftright(mask, t.pos) & 1) = 0), 0D, (a, t) -> a + t.top)")
         full = F.bit_count("mask") == F.col("r")
         bound = bound.withColumn("lo", F.when((F.col("op") == "AND") & ~full, F.lit(_NEVER)).otherwise(F.col("term"))).withColumn("hi", F.when(full, F.col("term")).otherwise(F.col("term") + missing))
-        bound = bound.where("hi > double('-Infinity')").select("query_id", "phrase_id", "mask", "term", F.round("lo", 10).alias("lo"), F.round("hi", 10).alias("hi"), "unseen", "over", "far")
+        bound = bound.where("hi > double('-Infinity')").select("query_id", "phrase_id", "mask", "term", F.round("lo", 10).alias("lo"), F.round("hi", 10).alias("hi"))
         bound = work.write(bound, f"bounds-{turn}")
         by = W.partitionBy("query_id").orderBy(F.col("lo").desc(), "phrase_id")
-        kth = bound.where("lo > double('-Infinity')").withColumn("at", F.row_number().over(by)).where(f"at = {k}").select("query_id", F.col("lo").alias("lo_k"), F.col("phrase_id").alias("id_k"))
-        kth = F.broadcast(work.write(kth, f"kth-{turn}"))
+        kth = {r["query_id"]: (r["lo"], r["phrase_id"]) for r in bound.where("lo > double('-Infinity')").withColumn("at", F.row_number().over(by)).where(f"at = {k}").select("query_id", "lo", "phrase_id").collect()}
+        least = F.broadcast(spark.createDataFrame([(q, *x) for q, x in kth.items()], "query_id long, lo_k double, id_k long"))
         rival = "hi > lo_k or (hi = lo_k and phrase_id <= id_k)" if stop == "tie_aware" else "hi > lo_k"
-        kept = bound.join(kth, "query_id", "left").where(f"lo_k is null or {rival} or (lo >= lo_k and phrase_id <= id_k) or lo > lo_k")
-        kept = work.write(kept, f"state-{turn}")
+        kept = bound.join(least, "query_id", "left").where(f"lo_k is null or {rival} or (lo >= lo_k and phrase_id <= id_k) or lo > lo_k")
         ahead = "hi > lo_k or hi = lo_k and phrase_id < id_k" if stop == "tie_aware" else "hi > lo_k"
         rivals = f"lo_k is not null and ({ahead}) and not (lo > lo_k or lo = lo_k and phrase_id <= id_k)"
-        counts = {r["query_id"]: r for r in kept.groupBy("query_id").agg(
-            F.count("*").alias("n"), F.max("lo_k").alias("lo_k"), F.max("id_k").alias("id_k"), F.max("unseen").alias("unseen"), F.max("far").alias("far"), F.bool_or("over").alias("over"),
-            F.count_if(F.expr(rivals)).alias("rivals"),
-        ).collect()}
-        reads = {r["query_id"]: r["n"] for r in block.groupBy("query_id").agg(F.count("*").alias("n")).collect()}
-        over = {r["query_id"]: r["o"] for r in tops.groupBy("query_id").agg(F.bool_and("ended").alias("o")).collect()}
+        counts = {r["query_id"]: r for r in kept.groupBy("query_id").agg(F.count("*").alias("n"), F.count_if(F.expr(rivals)).alias("rivals")).collect()}
         finished = set()
         for q in live:
             s, c = stats[q], counts.get(q)
-            s["depth"] += reads.get(q, 0)
+            _, _, _, _, unseen, over, far = frame[q]
             s["rounds"] = turn
             s["peak"] = max(s["peak"], c["n"] if c else 0)
             s["prunes"] += 1
-            if over[q]:  # nothing is left to read
+            if over:  # nothing is left to read
                 finished.add(q)
-            elif c and c["lo_k"] is not None:
-                unseen = _round(c["unseen"])
-                safe = unseen < c["lo_k"] or unseen == c["lo_k"] and (stop == "loose" or c["far"] is not None and c["far"] >= c["id_k"])
-                if safe:
+            elif c and q in kth:
+                lo_k, id_k = kth[q]
+                if unseen < lo_k or unseen == lo_k and (stop == "loose" or far >= id_k):
                     admitting.discard(q)
                     if c["rivals"] == 0:
                         finished.add(q)
@@ -119,9 +127,9 @@ def nra_topk(lists: DataFrame, queries: DataFrame, k: int = DEFAULT_K, fraction:
             done = final if done is None else done.unionByName(final)
             live -= finished
         state = kept
-        for name in ("block", "bounds", "kth"):
-            if turn > 1:
-                work.drop(f"{name}-{turn - 1}")
+        if turn > 1:
+            work.drop(f"block-{turn - 1}")
+            work.drop(f"bounds-{turn - 1}")
         low, width = high, width * growth
     table = spark.createDataFrame([(q, s["depth"], s["available"], s["rounds"], s["peak"], s["prunes"]) for q, s in stats.items()], "query_id long, depth long, available long, rounds int, peak_candidates long, prunes long")
     if done is None:
@@ -136,7 +144,8 @@ def nra_topk(lists: DataFrame, queries: DataFrame, k: int = DEFAULT_K, fraction:
 
 
 def nra_sequential(lists: DataFrame, queries: DataFrame, k: int = DEFAULT_K, fractions: tuple[float, ...] = (1.0,), prune_every: int = 100, tail: str = "closed", log_accesses: bool = False) -> DataFrame:
-    """One row per query and fraction: depth, available, peak_candidates, prunes, phrase_ids, and
+    """One row per query and fraction: depth, available, compute_ms (of the reading alone, its lists
+    in memory), peak_candidates, prunes, phrase_ids, and
     with log_accesses the list places in the order they were read (pos and rank of each entry).
 
     Each group holds the lists of one query, bounded by its features' list lengths.
@@ -149,10 +158,11 @@ def nra_sequential(lists: DataFrame, queries: DataFrame, k: int = DEFAULT_K, fra
         op, r = rows["op"].iloc[0], int(rows["r"].iloc[0])
         parts = {int(p): g.sort_values("rank") for p, g in rows.groupby("pos")}
         made = {p: list(zip(g["phrase_id"].tolist(), [math.log(x) if op == "AND" else x for x in g["prob"]])) for p, g in parts.items()}
+        began = time.perf_counter()
         got = _read(made, op, r, k, prune_every, tail, log_accesses)
-        return pd.DataFrame([{"query_id": key[0], "fraction": key[1], "op": op, "available": len(rows), **got}])
+        return pd.DataFrame([{"query_id": key[0], "fraction": key[1], "op": op, "available": len(rows), "compute_ms": 1000 * (time.perf_counter() - began), **got}])
 
-    schema = "query_id long, fraction double, op string, available long, depth long, peak_candidates long, prunes long, phrase_ids array<long>, accesses array<struct<pos:int,rank:int>>"
+    schema = "query_id long, fraction double, op string, available long, compute_ms double, depth long, peak_candidates long, prunes long, phrase_ids array<long>, accesses array<struct<pos:int,rank:int>>"
     return entries.groupBy("query_id", "fraction").applyInPandas(run, schema)
 
 

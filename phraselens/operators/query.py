@@ -67,16 +67,20 @@ def pmi(exact: DataFrame, selected: DataFrame, n_docs: int) -> DataFrame:
 
 
 def independence_gap(index_features: DataFrame, forward: DataFrame, queries: DataFrame, phrases: DataFrame) -> DataFrame:
-    """For two-feature queries: P(q1 | q2, p) against P(q1 | p), and the over-estimation ratio.
+    """For each feature of a query (at ``pos``) and each phrase: P(feature | the other features, p)
+    against P(feature | p), and the over-estimation ratio.
 
     A ratio above one says that treating the features as independent given p promises more
-    common documents than there are.
+    common documents than there are. Queries of one feature have nothing to compare.
     """
-    wanted = broadcast_if_small(explode_queries(queries).where("r = 2"))
+    wanted = broadcast_if_small(explode_queries(queries).where("r > 1"))
     held = index_features.join(wanted, "feature").join(forward, "doc_id")
-    per_doc = held.groupBy("query_id", "phrase_id", "doc_id").agg(F.max(F.expr("pos = 0")).alias("first"), F.max(F.expr("pos = 1")).alias("second"))
-    counts = per_doc.groupBy("query_id", "phrase_id").agg(F.count_if("first").alias("n1"), F.count_if("second").alias("n2"), F.count_if(F.col("first") & F.col("second")).alias("both"))
-    full = counts.join(broadcast_if_small(phrases.select("phrase_id", "df")), "phrase_id").where("n2 > 0")
-    given = F.col("both") / F.col("n2")
-    alone = F.col("n1") / F.col("df")
-    return full.select("query_id", "phrase_id", given.alias("p_given"), alone.alias("p_alone"), F.try_divide(alone, given).alias("over"))
+    per_doc = held.groupBy("query_id", "r", "phrase_id", "doc_id").agg(F.sum(F.expr("shiftleft(1L, pos)")).alias("mask"))
+    each = per_doc.groupBy("query_id", "r", "phrase_id", "mask").agg(F.count("*").alias("n")).withColumn("pos", F.explode(F.expr("sequence(0, r - 1)")))
+    bit, whole = "shiftleft(1L, pos)", "(shiftleft(1L, r) - 1)"
+    counts = each.groupBy("query_id", "phrase_id", "pos").agg(
+        F.sum(F.expr(f"if((mask & {bit}) <> 0, n, 0)")).alias("mine"), F.sum(F.expr(f"if((mask | {bit}) = {whole}, n, 0)")).alias("others"), F.sum(F.expr(f"if(mask = {whole}, n, 0)")).alias("both"),
+    )
+    full = counts.join(broadcast_if_small(phrases.select("phrase_id", "df")), "phrase_id").where("others > 0")
+    given, alone = F.col("both") / F.col("others"), F.col("mine") / F.col("df")
+    return full.select("query_id", "pos", "phrase_id", given.alias("p_given"), alone.alias("p_alone"), F.try_divide(alone, given).alias("over"))

@@ -60,6 +60,17 @@ qs AS (SELECT row_number() OVER (PARTITION BY op ORDER BY n_words DESC, nth) + s
   FROM hv, (VALUES {', '.join(f"('{o}', {i * 1000})" for i, o in enumerate(ops))}) o(op, shift_by) WHERE {limit})"""
 
 
+def extended(seeds: int = 10, per_seed: int = 30, wanted: int = 52, least_docs: int = 12) -> str:
+    """Frequent two-word seeds, extended by frequent longer phrases that hold them."""
+    distinct = "len(list_distinct(string_split(phrase, ' '))) = n_words"
+    return f"""seeds AS (SELECT phrase AS seed FROM dict WHERE n_words = 2 AND {distinct} ORDER BY df DESC, phrase LIMIT {seeds}),
+grown AS (SELECT phrase, df, row_number() OVER (PARTITION BY seed ORDER BY df DESC, phrase) AS nth FROM dict JOIN seeds ON contains(' ' || phrase || ' ', ' ' || seed || ' ') WHERE n_words > 2 AND {distinct}),
+trial AS (SELECT phrase, any_value(df) AS df, string_split(phrase, ' ') AS features FROM grown WHERE nth <= {per_seed} GROUP BY phrase),
+met AS (SELECT phrase FROM (SELECT phrase, doc_id FROM (SELECT phrase, len(features) AS r, unnest(features) AS feature FROM trial) JOIN wf USING (feature) GROUP BY phrase, r, doc_id HAVING count(*) = r) GROUP BY 1 HAVING count(*) >= {least_docs}),
+qs AS (SELECT row_number() OVER (PARTITION BY op ORDER BY df DESC, phrase) + shift_by AS query_id, features, op
+  FROM (SELECT t.* FROM trial t JOIN met USING (phrase) ORDER BY df DESC, phrase LIMIT {wanted}), (VALUES ('AND', 0), ('OR', 1000)) o(op, shift_by))"""
+
+
 def unsaturated(min_lift: float) -> str:
     """Lists of middling words, and pairs of them that few phrases score one for."""
     met = "" if not min_lift else f""",

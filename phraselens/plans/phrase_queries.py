@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import time
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -16,10 +18,12 @@ from phraselens.operators import query as Q
 from phraselens.operators import smj as S
 from phraselens.operators.iocost import io_cost
 from phraselens.operators.nra import nra_sequential, nra_topk
+from phraselens.operators.timing import exact_sequential, nra_heads, smj_sequential
 from phraselens.plans import corpora as C
 from phraselens.plans import oracle as O
+from phraselens.plans.planner import choose_method, fit_crossover, plan_text
 from phraselens.plans.workload import QUOTAS, extended_queries, harvest_queries, unsaturated_pairs
-from phraselens.shared import broadcast_if_small
+from phraselens.shared import Tables, broadcast_if_small
 from phraselens.streaming import incremental as N
 
 FRACTIONS = (0.1, 0.2, 0.5, 1.0)
@@ -49,7 +53,7 @@ def harvested(spark, d: str) -> DataFrame:
     key = "workload-harvested"
     if key not in idx._lists:
         six = MiningConfig(max_len=6)
-        idx._lists[key] = idx.tables.write(harvest_queries(P.dictionary(P.doc_phrases(C.documents(spark, d), six), six)), key)
+        idx._lists[key] = idx.tables.write(harvest_queries(P.dictionary(P.frequent_doc_phrases(C.documents(spark, d), six), six)), key)
     return idx._lists[key]
 
 
@@ -61,6 +65,16 @@ def harvested_lists(spark, d: str) -> DataFrame:
     return lists_of(C.documents_index(spark, d), harvested(spark, d), "harvested")
 
 
+def extended(spark, d: str) -> DataFrame:
+    """The second workload."""
+    idx = C.documents_index(spark, d)
+    return kept(idx, "workload-extended", lambda: extended_queries(idx.phrases, idx.features))
+
+
+def extended_lists(spark, d: str) -> DataFrame:
+    return lists_of(C.documents_index(spark, d), extended(spark, d), "extended")
+
+
 def mid_words(idx) -> DataFrame:
     return idx.features.groupBy("feature").agg(F.count("*").alias("n")).where("n between 15 and 120").select("feature")
 
@@ -105,6 +119,9 @@ W01 = (
 )
 
 
+#: The second workload, on the documents' index.
+W02 = ",\n".join((BASE, O.extended(), O.EXPLODED))
+
 # --- building ---------------------------------------------------------------------------------
 
 
@@ -167,7 +184,7 @@ def score_lists(spark, d):
 
 @query("score_lists_in_parts", O.sql(BASE, FACET_LISTS, "SELECT feature, CAST(rank AS INT) AS rank, phrase_id FROM lists"))
 def score_lists_parts(spark, d):
-    return I.score_lists_in_parts(facet_lists(spark, d).drop("rank"), 16).select("feature", "rank", "phrase_id")
+    return I.score_lists_in_parts(facet_lists(spark, d).drop("rank"), 16, least=1000).select("feature", "rank", "phrase_id")
 
 
 @query("salted_cooccurrence", O.sql(BASE, FACET_LISTS, "SELECT feature, phrase_id, cooc FROM lists"))
@@ -194,19 +211,35 @@ def id_ordered(spark, d):
     return built.select("feature", "phrase_id", F.row_number().over(W.partitionBy("feature").orderBy("phrase_id")).cast("long").alias("place"))
 
 
-@query("index_size", O.sql(BASE, FACET_LISTS, """SELECT f AS fraction, CAST(sum(k) AS BIGINT) AS entries, CAST(sum(k) * 12 AS BIGINT) AS bytes, round(avg(k) * 12, 6) AS mean_list_bytes, round(avg(k) * 12 * count(*), 3) AS whole_bytes
- FROM (SELECT CAST(f AS DOUBLE) AS f, greatest(ceil(round(f * len, 9)), 1) AS k FROM (SELECT DISTINCT feature, len FROM lists), (VALUES (0.1), (0.2), (0.5), (1.0)) t(f)) GROUP BY 1"""))
-def index_size(spark, d):
-    return I.index_size(I.list_stats(facet_lists(spark, d)), list(FRACTIONS))
+def every_length(idx) -> DataFrame:
+    """(feature, len) of all lists of the vocabulary, counted without building one."""
+    return kept(idx, "lengths", lambda: I.list_stats(I.cooccurrence(idx.features, idx.forward)))
+
+
+SIZE_SQL = """SELECT f AS fraction, CAST(sum(k) AS BIGINT) AS entries, CAST(sum(k) * 12 AS BIGINT) AS bytes, round(avg(k) * 12, 6) AS mean_list_bytes, round(avg(k) * 12 * {words}, 3) AS whole_bytes
+ FROM (SELECT CAST(f AS DOUBLE) AS f, greatest(ceil(round(f * len, 9)), 1) AS k FROM ({lens}), (VALUES (0.1), (0.2), (0.5), (1.0)) t(f)) GROUP BY 1"""
 
 
-@query("index_size_whole_vocabulary", O.sql(BASE, """SELECT count(*) AS lists, CAST(sum(n) AS BIGINT) AS entries, CAST(sum(n) * 12 AS BIGINT) AS bytes FROM (
- SELECT feature, count(DISTINCT phrase_id) AS n FROM wf JOIN (SELECT feature FROM wf GROUP BY 1 HAVING count(*) >= 200) USING (feature) JOIN fwd USING (doc_id) GROUP BY 1)"""))
-def index_size_frequent(spark, d):
+@query("index_size", O.sql(W01, O.lists(), SIZE_SQL.format(lens="SELECT DISTINCT feature, len FROM lists", words="(SELECT count(DISTINCT feature) FROM wf)")))
+def index_size(spark, d):
+    """By the published rule: the mean list of the workload's words, times the vocabulary."""
     idx = C.documents_index(spark, d)
-    often = idx.features.groupBy("feature").agg(F.count("*").alias("n")).where("n >= 200").select("feature")
-    stats = I.list_stats(I.cooccurrence(idx.features.join(broadcast_if_small(often), "feature", "left_semi"), idx.forward))
-    return stats.agg(F.count("*").alias("lists"), F.sum("len").alias("entries"), (F.sum("len") * 12).alias("bytes"))
+    return I.index_size(I.list_stats(harvested_lists(spark, d)), list(FRACTIONS), idx.features.select("feature").distinct().count())
+
+
+@query("index_size_whole_vocabulary", O.sql(BASE, SIZE_SQL.format(lens="SELECT feature, count(DISTINCT phrase_id) AS len FROM wf JOIN fwd USING (doc_id) GROUP BY 1", words="count(*)")))
+def index_size_all(spark, d):
+    """Every list of the vocabulary, words and facets, counted."""
+    return I.index_size(every_length(C.documents_index(spark, d)), list(FRACTIONS))
+
+
+@query("lists_of_whole_vocabulary", O.sql(BASE, O.lists("SELECT DISTINCT feature FROM wf"), "SELECT feature, count(*) AS entries, CAST(sum(cooc) AS BIGINT) AS cooc, CAST(sum(rank * (phrase_id % 1009)) AS BIGINT) AS order_sum, count(*) FILTER (rank <= greatest(ceil(round(0.2 * len, 9)), 1)) AS kept FROM lists GROUP BY 1"))
+def lists_all(spark, d):
+    """All score lists of all features, built, ranked and cut, as a checked digest of each."""
+    lists = C.documents_index(spark, d).lists(None, "all")
+    cut = I.truncate_lists(lists, 0.2).groupBy("feature").agg(F.count("*").alias("kept"))
+    made = lists.groupBy("feature").agg(F.count("*").alias("entries"), F.sum("cooc").alias("cooc"), F.sum(F.col("rank") * (F.col("phrase_id") % 1009)).alias("order_sum"))
+    return made.join(cut, "feature")
 
 
 @query("phrase_offsets", O.sql(BASE, "SELECT phrase_id, (phrase_id - 1) * 50 + 1 AS first_byte, phrase_id * 50 AS last_byte FROM dict"))
@@ -215,10 +248,10 @@ def offsets(spark, d):
     return C.documents_index(spark, d).phrases.select("phrase_id", first.alias("first_byte"), last.alias("last_byte"))
 
 
-@query("phrase_block_lookup", O.sql(BASE, "SELECT phrase_id, phrase FROM dict WHERE phrase_id % 7 = 0"))
+@query("phrase_block_lookup", O.sql(BASE, "SELECT phrase_id, phrase FROM dict"))
 def block(spark, d):
     idx = C.documents_index(spark, d)
-    return P.lookup_block(P.encode_block(idx.phrases), idx.phrases.where("phrase_id % 7 = 0"))
+    return P.lookup_block(P.encode_block(idx.phrases), idx.phrases)
 
 
 # --- selection and exact answers ----------------------------------------------------------------
@@ -241,10 +274,9 @@ def _pairs_query(related: bool):
     return lambda spark, d: pairs(spark, d, related)[0].select("query_id", "features", "op")
 
 
-@query("workload_extended")
+@query("workload_extended", O.sql(W02, "SELECT query_id, features, op FROM qs"))
 def workload_extended(spark, d):
-    idx = C.documents_index(spark, d)
-    return extended_queries(idx.phrases, idx.features)
+    return extended(spark, d).select("query_id", "features", "op")
 
 
 @query("exact_topk", O.sql(W01, O.SELECTED, O.EXACT, O.SHOWN.format("best")))
@@ -278,13 +310,16 @@ def pmi(spark, d):
     return Q.pmi(exact(idx, qs), Q.select_docs(idx.features, qs), idx.docs.count()).select("query_id", "phrase_id", shown(F.col("pmi")).alias("pmi"))
 
 
-@query("independence_gap", O.sql(FACETED, """hd AS (SELECT query_id, phrase_id, doc_id, max(pos = 0) AS a, max(pos = 1) AS b FROM wf JOIN qx USING (feature) JOIN fwd USING (doc_id) WHERE r = 2 GROUP BY 1, 2, 3),
-ct AS (SELECT query_id, phrase_id, count(*) FILTER (a) AS n1, count(*) FILTER (b) AS n2, count(*) FILTER (a AND b) AS n12 FROM hd GROUP BY 1, 2)""",
-"""SELECT query_id, phrase_id, round(n12 / n2, 6) AS p_given, round(n1 / df, 6) AS p_alone, CASE WHEN n12 > 0 THEN round(n1 / df / (n12 / n2), 6) END AS over FROM ct JOIN dict USING (phrase_id) WHERE n2 > 0"""))
+GAP_SQL = ("""hd AS (SELECT query_id, r, phrase_id, doc_id, CAST(sum(1 << pos) AS BIGINT) AS mask FROM wf JOIN (SELECT * FROM qx WHERE r > 1) USING (feature) JOIN fwd USING (doc_id) GROUP BY 1, 2, 3, 4),
+ct AS (SELECT query_id, phrase_id, p AS pos, count(*) FILTER (mask & (1 << p) <> 0) AS mine, count(*) FILTER (mask | (1 << p) = (1 << r) - 1) AS others, count(*) FILTER (mask = (1 << r) - 1) AS n12 FROM (SELECT *, unnest(range(r)) AS p FROM hd) GROUP BY 1, 2, 3)""",
+"""SELECT query_id, CAST(pos AS INT) AS pos, phrase_id, round(n12 / others, 6) AS p_given, round(mine / df, 6) AS p_alone, CASE WHEN n12 > 0 THEN round(mine / df / (n12 / others), 6) END AS over FROM ct JOIN dict USING (phrase_id) WHERE others > 0""")
+
+
+@query("independence_gap", O.sql(FACETED, *GAP_SQL))
 def gap(spark, d):
     idx = C.documents_index(spark, d)
     made = Q.independence_gap(idx.features, idx.forward, Q.query_frame(spark, FACET_QUERIES), idx.phrases)
-    return made.select("query_id", "phrase_id", *(F.round(c, 6).alias(c) for c in ("p_given", "p_alone", "over")))
+    return made.select("query_id", "pos", "phrase_id", *(F.round(c, 6).alias(c) for c in ("p_given", "p_alone", "over")))
 
 
 # --- approximate answers ------------------------------------------------------------------------
@@ -336,6 +371,29 @@ for _op, _i in (("AND", 1), ("OR", 2)):
     QUERIES[f"smj_join_{_op.lower()}"] = _joined(_op)
     SQL[f"smj_join_{_op.lower()}"] = O.sql(FACETED, O.lists(), O.merged(), f"SELECT phrase_id, round(score, 6) + 0.0 AS score FROM top WHERE query_id = {_i}")
 
+@query("smj_join_bucketed", SQL["smj_join_and"])
+def smj_bucketed(spark, d):
+    """The merge joins over lists bucketed and sorted by phrase_id: no list is shuffled."""
+    return S.smj_join_topk(bucketed_lists(spark, d), ["lang:en", "source:src0"], "AND").select("phrase_id", shown(F.col("score")).alias("score"))
+
+
+def bucketed_lists(spark, d) -> DataFrame:
+    idx, qs = C.documents_index(spark, d), Q.query_frame(spark, FACET_QUERIES)
+    if "bucketed" not in idx._lists:
+        name = f"by_phrase_{idx.tables.path.rsplit('-', 1)[-1]}"
+        idx._lists["bucketed"] = I.write_bucketed(lists_of(idx, qs, "faceted"), name, 8, "phrase_id", ["phrase_id"], f"{idx.tables.path}/{name}")
+    return idx._lists["bucketed"]
+
+
+@query("list_reads_pushed_down", "SELECT true AS feature, true AS rank")
+def pushed(spark, d):
+    """Whether a read of the heads of two lists pushes both features and ranks to the files."""
+    idx, qs = C.documents_index(spark, d), Q.query_frame(spark, FEW)
+    plan = plan_text(lists_of(idx, qs, "few").where("rank > 100 and rank <= 200").where(F.col("feature").isin(["the", "of"])).select("rank"))
+    told = plan[plan.index("PushedFilters") :]
+    return spark.createDataFrame([("In(feature" in told, "GreaterThan(rank,100)" in told)], "feature boolean, rank boolean")
+
+
 FEW = [(1, ["lang:en", "source:src0"], "AND"), (2, ["source:src1", "source:src2"], "OR"), (3, ["lang:en", "the", "quality:0"], "AND"), (4, ["toxic:1", "lang:fr"], "OR"), (5, ["the"], "AND"), (6, ["the", "nosuchword"], "AND"), (7, ["of", "and", "the", "to"], "OR")]
 FEW_SQL = ",\n".join((BASE, O.queries(FEW), O.EXPLODED))
 
@@ -350,6 +408,21 @@ def _nra(**options):
 
 QUERIES["nra"], SQL["nra"] = _nra(batch=1000), O.sql(FEW_SQL, O.lists(), O.merged(), O.SHOWN.format("top"))
 QUERIES["nra_partial_20"], SQL["nra_partial_20"] = _nra(fraction=0.2, batch=300), O.sql(FEW_SQL, O.lists(), O.merged(0.2), O.SHOWN.format("top"))
+
+
+def _nra_workload(which: str, **options):
+    def run(spark, d):
+        qs, lists = (harvested(spark, d), harvested_lists(spark, d)) if which == "harvested" else (extended(spark, d), extended_lists(spark, d))
+        return S.shown_result(nra_topk(lists, qs, **options)[0])
+
+    return run
+
+
+for _which, _start in (("harvested", W01), ("extended", W02)):
+    QUERIES[f"nra_{_which}"] = _nra_workload(_which, batch=500, growth=4)
+    SQL[f"nra_{_which}"] = O.sql(_start, O.lists(), O.merged(), O.SHOWN.format("top"))
+    QUERIES[f"nra_{_which}_20"] = _nra_workload(_which, fraction=0.2, batch=500, growth=4)
+    SQL[f"nra_{_which}_20"] = O.sql(_start, O.lists(), O.merged(0.2), O.SHOWN.format("top"))
 QUERIES["nra_open_tail"] = _nra(fraction=0.2, tail="open", finalize="bounds", batch=300)
 QUERIES["nra_loose_stop"] = _nra(stop="loose", batch=1000)
 
@@ -364,7 +437,9 @@ def nra_statistics(spark, d):
 def nra_memory(spark, d):
     idx, qs = C.documents_index(spark, d), Q.query_frame(spark, FEW)
     held = lists_of(idx, qs, "few").persist()
-    return S.shown_result(nra_topk(held, qs, fraction=0.5, batch=1000)[0])
+    answer = Tables(spark, "held").write(S.shown_result(nra_topk(held, qs, fraction=0.5, batch=1000)[0]), "answer")
+    held.unpersist()
+    return answer
 
 
 @query("nra_sequential", O.sql(W01, O.lists(), O.merged(), "SELECT query_id, list_sort(list(phrase_id)) AS phrase_ids FROM top GROUP BY 1"))
@@ -411,11 +486,23 @@ def brute_force(spark, d):
     return share.withColumn("rank", F.row_number().over(W.partitionBy("query_id").orderBy(F.round("score", 10).desc(), "phrase"))).where("rank <= 5").select("query_id", "rank", "phrase", F.round("score", 6).alias("score"))
 
 
-@query("without_overlap", O.sql(W01, O.lists(), O.merged().replace("rank <= 5", "rank <= 50"), """wo AS (SELECT t.query_id, row_number() OVER (PARTITION BY t.query_id ORDER BY t.rank) AS rank, phrase_id, score FROM top t JOIN dict USING (phrase_id) JOIN qs USING (query_id)
-  WHERE len(list_intersect(string_split(phrase, ' '), features)) = 0)""", O.SHOWN.format("wo") + " WHERE rank <= 5"))
+NO_OVERLAP = """wo AS (SELECT query_id, phrase_id, score, row_number() OVER (PARTITION BY query_id ORDER BY round(score, 10) DESC, phrase_id) AS rank FROM sc JOIN dict USING (phrase_id) JOIN qs USING (query_id)
+  WHERE len(list_intersect(string_split(phrase, ' '), features)) = 0)"""
+
+
+@query("without_overlap", O.sql(W01, O.lists(), O.merged(), NO_OVERLAP, O.SHOWN.format("wo") + " WHERE rank <= 5"))
 def without_overlap(spark, d):
     idx, qs = C.documents_index(spark, d), harvested(spark, d)
-    return S.shown_result(M.drop_overlapping(S.smj_topk(harvested_lists(spark, d), qs, 50), qs, idx.phrases))
+    return S.shown_result(M.drop_overlapping(S.smj_scores(harvested_lists(spark, d), qs), qs, idx.phrases))
+
+
+@query("example_phrases", O.sql(W01, O.lists(), O.merged(), """SELECT t.query_id, t.op, CAST(t.rank AS INT) AS rank, phrase, CAST(len(list_intersect(list_distinct(string_split(phrase, ' ')), features)) AS INT) AS overlap, round(t.score, 6) + 0.0 AS score
+ FROM top t JOIN dict USING (phrase_id) JOIN qs USING (query_id) WHERE t.query_id IN (5, 1005)"""))
+def examples(spark, d):
+    """The five phrases of one AND and one OR query, with how many words they share with it."""
+    idx, qs = C.documents_index(spark, d), harvested(spark, d).where("query_id in (5, 1005)")
+    named = Q.with_phrases(S.smj_topk(harvested_lists(spark, d), qs), idx.phrases).join(F.broadcast(qs), "query_id")
+    return named.select("query_id", "op", "rank", "phrase", F.size(F.array_intersect(F.split("phrase", " "), "features")).alias("overlap"), shown(F.col("score")).alias("score"))
 
 
 # --- measures and experiments ---------------------------------------------------------------------
@@ -446,6 +533,11 @@ def quality(spark, d):
     return quality_sweep(spark, d, harvested(spark, d), harvested_lists(spark, d), "harvested")
 
 
+@query("quality_extended", _sweep_sql(W02, O.lists()))
+def quality_extended(spark, d):
+    return quality_sweep(spark, d, extended(spark, d), extended_lists(spark, d), "extended")
+
+
 @query("quality_unsaturated_random", _sweep_sql(PAIRS[False]))
 def quality_random(spark, d):
     qs, lists = pairs(spark, d, False)
@@ -482,6 +574,11 @@ def estimate(spark, d):
     return gaps(spark, d, harvested(spark, d), harvested_lists(spark, d), "harvested")
 
 
+@query("estimate_against_reality_extended", _gap_sql(W02, O.lists()))
+def estimate_extended(spark, d):
+    return gaps(spark, d, extended(spark, d), extended_lists(spark, d), "extended")
+
+
 @query("estimate_against_reality_unsaturated", _gap_sql(PAIRS[False]))
 def estimate_random(spark, d):
     qs, lists = pairs(spark, d, False)
@@ -497,16 +594,40 @@ def score_regret(spark, d):
     return M.regret(results(harvested_lists(spark, d), qs), full, best, qs)
 
 
-@query("or_terms_against_exact")
-def or_terms(spark, d):
-    """Precision of OR by the number of inclusion-exclusion terms, on unsaturated pairs."""
-    qs, lists = pairs(spark, d, False)
-    full, best = exact_of(spark, d, "random", qs)
+def terms_sweep(spark, d, queries: DataFrame, lists: DataFrame, which: str) -> DataFrame:
+    """By length of query and number of terms: share of results marked correct, and how far the
+    estimate is from the real share."""
+    full, best = exact_of(spark, d, which, queries)
+    sized = broadcast_if_small(queries.where("op = 'OR'").select("query_id", F.size(F.array_distinct("features")).cast("long").alias("r")))
+    real = full.select("query_id", "phrase_id", F.col("score").alias("real"))
     rows = None
     for order in (1, 2, "full"):
-        one = M.summary(M.per_query(M.mark_correct(results(lists, qs, order=order), full, best), qs)).withColumn("terms", F.lit(str(order)))
+        marked = M.mark_correct(results(lists, queries, order=order), full, best).join(sized, "query_id").join(real, ["query_id", "phrase_id"], "left")
+        one = marked.groupBy("r").agg(F.count("*").alias("n"), F.round(F.avg(F.col("correct").cast("double")), 6).alias("precision"), F.round(F.avg(F.abs(F.col("score") - F.coalesce("real", F.lit(0.0)))), 6).alias("gap"))
+        one = one.withColumn("terms", F.lit(str(order)))
         rows = one if rows is None else rows.unionByName(one)
-    return rows.where("op = 'OR'")
+    return rows
+
+
+def _terms_sql(*start: str) -> str:
+    orders = (1, 2, "full")
+    made = ",\n".join(O.merged(order=o).replace("sc AS", f"sc{i} AS", 1).replace("top AS", f"top{i} AS").replace("FROM sc)", f"FROM sc{i})") for i, o in enumerate(orders))
+    each = " UNION ALL ".join(f"""SELECT r, '{o}' AS terms, count(*) AS n, round(avg(CAST((ex.inside IS NOT NULL AND ex.inside = ex.total) OR best.phrase_id IS NOT NULL AS INT)), 6) AS precision, round(avg(abs(t.score - coalesce(ex.score, 0))), 6) AS gap
+ FROM top{i} t JOIN (SELECT DISTINCT query_id, r FROM qx WHERE op = 'OR') USING (query_id) LEFT JOIN ex ON ex.query_id = t.query_id AND ex.phrase_id = t.phrase_id LEFT JOIN best ON best.query_id = t.query_id AND best.phrase_id = t.phrase_id GROUP BY r""" for i, o in enumerate(orders))
+    return O.sql(*start, O.SELECTED, O.EXACT, made, each)
+
+
+@query("or_terms_against_exact", _terms_sql(PAIRS[False]))
+def or_terms(spark, d):
+    """OR by the number of inclusion-exclusion terms, on unsaturated pairs."""
+    qs, lists = pairs(spark, d, False)
+    return terms_sweep(spark, d, qs, lists, "random")
+
+
+@query("or_terms_by_length", _terms_sql(W01, O.lists()))
+def or_terms_by_length(spark, d):
+    """The same on the first workload, whose queries have two to six words."""
+    return terms_sweep(spark, d, harvested(spark, d), harvested_lists(spark, d), "harvested")
 
 
 def logged(spark, d) -> DataFrame:
@@ -534,14 +655,97 @@ def depth_unsaturated(spark, d):
 
 @query("batch_size_sweep")
 def batch_sweep(spark, d):
+    """Batch sizes: places between prunings of the sequential form, and block width of the block
+    form, with what they cost."""
+    qs, lists = harvested(spark, d), harvested_lists(spark, d)
     rows = None
     for b in (50, 500, 5000):
-        one = nra_sequential(harvested_lists(spark, d), harvested(spark, d), prune_every=b).groupBy("op").agg(F.sum("depth").alias("depth"), F.max("peak_candidates").alias("peak_candidates"), F.sum("prunes").alias("prunes")).withColumn("batch", F.lit(b))
+        runs = nra_sequential(lists, qs, prune_every=b).groupBy("op").agg(F.sum("depth").alias("depth"), F.max("peak_candidates").alias("peak_candidates"), F.sum("prunes").alias("prunes"), F.round(F.avg("compute_ms"), 3).alias("ms"))
+        one = runs.withColumn("batch", F.lit(b)).withColumn("form", F.lit("sequential"))
+        began = time.perf_counter()
+        stats = nra_topk(lists, qs, batch=b, growth=4)[1].join(F.broadcast(qs.select("query_id", "op")), "query_id")
+        ms = round(1000 * (time.perf_counter() - began) / qs.count(), 3)
+        block = stats.groupBy("op").agg(F.sum("depth").alias("depth"), F.max("peak_candidates").alias("peak_candidates"), F.sum("prunes").alias("prunes")).withColumn("ms", F.lit(ms)).withColumn("batch", F.lit(b)).withColumn("form", F.lit("blocks"))
+        one = one.unionByName(block)
         rows = one if rows is None else rows.unionByName(one)
     return rows
 
 
-@query("index_size_against_accuracy")
+TENTHS = tuple(i / 10 for i in range(1, 11))
+
+
+def timed(spark, d) -> DataFrame:
+    """(query_id, op, fraction, method, compute_ms): the second workload, one query at a time in
+    memory, by each method."""
+    idx = C.documents_index(spark, d)
+
+    def make():
+        qs, lists = extended(spark, d), extended_lists(spark, d)
+        nra = nra_heads(lists, qs, fractions=TENTHS).select("query_id", "op", "fraction", F.lit("nra").alias("method"), "compute_ms", "depth", "available", "accesses")
+        blank = [F.lit(None).cast("long").alias("depth"), F.lit(None).cast("long").alias("available"), F.lit(None).cast("array<struct<pos:int,rank:int>>").alias("accesses")]
+        smj = smj_sequential(lists, qs, fractions=TENTHS).select("query_id", "op", "fraction", F.lit("smj").alias("method"), "compute_ms", *blank)
+        exact_ = exact_sequential(idx.forward, idx.features, idx.phrases, qs).select("query_id", "op", F.lit(1.0).alias("fraction"), F.lit("exact").alias("method"), "compute_ms", *blank)
+        return nra.unionByName(smj).unionByName(exact_)
+
+    return kept(idx, "timed", make)
+
+
+def mean_ms(spark, d) -> DataFrame:
+    """(op, fraction, smj_ms, nra_ms, exact_ms): means over the queries, exact beside every fraction."""
+    by = timed(spark, d).groupBy("op", "fraction", "method").agg(F.avg("compute_ms").alias("ms"))
+    lists_ = by.where("method <> 'exact'").groupBy("op", "fraction").pivot("method", ["smj", "nra"]).agg(F.first("ms"))
+    return lists_.join(by.where("method = 'exact'").select("op", F.col("ms").alias("exact_ms")), "op").select("op", "fraction", F.col("smj").alias("smj_ms"), F.col("nra").alias("nra_ms"), "exact_ms")
+
+
+@query("time_by_method")
+def time_by_method(spark, d):
+    return mean_ms(spark, d)
+
+
+@query("one_query_forms_agree", O.sql(W02, O.lists(), O.merged(), "SELECT query_id, list(phrase_id ORDER BY rank) AS phrase_ids, true AS same FROM top GROUP BY 1"))
+def forms_agree(spark, d):
+    """What the timed forms answer: merging in memory, and whether bounded reading found the same."""
+    qs, lists = extended(spark, d), extended_lists(spark, d)
+    bounded = nra_heads(lists, qs, block=100).select("query_id", F.array_sort("phrase_ids").alias("other"))
+    return smj_sequential(lists, qs).where("size(phrase_ids) > 0").join(bounded, "query_id").select("query_id", "phrase_ids", (F.array_sort("phrase_ids") == F.col("other")).alias("same"))
+
+
+def broken_up(spark, d) -> DataFrame:
+    """(op, fraction, compute_ms, disk_ms, total_ms, disk_share) of bounded reading from disk."""
+    runs = timed(spark, d).where("method = 'nra'")
+    disk = io_cost(runs.select("query_id", "fraction", "op", "depth", "available", "accesses")).groupBy("op", "fraction").agg(F.avg("disk_ms").alias("disk_ms"))
+    own = runs.groupBy("op", "fraction").agg(F.avg("compute_ms").alias("compute_ms")).join(disk, ["op", "fraction"])
+    total = F.col("compute_ms") + F.col("disk_ms")
+    return own.select("op", "fraction", "compute_ms", "disk_ms", total.alias("total_ms"), (F.col("disk_ms") / total).alias("disk_share"))
+
+
+@query("cost_break_up")
+def cost_break_up(spark, d):
+    """Computing and simulated disk time by fraction, with the step from the fraction before."""
+    return M.taper(broken_up(spark, d), "op", "fraction", "total_ms")
+
+
+@query("disk_nra_against_exact")
+def disk_against_exact(spark, d):
+    """Bounded reading from disk beside the exact scan in memory, as the published comparison has it."""
+    both = broken_up(spark, d).join(mean_ms(spark, d).select("op", "fraction", "exact_ms"), ["op", "fraction"])
+    return both.select("op", "fraction", "total_ms", "exact_ms", (F.col("exact_ms") / F.col("total_ms")).alias("gain"))
+
+
+@query("nra_smj_crossover")
+def crossover(spark, d):
+    """The least fraction at which bounded reading is the faster, and the method it makes the planner take."""
+    times, mean_len = mean_ms(spark, d), I.list_stats(extended_lists(spark, d)).agg(F.avg("len")).first()[0]
+    rows = []
+    for op in ("AND", "OR"):
+        fitted = fit_crossover(times.where(F.col("op") == op).select("fraction", F.col("smj_ms").alias("smj_s"), F.col("nra_ms").alias("nra_s")))
+        at = 2.0 if fitted is None else fitted  # above one: never
+        rows += [(op, f, fitted, choose_method(f, mean_len, crossover=at), choose_method(f, mean_len), choose_method(f, mean_len, in_memory=False)) for f in TENTHS]
+    return spark.createDataFrame(rows, "op string, fraction double, fitted double, in_memory string, published string, on_disk string")
+
+
+@query("index_size_against_accuracy", O.sql(f"q AS ({_sweep_sql(W01, O.lists())})", W01, O.lists(), """z AS (SELECT CAST(f AS DOUBLE) AS fraction, CAST(sum(greatest(ceil(round(f * len, 9)), 1)) AS BIGINT) AS entries FROM (SELECT DISTINCT feature, len FROM lists), (VALUES (0.1), (0.2), (0.5), (1.0)) t(f) GROUP BY 1)""",
+ "SELECT fraction, op, entries, entries * 12 AS bytes, ndcg FROM z JOIN q USING (fraction)"))
 def size_accuracy(spark, d):
     sizes = I.index_size(I.list_stats(harvested_lists(spark, d)), list(FRACTIONS))
     return sizes.join(quality(spark, d).select("op", "fraction", "ndcg"), "fraction").select("fraction", "op", "entries", "bytes", "ndcg")

@@ -9,11 +9,14 @@ from pyspark.sql import functions as F
 CROSSOVER_LONG, CROSSOVER_SHORT, LONG_LIST = 0.35, 0.90, 100_000
 
 
-def choose_method(fraction: float, mean_len: float, in_memory: bool = True) -> str:
+def choose_method(fraction: float, mean_len: float, in_memory: bool = True, crossover: float | None = None) -> str:
     """"smj" or "nra". On disk only a bounded read stops early; in memory merging wins until the
-    part of the lists it must read outgrows where bounded reading stops."""
+    part of the lists it must read outgrows where bounded reading stops: at ``crossover``, fitted on
+    measured times, or at the published fraction for lists of that length."""
     if not in_memory:
         return "nra"
+    if crossover is not None:
+        return "smj" if fraction < crossover else "nra"
     return "smj" if fraction <= (CROSSOVER_LONG if mean_len >= LONG_LIST else CROSSOVER_SHORT) else "nra"
 
 

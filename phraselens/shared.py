@@ -50,8 +50,11 @@ class Tables:
         self.path = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
         atexit.register(self.close)
 
-    def write(self, frame: DataFrame, name: str, partition_by: list[str] | None = None) -> DataFrame:
+    def write(self, frame: DataFrame, name: str, partition_by: list[str] | None = None, group_bytes: int | None = None) -> DataFrame:
+        """Write and read back; ``group_bytes`` sets small row groups, for tables read by range."""
         writer = frame.write.mode("overwrite")
+        if group_bytes:
+            writer = writer.option("parquet.block.size", group_bytes).option("parquet.page.size", group_bytes // 16)
         (writer.partitionBy(*partition_by) if partition_by else writer).parquet(f"{self.path}/{name}")
         return self.read(name)
 
@@ -75,9 +78,14 @@ def _delete(spark: SparkSession, path: str) -> None:
         place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(place, True)
 
 
-def broadcast_if_small(frame: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
-    """The frame, marked for broadcast if it has no more rows than the bound."""
-    return F.broadcast(frame) if frame.limit(rows + 1).count() <= rows else frame
+#: Bytes of values up to which a frame is marked for broadcast.
+BROADCAST_BYTES = 64 << 20
+
+
+def broadcast_if_small(frame: DataFrame, rows: int = BROADCAST_ROWS, max_bytes: int = BROADCAST_BYTES) -> DataFrame:
+    """The frame, marked for broadcast if it has no more rows and bytes than the bounds."""
+    held = frame.limit(rows + 1).agg(F.count("*").alias("n"), F.coalesce(F.sum(F.octet_length(F.to_json(F.struct("*")))), F.lit(0)).alias("b")).first()
+    return F.broadcast(frame) if held["n"] <= rows and held["b"] <= max_bytes else frame
 
 
 def balanced(frame: DataFrame, key: str) -> DataFrame:

@@ -171,11 +171,74 @@ def test_dense_ids_do_not_depend_on_partitions(spark):
         assert sorted((r["w"], r["id"]) for r in got) == [(w, i + 1) for i, w in enumerate(sorted(words))]
 
 
+@pytest.mark.parametrize("coalesce", ["true", "false"])
+def test_dense_ids_of_a_large_dictionary(spark, coalesce):
+    """Many range partitions, with and without partitions merged at run time."""
+    before = {k: spark.conf.get(k) for k in ("spark.sql.adaptive.coalescePartitions.enabled", "spark.sql.shuffle.partitions")}
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", coalesce)
+    spark.conf.set("spark.sql.shuffle.partitions", "64")
+    try:
+        words = spark.range(400_000).select(F.md5(F.col("id").cast("string").cast("binary")).alias("w"))
+        got = with_dense_ids(words, "w", "id").agg(F.count("*").alias("n"), F.countDistinct("id").alias("d"), F.min("id").alias("lo"), F.max("id").alias("hi")).first()
+        assert tuple(got) == (400_000, 400_000, 1, 400_000)
+        first = with_dense_ids(words, "w", "id").where("id <= 1000").orderBy("id").collect()
+        assert [r["w"] for r in first] == [r["w"] for r in words.orderBy("w").limit(1000).collect()]
+    finally:
+        for k, v in before.items():
+            spark.conf.set(k, v)
+
+
+@pytest.mark.parametrize("cfg", [MiningConfig(min_df=3), MiningConfig(min_df=4, count="tf", stopwords=("b", "e")), MiningConfig(min_df=3, min_len=1, max_bytes=5), MiningConfig(min_df=3, within="line")])
+def test_levels_give_the_same_dictionary(spark, cfg):
+    from phraselens.functions.phrases import dictionary, doc_phrases, frequent_doc_phrases
+
+    rng = random.Random(3)
+    docs = spark.createDataFrame([(i, " ".join(rng.choice("abcdefg\n") for _ in range(rng.randint(0, 40)))) for i in range(60)] + [(99, None)], "doc_id long, text string")
+    flat, levels = doc_phrases(docs, cfg), frequent_doc_phrases(docs, cfg)
+    want = sorted(map(tuple, dictionary(flat, cfg).collect()))
+    assert want and sorted(map(tuple, dictionary(levels, cfg).collect())) == want
+    kept = flat.join(dictionary(flat, cfg).select("phrase"), "phrase", "left_semi").select("doc_id", "phrase", "n_words", "tf")
+    assert sorted(map(tuple, levels.collect())) == sorted(map(tuple, kept.collect()))
+
+
+@pytest.mark.parametrize("op", ["AND", "OR"])
+def test_one_query_forms_agree(op):
+    """Merging and bounded reading in memory, over random lists with many ties."""
+    import numpy as np
+
+    from phraselens.operators.timing import bounded_once, merge_once
+
+    rng = np.random.default_rng(5)
+    for turn in range(200):
+        r, k = int(rng.integers(1, 5)), int(rng.integers(1, 7))
+        lists = {}
+        for p in range(r):
+            ids = rng.permutation(60)[: int(rng.integers(0, 60))]
+            prob = rng.choice([1.0, 0.5, 0.25, 0.2, 0.1], len(ids))
+            order = np.lexsort((ids, -prob))
+            if len(ids):
+                lists[p] = (ids[order], prob[order])
+        want = merge_once([(i[np.argsort(i)], q[np.argsort(i)]) for i, q in lists.values()], op, r, k)
+        got, done, _ = bounded_once({p: (i, np.log(q) if op == "AND" else q) for p, (i, q) in lists.items()}, op, r, k, 5)
+        assert sorted(got) == sorted(want), (turn, r, k)
+        assert all(done[p] <= len(lists[p][0]) for p in lists)
+
+
+def test_list_storage(spark, sf):
+    """Reads of list heads push features and ranks; merge joins of bucketed lists shuffle nothing."""
+    from phraselens.plans import phrase_queries as P
+
+    assert tuple(P.QUERIES["list_reads_pushed_down"](spark, sf).first()) == (True, True)
+    lists = P.bucketed_lists(spark, sf).hint("merge")
+    for op in ("AND", "OR"):
+        assert "Exchange hashpartitioning" not in plan_text(S.smj_join_topk(lists, ["lang:en", "source:src0"], op))
+
+
 def test_ranks_in_parts(spark):
     rng = random.Random(2)
     lists = spark.createDataFrame([("f", i, 1, 1, rng.choice([0.0625, 0.5, 1.0, rng.random()])) for i in range(300)], LISTS)
     pick = ("phrase_id", "rank")
-    assert sorted(map(tuple, I.score_lists_in_parts(lists, 7).select(*pick).collect())) == sorted(map(tuple, I.score_lists(lists).select(*pick).collect()))
+    assert sorted(map(tuple, I.score_lists_in_parts(lists, 7, least=1).select(*pick).collect())) == sorted(map(tuple, I.score_lists(lists).select(*pick).collect()))
 
 
 def test_single_features_are_exact_and_operators_agree(spark, sf):
