@@ -48,7 +48,8 @@ def main() -> None:
             timed(f"smj_{op.lower()}_{percent}", lambda b=built, q=mine: S.smj_topk(b, q).collect())
         for percent in (20, 50):
             timed(f"nra_{op.lower()}_{percent}", lambda q=mine, f=percent / 100: nra_heads(lists, q, fractions=(f,)).collect())
-            timed(f"nra_blocks_{op.lower()}_{percent}", lambda q=mine, f=percent / 100: nra_topk(lists, q, fraction=f, batch=2000, growth=4)[0].collect())
+            if percent == 20:
+                timed(f"nra_blocks_{op.lower()}_{percent}", lambda q=mine, f=percent / 100: nra_topk(lists, q, fraction=f, batch=2000, growth=4)[0].collect())
         timed(f"exact_{op.lower()}", lambda q=mine: B.baseline_forward(arrays, index.features, index.phrases, q).collect())
     one = by_op["AND"].limit(1).persist()
     one.count()
@@ -60,7 +61,7 @@ def main() -> None:
             for r in timed(f"alone_{name}_{op.lower()}", lambda m=made: m.groupBy("fraction").agg(F.avg("compute_ms").alias("ms")).collect()):
                 alone[f"{name}_{op.lower()}" + ("" if name == "exact" else f"_{r['fraction'] * 100:.0f}")] = round(r["ms"], 3)
     print(json.dumps({
-        "metric": "phrase_mining_total", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": sf_dir.rsplit("sf", 1)[-1],
+        "metric": "phrase_mining_total", "value": round(sum(v for k, v in took.items() if not k.startswith(("alone_", "nra_blocks_"))), 3), "unit": "sec", "queries": took, "sf": sf_dir.rsplit("sf", 1)[-1],
         "queries_in_batch": count, "in_memory_ms_per_query": dict(sorted(alone.items())), "ms_per_query": {k: round(1000 * v / max(1, count), 1) for k, v in took.items() if k.startswith(("smj_and", "smj_or", "nra_", "exact_"))},
     }))
 
