@@ -12,7 +12,7 @@ from __future__ import annotations
 import numpy as np
 from pyspark.sql import DataFrame
 
-from phraselens.llm.repeats import Bucket, byte_spaces, repeated_spans, without_repeats
+from phraselens.llm.repeats import Bucket, byte_spaces, repeated_spans, window_hashes, without_repeats
 from phraselens.llm.workspace import Workspace
 
 
@@ -35,10 +35,12 @@ def nearest_smaller(values: np.ndarray, between: np.ndarray) -> tuple[np.ndarray
     return at, low
 
 
-def suffix_order(parts: list[np.ndarray], depth: int) -> tuple[np.ndarray, np.ndarray]:
-    """Suffix array of the places that have ``depth`` bytes of their part before them, and common
-    prefixes: entry i is that of the suffixes i - 1 and i in order, counted up to ``depth``."""
-    rows = np.concatenate([np.lib.stride_tricks.sliding_window_view(x, depth) for x in parts])
+def suffix_order(parts: list[np.ndarray], depth: int, starts: list[np.ndarray] | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Suffix array of the places that have ``depth`` bytes of their part before them (or of those
+    in ``starts``), and common prefixes: entry i is that of the suffixes i - 1 and i in order,
+    counted up to ``depth``."""
+    views = [np.lib.stride_tricks.sliding_window_view(x, depth) for x in parts]
+    rows = np.concatenate(views if starts is None else [v[at] for v, at in zip(views, starts)])
     order = np.argsort(rows.view(f"S{depth}").ravel(), kind="stable")
     shared = np.zeros(len(order), np.int64)
     for at in range(1, len(order), 1 << 14):
@@ -63,6 +65,10 @@ def longest_factors(order: np.ndarray, shared: np.ndarray, place: np.ndarray) ->
     return out
 
 
+#: Suffixes sorted together; a larger bucket's are sorted in shares by a hash of their windows.
+SORTED_AT_ONCE = 1 << 17
+
+
 def factor_matcher(window: int, ordered: bool):
     """Matcher over buckets by the longest factors of the suffixes that begin at their windows.
 
@@ -74,12 +80,21 @@ def factor_matcher(window: int, ordered: bool):
         turns = np.argsort(bucket.first, kind="stable")
         parts = [np.frombuffer(bucket.parts[i], np.uint8) for i in turns]
         sizes = np.array([len(x) - window + 1 for x in parts])
-        order, shared = suffix_order(parts, window)
-        if ordered:
-            long = longest_factors(order, shared, np.repeat(bucket.first[turns], sizes)) >= window
-        else:
-            place = np.arange(len(order))
-            long = np.maximum(longest_factors(order, shared, place), longest_factors(order, shared, -place)) >= window
+        total = int(sizes.sum())
+        owner, place = np.repeat(bucket.first[turns], sizes), np.arange(total)
+        long = np.zeros(total, bool)
+        if total <= SORTED_AT_ONCE:
+            shares = [(None, place)]
+        else:  # equal windows are in one share, so a factor of the whole length is found in its share
+            share = np.concatenate([window_hashes(x, window) for x in parts]) % np.uint64(-(-total // SORTED_AT_ONCE))
+            edges = np.cumsum(sizes)[:-1]
+            shares = ((([np.flatnonzero(x) for x in np.split(share == s, edges)]), np.flatnonzero(share == s)) for s in range(int(share.max()) + 1))
+        for starts, mine in shares:
+            order, shared = suffix_order(parts, window, starts)
+            if ordered:
+                long[mine] = longest_factors(order, shared, owner[mine]) >= window
+            else:
+                long[mine] = np.maximum(longest_factors(order, shared, mine), longest_factors(order, shared, -mine)) >= window
         out = [np.zeros(0, bool)] * len(parts)
         for i, hit in zip(turns.tolist(), np.split(long, np.cumsum(sizes)[:-1])):
             out[i] = hit
@@ -88,7 +103,7 @@ def factor_matcher(window: int, ordered: bool):
     return lambda buckets: [of(b) for b in buckets]
 
 
-def remove_repeated_bytes(docs: DataFrame, length: int = 400, id_col: str = "doc_id", text_col: str = "text", keep_first: bool = False, bucket_contexts: int = 1000) -> DataFrame:
+def remove_repeated_bytes(docs: DataFrame, length: int = 400, id_col: str = "doc_id", text_col: str = "text", keep_first: bool = False, bucket_contexts: int = 20_000) -> DataFrame:
     """doc_id, n_units (bytes), n_removed, n_spans, kept (binary), one row per row of docs.
 
     Removes each byte of a ``length``-byte string that also starts at any other place, in the same

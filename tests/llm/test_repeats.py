@@ -56,6 +56,21 @@ def corpus(seed):
     return rows
 
 
+def test_shares_of_a_large_bucket(monkeypatch):
+    """A bucket whose suffixes are sorted in shares gives what one sort gives."""
+    from phraselens.llm import suffix_dedup
+
+    rng = np.random.default_rng(2)
+    parts = [bytes(rng.integers(0, 2, int(n)).astype(np.uint8)) for n in rng.integers(12, 40, 30)]
+    bucket = repeats.Bucket(np.arange(30), rng.integers(0, 9, 30), np.ones(30), np.array([len(x) - 9 for x in parts]), parts)
+    for ordered in (False, True):
+        whole = suffix_dedup.factor_matcher(10, ordered)([bucket])[0]
+        monkeypatch.setattr(suffix_dedup, "SORTED_AT_ONCE", 50)
+        shares = suffix_dedup.factor_matcher(10, ordered)([bucket])[0]
+        monkeypatch.undo()
+        assert [x.tolist() for x in whole] == [x.tolist() for x in shares] and any(x.any() for x in whole)
+
+
 @pytest.mark.parametrize("bucket", [1000, 3, 1])
 def test_bytes_against_plain(spark, bucket):
     rows = corpus(bucket)
