@@ -18,12 +18,13 @@ from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from phraselens.llm.components import connected_components
-from phraselens.llm.workspace import Workspace
+from phraselens.llm.workspace import Workspace, small
 
 SEED = 42
 MAX_BITS = 3
@@ -298,19 +299,19 @@ def similar_forest(sets: list[np.ndarray], similarity: float) -> list[tuple[int,
     return links
 
 
-def measured_links(rows: DataFrame, shingle_words: int, similarity: float) -> DataFrame:
-    """Links (a, b) that connect, within each ``root`` of rows (root, doc_id, text), what all pairs
-    of similar shingle sets connect. The texts of one root meet in one task; of rows that repeat
-    an id there, one is taken, and each task sends one at most."""
+def cell_links(rows: DataFrame, cells: DataFrame, shingle_words: int, similarity: float) -> DataFrame:
+    """Links (a, b) that connect, within each cell of cells (doc_id, cell), what all pairs of similar
+    shingle sets connect; rows are (doc_id, text). Of rows that repeat an id in a cell one is taken,
+    and each task sends one at most."""
 
     def once(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sent: set = set()
         for batch in batches:
-            ids = batch.column(1).to_pylist()
+            ids = list(zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()))
             yield batch.filter(pa.array([not (x in sent or sent.add(x)) for x in ids], pa.bool_()))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        open_root, held_ids, held = None, [], []
+        open_cell, held_ids, held = None, [], []
 
         def close():
             found = similar_forest(held, similarity) if len(held) > 1 else []
@@ -318,23 +319,63 @@ def measured_links(rows: DataFrame, shingle_words: int, similarity: float) -> Da
             return pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in ends], ["a", "b"])
 
         for batch in batches:
-            for root, doc_id, text in zip(*(batch.column(k) for k in range(3))):
-                root, doc_id = root.as_py(), doc_id.as_py()
-                if root != open_root:
+            for cell, doc_id, text in zip(*(batch.column(k) for k in range(3))):
+                cell, doc_id = cell.as_py(), doc_id.as_py()
+                if cell != open_cell:
                     if held:
                         yield close()
-                    open_root, held_ids, held = root, [], []
+                    open_cell, held_ids, held = cell, [], []
                 if not held_ids or held_ids[-1] != doc_id:
                     held_ids.append(doc_id)
                     held.append(np.unique(shingle_hashes(word_hashes(text.as_py()), shingle_words)))
         if held:
             yield close()
 
-    sent = rows.select("root", "doc_id", "text").mapInArrow(once, "root long, doc_id long, text binary")
-    return sent.repartition("root").sortWithinPartitions("root", "doc_id").mapInArrow(run, "a long, b long")
+    met = rows.join(small(cells, 500_000), "doc_id").select("cell", "doc_id", "text")
+    sent = met.mapInArrow(once, "cell long, doc_id long, text binary")
+    return sent.repartition("cell").sortWithinPartitions("cell", "doc_id").mapInArrow(run, "a long, b long")
 
 
-def near_duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle_words: int = 5, similarity: float = 0.8, tables: int = 1, bucket_rows: int = 4096, broadcast_rows: int = 500_000, bands: int = 20) -> DataFrame:
+def measured_links(rows: DataFrame, met: DataFrame, shingle_words: int, similarity: float, task_bytes: int) -> DataFrame:
+    """Links (a, b) that connect, within each ``root`` of met (doc_id, root, size), what all pairs of
+    similar shingle sets connect; rows are (doc_id, text).
+
+    A root of up to ``task_bytes`` of text is one cell, compared in one task. A larger one is dealt
+    into cells of about that size, and once more by another hash; of a family of near copies little
+    is left apart by then. What is not yet connected to its root's largest part meets every text of
+    the root, in blocks against blocks. So each pair of a root is either compared or connected
+    already, and no task holds more than two blocks.
+    """
+    work = Workspace(rows.sparkSession, "measured")
+    blocks = F.greatest(F.ceil(F.sum("size") / task_bytes), F.lit(1)).cast("long")
+    met = work.cut(met.join(met.groupBy("root").agg(blocks.alias("blocks")), "root"), "met")
+
+    def block(turn: int, of: str) -> Column:
+        return F.pmod(F.xxhash64("doc_id", F.lit(turn)), F.col(of))
+
+    def compared(cells: DataFrame, name: str) -> DataFrame:
+        return work.cut(cell_links(rows, cells, shingle_words, similarity), name)
+
+    same = compared(met.select("doc_id", F.xxhash64("root", block(0, "blocks")).alias("cell")), "first")
+    large = met.where("blocks > 1")
+    if large.isEmpty():
+        return same
+    same = same.union(compared(large.select("doc_id", F.xxhash64("root", block(1, "blocks")).alias("cell")), "second"))
+    told = connected_components(same, work).toDF("doc_id", "part")
+    told = work.cut(large.join(told, "doc_id", "left").withColumn("part", F.coalesce("part", "doc_id")), "told")
+    parts = told.groupBy("root", "part").agg(F.sum("size").alias("held"))
+    main = parts.groupBy("root").agg(F.max_by("part", F.struct("held", "part")).alias("main"))
+    apart = told.join(main, "root").where("part <> main")
+    others = work.cut(apart.groupBy("root").agg(blocks.alias("others")), "others")
+    if others.isEmpty():
+        return same
+    apart = apart.join(others, "root").select("root", "doc_id", block(2, "others").alias("i"), F.explode(F.expr("sequence(0L, blocks - 1)")).alias("j"))
+    every = told.join(others, "root").select("root", "doc_id", F.explode(F.expr("sequence(0L, others - 1)")).alias("i"), block(3, "blocks").alias("j"))
+    grid = work.cut(apart.union(every).select("doc_id", F.xxhash64("root", "i", "j").alias("cell")).distinct(), "grid")
+    return same.union(compared(grid, "third"))
+
+
+def near_duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle_words: int = 5, similarity: float = 0.8, tables: int = 1, bucket_rows: int = 4096, bands: int = 20, task_bytes: int = 16 << 20) -> DataFrame:
     """(doc_id, group_id): connected components of texts whose shingle sets have a Jaccard
     similarity of ``similarity`` or more.
 
@@ -346,7 +387,8 @@ def near_duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str
     the unlike ones in the bucket: with half as many bits again for its spread in the tables, and
     twice as many (over three deviations) in the bands. Candidates only say which
     texts may meet: within each component of theirs the whole shingle sets are compared, so no
-    similar pair of a component is lost to the links a bucket left out. Equal fingerprints throughout
+    similar pair of a component is lost to the links a bucket left out; one with more than
+    ``task_bytes`` of text is compared in blocks, with the same result. Equal fingerprints throughout
     are one node. Texts without words are one group; ids are integers and name one text each (rows
     may repeat), and a null id is no part of any group. An empty table gives no rows.
     """
@@ -363,11 +405,11 @@ def near_duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str
                 shingles = shingle_hashes(words, shingle_words)
                 made[i] = wide_simhash(words, shingles, tables)
                 keys.append(band_keys(np.unique(shingles), bands).view(np.int64))
-            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(made[:, k].view(np.int64)) for k in range(tables + 1)), pa.array(keys, pa.list_(pa.int64()))], ["doc_id", *names, "bands"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(made[:, k].view(np.int64)) for k in range(tables + 1)), pa.array(keys, pa.list_(pa.int64())), pc.binary_length(batch.column(1)).cast(pa.int64())], ["doc_id", *names, "bands", "size"])
 
     rows = docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("binary").alias("text"))
-    prints = work.cut(rows.mapInArrow(run, "doc_id long, " + ", ".join(f"{n} long" for n in names) + ", bands array<long>"), "prints")
-    distinct = work.cut(prints.groupBy(*names).agg(F.min("doc_id").alias("rep"), F.min_by("bands", "doc_id").alias("bands")), "distinct")
+    prints = work.cut(rows.mapInArrow(run, "doc_id long, " + ", ".join(f"{n} long" for n in names) + ", bands array<long>, size long"), "prints")
+    distinct = work.cut(prints.groupBy(*names).agg(F.min("doc_id").alias("rep"), F.min_by("bands", "doc_id").alias("bands"), F.max("size").alias("size")), "distinct")
     every = band_links(distinct, work, band_bits)
     for t in range(tables):
         found = links(distinct.select(F.col(f"f{t}").alias("fp"), "proof", "rep"), work, MAX_BITS, bucket_rows, bits, f"table-{t}")
@@ -375,8 +417,8 @@ def near_duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str
     every = work.cut(every.distinct(), "candidates")
     met = work.cut(connected_components(every, work), "met")
     met = met.union(met.select("root", "root").distinct()).toDF("doc_id", "root").distinct()
-    few = met.limit(broadcast_rows + 1).count() <= broadcast_rows
-    same = work.cut(measured_links(rows.join(F.broadcast(met) if few else met, "doc_id"), shingle_words, similarity), "measured")
+    sizes = distinct.groupBy(F.col("rep").alias("doc_id")).agg(F.coalesce(F.max("size"), F.lit(0)).alias("size"))
+    same = measured_links(rows, met.join(sizes, "doc_id"), shingle_words, similarity, task_bytes)
     roots = connected_components(same, work)
     groups = distinct.join(roots, distinct.rep == roots.node, "left").select(*names, F.coalesce("root", "rep").alias("group_id"))
     return prints.join(groups, names).select("doc_id", "group_id")

@@ -4,7 +4,7 @@ import numpy as np
 import pytest
 import xxhash
 
-from phraselens.llm.simhash_dedup import forest, links, near_duplicate_classes, near_duplicate_groups, simhash
+from phraselens.llm.simhash_dedup import forest, links, measured_links, near_duplicate_classes, near_duplicate_groups, simhash
 from phraselens.llm.workspace import Workspace
 
 
@@ -141,3 +141,43 @@ def test_pairs_near_the_threshold_are_found(spark):
             rows += [(len(rows), " ".join(base)), (len(rows) + 1, " ".join(mine))]
     got = {r["doc_id"]: r["group_id"] for r in near_duplicate_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert [got[i] for i in range(400)] == [i - i % 2 for i in range(400)]
+
+
+def test_components_compared_in_blocks_lose_no_link(spark):
+    """One candidate component of families, a chain and single texts, in one task and in many."""
+    rng = random.Random(17)
+    words = [f"w{i}" for i in range(500)]
+
+    def edited(text, changes):
+        mine = list(text)
+        for at in rng.sample(range(len(mine)), changes):
+            mine[at] = rng.choice(words)
+        return mine
+
+    def shingles(text):
+        return {tuple(text[i : i + 5]) for i in range(len(text) - 4)}
+
+    texts = [[rng.choice(words) for _ in range(100)] for _ in range(20)]
+    for base in texts[:4]:
+        texts += [edited(base, 2) for _ in range(10)]
+    chain = texts[5]
+    for _ in range(15):
+        chain = edited(chain, 1)
+        texts.append(chain)
+    sets, root = [shingles(t) for t in texts], list(range(len(texts)))
+    for i in range(len(texts)):
+        for j in range(i):
+            if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j]):
+                a, b = root[i], root[j]
+                root = [min(a, b) if r in (a, b) else r for r in root]
+    rows = spark.createDataFrame([(n, " ".join(t).encode()) for n, t in enumerate(texts)], "doc_id long, text binary")
+    met = rows.selectExpr("doc_id", "0L as root", "cast(octet_length(text) as long) as size")
+    assert 20 <= len(set(root)) < 40
+    for task_bytes in (1 << 20, 8000, 1500):
+        got = list(range(len(texts)))
+        for r in measured_links(rows, met, 5, 0.8, task_bytes).collect():
+            assert len(sets[r["a"]] & sets[r["b"]]) >= 0.8 * len(sets[r["a"]] | sets[r["b"]])
+            a, b = got[r["a"]], got[r["b"]]
+            got = [min(a, b) if x in (a, b) else x for x in got]
+        assert got == root
+    assert measured_links(rows, met.limit(0), 5, 0.8, 100).count() == 0
