@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from phraselens.config import DEFAULT_K
 from phraselens.operators.query import exact_interestingness, explode_queries, select_docs, top_k
 from phraselens.operators.smj import read_lists
-from phraselens.shared import broadcast_if_small
+from phraselens.shared import broadcast_if_small, per_document
 
 
 def forward_arrays(forward: DataFrame) -> DataFrame:
@@ -20,7 +20,7 @@ def forward_arrays(forward: DataFrame) -> DataFrame:
 
 def baseline_forward(arrays: DataFrame, features: DataFrame, phrases: DataFrame, queries: DataFrame, k: int = DEFAULT_K) -> DataFrame:
     """Exact answers by visiting every document of the sub-collection and counting its phrases."""
-    visited = select_docs(features, queries).join(arrays, "doc_id")
+    visited = per_document(select_docs(features, queries), arrays)
     rows = visited.select("query_id", F.explode("phrases").alias("phrase_id"))
     inside = rows.groupBy("query_id", "phrase_id").agg(F.count("*").alias("inside"))
     scored = inside.join(broadcast_if_small(phrases.select("phrase_id", "df")), "phrase_id").select("query_id", "phrase_id", (F.col("inside") / F.col("df")).alias("score"))
@@ -32,7 +32,7 @@ def baseline_dictionary(forward: DataFrame, features: DataFrame, queries: DataFr
     sub-collection, counted by one join on the document, with no list or set gathered."""
     postings = forward.select("phrase_id", "doc_id")
     sizes = postings.groupBy("phrase_id").agg(F.count("*").alias("df"))
-    inside = postings.join(select_docs(features, queries), "doc_id").groupBy("query_id", "phrase_id").agg(F.count("*").alias("n"))
+    inside = per_document(select_docs(features, queries), postings).groupBy("query_id", "phrase_id").agg(F.count("*").alias("n"))
     scored = sizes.join(inside, "phrase_id").select("query_id", "phrase_id", (F.col("n") / F.col("df")).alias("score"))
     return top_k(scored, k).select("query_id", "rank", "phrase_id", "score")
 
@@ -45,7 +45,7 @@ def exact_topk(features: DataFrame, forward: DataFrame, phrases: DataFrame, quer
 
 def frequency_topk(features: DataFrame, forward: DataFrame, queries: DataFrame, k: int = DEFAULT_K) -> DataFrame:
     """Most frequent phrases inside, without normalising: what interestingness improves on."""
-    inside = select_docs(features, queries).join(forward, "doc_id").groupBy("query_id", "phrase_id").agg(F.count("*").cast("double").alias("score"))
+    inside = per_document(select_docs(features, queries), forward).groupBy("query_id", "phrase_id").agg(F.count("*").cast("double").alias("score"))
     return top_k(inside, k).select("query_id", "rank", "phrase_id", "score")
 
 
