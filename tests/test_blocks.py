@@ -40,3 +40,24 @@ def test_repeated_ids_and_too_many_phrases(spark, ids, most, monkeypatch):
     assert sorted(map(tuple, index.phrases.select("phrase", "n_words", "df", "tf").collect())) == sorted(map(tuple, dictionary(flat, cfg).collect()))
     assert index.forward.count() == flat.join(dictionary(flat, cfg).select("phrase"), "phrase", "left_semi").count()
     assert "_levels" in index.__dict__
+
+
+def test_updates_of_odd_ids(spark):
+    """Large, negative and repeated document IDs: blocks and the plain form count alike."""
+    from phraselens.streaming.incremental import delta_counts
+
+    phrases = spark.createDataFrame([(1, "a b"), (2, "b c")], "phrase_id long, phrase string")
+    rows = [((1 << 60) + 1, "a b c", 1), (-7, "a b", -1), ((1 << 60) + 2, "b c", 1), (-7, "b c", 1)]
+    make = lambda more: spark.createDataFrame(rows + more, "doc_id long, text string, sign int")
+    for got, want in zip(delta_counts(make([]), phrases), delta_counts(make([(-7, "", 1), (5, None, 1)]), phrases)):
+        assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect())) != []
+
+
+def test_forward_rows_are_not_shuffled(spark):
+    from phraselens.shared import per_document
+
+    rows = spark.createDataFrame([(d, p) for d in range(20) for p in range(3)], "doc_id long, phrase_id long")
+    pairs = spark.createDataFrame([(1, 5), (1, 5), (2, None), (99, 6)], "doc_id long, query_id long")
+    met = per_document(pairs, rows)
+    assert sorted(map(str, met.collect())) == sorted(map(str, rows.join(pairs, "doc_id").collect()))
+    assert "BroadcastHashJoin" in met._jdf.queryExecution().executedPlan().toString()
