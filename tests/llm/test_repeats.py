@@ -1,3 +1,4 @@
+import hashlib
 import random
 from collections import Counter
 
@@ -155,6 +156,28 @@ def test_a_very_long_text(spark):
     assert {r["doc_id"]: r["n_removed"] for r in remove_repeated_windows(words).collect()} == {1: 0, 2: 60}
 
 
+def test_passages_by_the_length_of_their_bytes(spark, tmp_path):
+    """Query op3_suffix on passages of over 50 words: 400 bytes decide, and first copies lose them too."""
+    from phraselens.llm.queries import op3_suffix
+
+    rng = random.Random(8)
+
+    def prose(n, letters):
+        return " ".join("".join(rng.choices("abcdefghij", k=letters)) for _ in range(n))
+
+    short, exact, long = prose(60, 5), prose(57, 6) + "z", prose(60, 7)
+    assert [len(x) for x in (short, exact, long)] == [359, 399, 479]
+    texts = [short, "#" + short, exact + "!", "?" + exact + "!", exact + ".", long + prose(9, 5), "+" + long, prose(80, 6), "é" * 250, None]
+    texts += [f"{texts[7]}\n{prose(70, 6)}", f"{long[3:]}\n{short}\n{long[3:]}"]
+    rows = list(enumerate(texts))
+    spark.createDataFrame(rows, "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    want = [(*r[:4], hashlib.sha256(r[4]).hexdigest()) for r in plain_bytes(rows, 400)]
+    got = [tuple(r) for r in op3_suffix(spark, str(tmp_path)).collect()]
+    assert sorted(got, key=str) == sorted(want, key=str)
+    removed = {r[0]: r[2] for r in got}
+    assert [removed[i] for i in (0, 1, 2, 3, 4, 5, 6)] == [0, 0, 400, 400, 0, 479, 479]
+
+
 def test_maximal_repeats():
     a = "p q r s t u v w".split()
     b = "x q r s t u y".split()
