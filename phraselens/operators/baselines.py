@@ -9,17 +9,22 @@ from pyspark.sql import functions as F
 
 from phraselens.config import DEFAULT_K
 from phraselens.operators.query import exact_interestingness, explode_queries, select_docs, top_k
+from phraselens.operators.slices import Postings, counted
 from phraselens.operators.smj import read_lists
 from phraselens.shared import broadcast_if_small, per_document
 
 
-def forward_arrays(forward: DataFrame) -> DataFrame:
-    """doc_id and the sorted array of its phrase IDs."""
+def forward_arrays(forward: DataFrame | Postings) -> DataFrame | Postings:
+    """doc_id and the sorted array of its phrase IDs. Postings are read by document as they are."""
+    if isinstance(forward, Postings):
+        return forward
     return forward.groupBy("doc_id").agg(F.array_sort(F.collect_list("phrase_id")).alias("phrases"))
 
 
-def baseline_forward(arrays: DataFrame, features: DataFrame, phrases: DataFrame, queries: DataFrame, k: int = DEFAULT_K) -> DataFrame:
+def baseline_forward(arrays: DataFrame | Postings, features: DataFrame, phrases: DataFrame, queries: DataFrame, k: int = DEFAULT_K) -> DataFrame:
     """Exact answers by visiting every document of the sub-collection and counting its phrases."""
+    if isinstance(arrays, Postings):
+        return top_k(exact_interestingness(select_docs(features, queries), arrays, phrases, best=k), k).select("query_id", "rank", "phrase_id", "score")
     visited = per_document(select_docs(features, queries), arrays)
     rows = visited.select("query_id", F.explode("phrases").alias("phrase_id"))
     inside = rows.groupBy("query_id", "phrase_id").agg(F.count("*").alias("inside"))
@@ -27,9 +32,14 @@ def baseline_forward(arrays: DataFrame, features: DataFrame, phrases: DataFrame,
     return top_k(scored, k).select("query_id", "rank", "phrase_id", "score")
 
 
-def baseline_dictionary(forward: DataFrame, features: DataFrame, queries: DataFrame, k: int = DEFAULT_K) -> DataFrame:
+def baseline_dictionary(forward: DataFrame | Postings, features: DataFrame, queries: DataFrame, k: int = DEFAULT_K) -> DataFrame:
     """Exact answers by passing over the whole dictionary: every phrase's documents against each
-    sub-collection, counted by one join on the document, with no list or set gathered."""
+    sub-collection, counted by one join on the document, with no list or set gathered; postings on
+    slices of the dictionary."""
+    scored = counted(select_docs(features, queries), forward, None, k=k) if isinstance(forward, Postings) else None
+    if scored is not None:
+        return top_k(scored, k).select("query_id", "rank", "phrase_id", "score")
+    forward = forward.rows() if isinstance(forward, Postings) else forward
     postings = forward.select("phrase_id", "doc_id")
     sizes = postings.groupBy("phrase_id").agg(F.count("*").alias("df"))
     inside = per_document(select_docs(features, queries), postings).groupBy("query_id", "phrase_id").agg(F.count("*").alias("n"))
@@ -37,9 +47,9 @@ def baseline_dictionary(forward: DataFrame, features: DataFrame, queries: DataFr
     return top_k(scored, k).select("query_id", "rank", "phrase_id", "score")
 
 
-def exact_topk(features: DataFrame, forward: DataFrame, phrases: DataFrame, queries: DataFrame, k: int = DEFAULT_K, count: str = "df") -> DataFrame:
+def exact_topk(features: DataFrame, forward: DataFrame | Postings, phrases: DataFrame, queries: DataFrame, k: int = DEFAULT_K, count: str = "df") -> DataFrame:
     """(query_id, rank, phrase_id, score) by exact interestingness."""
-    scored = exact_interestingness(select_docs(features, queries), forward, phrases, count)
+    scored = exact_interestingness(select_docs(features, queries), forward, phrases, count, k)
     return top_k(scored, k).select("query_id", "rank", "phrase_id", "score", "inside", "total")
 
 
