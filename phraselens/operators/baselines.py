@@ -70,6 +70,7 @@ def random_access_topk(lists: DataFrame, queries: DataFrame, k: int = DEFAULT_K,
 
     spark = lists.sparkSession
     wanted = explode_queries(queries).join(list_stats(lists), "feature", "left").withColumn("cut", F.coalesce(F.expr(cut_rank("len", fraction)), F.lit(0)))
+    wanted = spark.createDataFrame(wanted.collect(), wanted.schema)  # the lists' lengths are counted once
     live = {r["query_id"] for r in wanted.select("query_id").distinct().collect()}
     reach, width, reads, answers = 0, block, 0, None
     every = wanted.collect()
@@ -78,8 +79,8 @@ def random_access_topk(lists: DataFrame, queries: DataFrame, k: int = DEFAULT_K,
         width *= 2
         part = F.broadcast(wanted.where(F.col("query_id").isin(list(live))))
         head = lists.join(part, "feature").where(f"rank <= cut and rank <= {reach}")
-        known = head.select("query_id", "phrase_id").distinct()
-        full = read_lists(lists, queries).join(wanted.select("query_id", "feature", "cut"), ["query_id", "feature"]).where("rank <= cut").join(known, ["query_id", "phrase_id"], "left_semi")
+        known = broadcast_if_small(head.select("query_id", "phrase_id").distinct())  # the lists then stay where they are read
+        full = read_lists(lists, queries).join(F.broadcast(wanted.select("query_id", "feature", "cut")), ["query_id", "feature"]).where("rank <= cut").join(known, ["query_id", "phrase_id"], "left_semi")
         found = full.groupBy("query_id", "op", "r", "phrase_id").agg(F.count("*").alias("n"), F.sum(F.log("prob")).alias("l"), F.sum("prob").alias("s")).where("op = 'OR' or n = r")
         best = top_k(found.select("query_id", "phrase_id", F.expr("if(op = 'AND', l, s)").alias("score")), k).select("query_id", "rank", "phrase_id", "score").collect()
         heads = head.groupBy("query_id", "feature").agg(F.min("prob").alias("p"), F.max_by("phrase_id", "rank").alias("i")).collect()
